@@ -5,7 +5,7 @@ then indexed in a leaf of each tree. A query walks all trees through one shared
 taken should hold `fraction` of all vectors (`least` at least). Leaves, in blocks of bounded size, meet their queries, also in blocks; each block gives its nearest few a query, distances
 being exact on the original vectors, and the nearest of all blocks are ranked.
 
-On data without structure (directions spread evenly in 64 dimensions) no index of this kind saves much: recall of 0.9 needs about half of all vectors, hence the default; clustered data needs a small share.
+On data without structure (directions spread evenly in 64 dimensions) no index of this kind saves much: recall of 0.9 needs about two thirds of all vectors, hence the default; clustered data needs a small share.
 Vectors that are null, zero, or hold null or non-finite components take no part, nor do those that aren't of the commonest dimension. Rows of one vec_id count as one candidate, with their least distance. Empty tables give no row.
 """
 
@@ -86,7 +86,7 @@ def _matrix(column, dim: int) -> np.ndarray:
     return np.asarray(column.flatten().to_numpy(zero_copy_only=False), np.float64).reshape(-1, dim)
 
 
-def nearest(vectors: DataFrame, queries: DataFrame, k: int = 10, trees: int = 12, leaf_rows: int = 400, fraction: float = 0.55, least: int = 2000, sample: int = 20_000) -> DataFrame:
+def nearest(vectors: DataFrame, queries: DataFrame, k: int = 10, trees: int = 16, leaf_rows: int = 400, fraction: float = 0.65, least: int = 2000, sample: int = 20_000) -> DataFrame:
     """vectors, queries (id, v) -> (query_id, rank, vec_id, score): each query's k nearest found among vectors of other ids."""
     spark, names = vectors.sparkSession, "query_id long, rank int, vec_id long, score double"
     rows = vectors.count()

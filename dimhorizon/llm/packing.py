@@ -127,6 +127,35 @@ def cross(into: list, giver: list, count: np.ndarray, capacity: int, rng: np.ran
     return best_fit(np.array(need), kept, capacity)
 
 
+def refill(bins: list, capacity: int, rng: np.random.Generator, slack: int = 16) -> list:
+    """Mutation: some whole bins of many lengths are taken apart, badly filled bins take pairs or single lengths that fill them best, the rest is best-fitted."""
+    poor = [i for i, b in enumerate(bins) if capacity - sum(b) > slack]
+    many = [i for i, b in enumerate(bins) if len(b) > 2 and capacity - sum(b) <= slack]
+    if not poor or not many:
+        return bins
+    apart = set(rng.choice(many, min(len(many), int(len(poor) * rng.uniform(0.5, 4)) + 1), replace=False).tolist())
+    need = np.zeros(capacity + 1, np.int64)
+    for i in apart:
+        np.add.at(need, list(bins[i]), 1)
+    kept = [b for i, b in enumerate(bins) if i not in apart and i not in set(poor)]
+    for i in rng.permutation(poor).tolist():
+        room = capacity - sum(bins[i])
+        # other[j]: the longest length that is left and goes with j into the room
+        left = np.where(need > 0, np.arange(capacity + 1), 0)
+        longest = np.maximum.accumulate(left)
+        first = np.flatnonzero(need[: room + 1])
+        if not len(first):
+            kept.append(bins[i])
+            continue
+        second = longest[room - first]
+        second = np.where((second == first) & (need[first] < 2), 0, second)
+        best = int(np.argmax(first + second))
+        add = [int(x) for x in (first[best], second[best]) if x]
+        need[add] -= 1 if len(set(add)) == len(add) else 2
+        kept.append((*bins[i], *add))
+    return best_fit(need, kept, capacity)
+
+
 def evolve(count: np.ndarray, capacity: int, start: list[list], rng: np.random.Generator, generations: int, population: int = 4) -> list:
     """The best packing after some generations; ends at the lower bound."""
     bound = lower_bound(count, capacity)
@@ -146,7 +175,8 @@ def evolve(count: np.ndarray, capacity: int, start: list[list], rng: np.random.G
         if len(herd[0]) <= bound:
             break
         i, j = rng.choice(len(herd), 2, replace=False) if len(herd) > 1 else (0, 0)
-        herd.append(cross(herd[i], herd[j], count, capacity, rng))
+        child = cross(herd[i], herd[j], count, capacity, rng)
+        herd += [child, refill(herd[0], capacity, rng), refill(child, capacity, rng)]
         herd = sorted(herd, key=rank)[:population]
     return min(herd, key=rank)
 
