@@ -23,7 +23,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from .common import durable, table, texts
+from .common import durable, slots, table, texts
 
 END = 2
 RANKS = 64  # parts in which equal lengths of a cell are ranked
@@ -209,8 +209,8 @@ def pack_lengths(histogram: DataFrame, capacity: int, islands: int = 2, rounds:
             best = evolve(count, capacity, start, np.random.default_rng([turn, int(key[1]), int(key[0])]), generations)
             return pd.DataFrame({"cell": [key[0]], "island": [key[1]], "blob": [_blob(best)], "n_bins": [len(best)]})
 
-        # durable() runs it at once, while turn is this round's
-        elite = durable(both.groupBy("cell", "island").applyInPandas(run, "cell long, island int, blob binary, n_bins long"))
+        # an explicit number of partitions, else small histograms of many islands meet in one task; durable() runs it while turn is this round's
+        elite = durable(both.repartition(slots(histogram.sparkSession), "cell", "island").groupBy("cell", "island").applyInPandas(run, "cell long, island int, blob binary, n_bins long"))
     return elite.groupBy("cell").agg(F.min_by("blob", F.struct("n_bins", "island")).alias("blob"))
 
 
