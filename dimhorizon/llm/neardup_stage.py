@@ -52,8 +52,9 @@ def drop_near_duplicates(docs: DataFrame, least: float = 0.8, max_distance: int
     def same(a: pd.Series, b: pd.Series) -> pd.Series:
         return pd.Series([similarity(x, y) >= least for x, y in zip(a, b)])
 
-    needed = maybe.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct()
-    held = durable(one.join(needed, "doc_id", "left_semi").groupBy("doc_id").agg(F.min("text").alias("text")))
+    # of copies only the one with the least id brings its text
+    needed = maybe.select(F.explode(F.array("a", "b")).alias("__copy")).distinct().join(firsts, "__copy").select(F.col("__copy").alias("copy"), F.col("low").alias("id"))
+    held = durable(keyed.join(needed, (F.col("__copy") == F.col("copy")) & F.col("doc_id").eqNullSafe(F.col("id")), "left_semi").groupBy(F.col("__copy").alias("doc_id")).agg(F.min(text).alias("text")))
     sure = maybe.join(held.select(F.col("doc_id").alias("a"), F.col("text").alias("ta")), "a").join(held.select(F.col("doc_id").alias("b"), F.col("text").alias("tb")), "b").where(same("ta", "tb")).select("a", "b")
     roots = connected_components(sure)
     low = firsts.join(roots, firsts["__copy"] == roots["node"], "left").select("__copy", "low", F.coalesce("root", "__copy").alias("root"))
