@@ -57,9 +57,18 @@ def _rising(seconds: list[int]) -> list[int]:
     return out[::-1]
 
 
-def align(a: list[str], b: list[str]) -> list[tuple[int, int]]:
-    """Matched positions of a in b, rising in both."""
-    out, todo = [], [(0, len(a), 0, len(b), False)]
+def places_of(text: list[str], vocabulary) -> dict[str, list[int]]:
+    """Where the words of the vocabulary stand in the text."""
+    out: dict[str, list[int]] = {}
+    for p, w in enumerate(text):
+        if w in vocabulary:
+            out.setdefault(w, []).append(p)
+    return out
+
+
+def align(a: list[str], b: list[str], places: dict[str, list[int]], first: int = 0, end: int | None = None) -> list[tuple[int, int]]:
+    """Matched positions of a in b[first:end], rising in both; places has those of a's words in b."""
+    out, todo = [], [(0, len(a), first, len(b) if end is None else end, False)]
     while todo:
         i, j, k, m, inner = todo.pop()
         if inner:  # a gap: equal words at its ends match
@@ -71,9 +80,13 @@ def align(a: list[str], b: list[str]) -> list[tuple[int, int]]:
                 out.append((j, m))
         if i >= j or k >= m:
             continue
-        ca, cb = Counter(a[i:j]), Counter(b[k:m])
-        place = {w: p for p, w in enumerate(b[k:m], k) if cb[w] == 1}
-        anchors = [(p, place[w]) for p, w in enumerate(a[i:j], i) if ca[w] == 1 and w in place]
+        anchors = []
+        own = Counter(a[i:j])
+        for p in range(i, j):
+            if own[a[p]] == 1 and (at := places.get(a[p])):
+                x = bisect_left(at, k)
+                if x < len(at) and at[x] < m and (x + 1 == len(at) or at[x + 1] >= m):
+                    anchors.append((p, at[x]))
         if not anchors:
             continue
         held = [anchors[x] for x in _rising([q for _, q in anchors])]
@@ -83,24 +96,27 @@ def align(a: list[str], b: list[str]) -> list[tuple[int, int]]:
     return sorted(out)
 
 
-def scan(text: list[str], template: list[str]) -> tuple[float, int, int]:
+def most_coverage(places: dict[str, list[int]], own: Counter) -> float:
+    """No alignment covers more than the words that both have."""
+    return sum(min(n, len(places[w])) for w, n in own.items() if w in places) / max(1, sum(own.values()))
+
+
+def scan(text: list[str], template: list[str], places: dict[str, list[int]], own: Counter) -> tuple[float, int, int]:
     """(coverage, first word, end word) of the template in the text."""
-    inside = set(template)
-    shared = Counter(w for w in text if w in inside)
+    shared = {w: len(places[w]) for w in own if w in places}
     if not shared:
         return 0.0, 0, 0
-    own = Counter(template)
     parts = [(0, len(text))]
     if not any(n == 1 and own[w] == 1 for w, n in shared.items()):
         rare = min(shared, key=lambda w: (shared[w], own[w], w))
-        places = [p for p, w in enumerate(text) if w == rare]
-        cuts = [0, *((p + q + 1) // 2 for p, q in zip(places, places[1:])), len(text)]
+        at = places[rare]
+        cuts = [0, *((p + q + 1) // 2 for p, q in zip(at, at[1:])), len(text)]
         parts = list(zip(cuts, cuts[1:]))
     best = (0.0, 0, 0)
     for i, j in parts:
-        got = align(template, text[i:j])
+        got = align(template, text, places, i, j)
         if got and len(got) / len(template) > best[0]:
-            best = (len(got) / len(template), i + got[0][1], i + got[-1][1] + 1)
+            best = (len(got) / len(template), got[0][1], got[-1][1] + 1)
     return best
 
 
@@ -111,6 +127,7 @@ def scan_licenses(docs: DataFrame, templates: dict[str, str] | None = None, leas
     """
     own = {k: words(v) for k, v in (templates or TEMPLATES).items()}
     order = sorted(own, key=lambda k: (-len(own[k]), k))
+    counts = {k: Counter(v) for k, v in own.items()}
     vocabulary = set().union(*map(set, own.values()))
     names = ["doc_id", "license", "coverage", "first_word", "end_word", "licenses"]
 
@@ -119,14 +136,17 @@ def scan_licenses(docs: DataFrame, templates: dict[str, str] | None = None, leas
             rows = []
             for doc, text in zip(b.column("doc_id").to_pylist(), texts(b.column("text"))):
                 w = words(text)
+                at = places_of(w, vocabulary)
                 best, name, every = (0.0, 0, 0), None, []
-                if not vocabulary.isdisjoint(w):
-                    for k in order:
-                        got = scan(w, own[k])
-                        if got[0] > best[0]:
-                            best, name = got, k
-                        if got[0] >= least:
-                            every.append(k)
+                # templates that could cover most first; one that can't reach the best so far nor `least` changes nothing
+                for bound, i, k in sorted((-most_coverage(at, counts[k]), i, k) for i, k in enumerate(order)) if at else ():
+                    if -bound < min(best[0], least):
+                        break
+                    got = scan(w, own[k], at, counts[k])
+                    if got[0] > best[0] or got[0] == best[0] and name and i < order.index(name):
+                        best, name = got, k
+                    if got[0] >= least:
+                        every.append(k)
                 rows.append((doc, name if best[0] >= least else None, *best, ",".join(sorted(every))))
             kinds = [pa.int64(), pa.string(), pa.float64(), pa.int64(), pa.int64(), pa.string()]
             cols = list(zip(*rows)) or [()] * len(names)
