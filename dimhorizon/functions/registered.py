@@ -8,21 +8,26 @@ from pyspark.sql import SparkSession
 from pyspark.sql.functions import pandas_udf, udtf
 
 
-@pandas_udf("boolean")
-def dominates_arrays(a: pd.Series, b: pd.Series) -> pd.Series:
-    """Whether point a dominates point b."""
+def _dominates(a: pd.Series, b: pd.Series) -> pd.Series:
     return pd.Series([bool((np.asarray(x) <= np.asarray(y)).all() and (np.asarray(x) < np.asarray(y)).any()) for x, y in zip(a, b)])
 
 
-@pandas_udf("double")
-def prob_product(p: pd.Series) -> float:
-    """Product of 1 - p: chance that none of several independent things is there."""
+def _none_of(p: pd.Series) -> float:
     return float((1 - p).prod())
 
 
-@udtf(returnType="level int, path string")
+def dominates_arrays():
+    """Function of two arrays: whether the first dominates the second. Made on demand, as it needs a session."""
+    return pandas_udf(_dominates, "boolean")
+
+
+def prob_product():
+    """Aggregate: product of 1 - p, the chance that none of several independent things is there."""
+    return pandas_udf(_none_of, "double")
+
+
 class ScatterLeaves:
-    """Paths of the boxes of each depth that hold a point of [0, bound)^2."""
+    """Table function: paths of the boxes of each depth that hold a point of [0, bound)^2."""
 
     def eval(self, x0: float, x1: float, bound: float, depth: int):
         path = ""
@@ -32,7 +37,11 @@ class ScatterLeaves:
             yield level, path
 
 
+def scatter_leaves():
+    return udtf(ScatterLeaves, returnType="level int, path string")
+
+
 def register(spark: SparkSession) -> None:
-    spark.udf.register("dominates_arrays", dominates_arrays)
-    spark.udf.register("prob_product", prob_product)
-    spark.udtf.register("scatter_leaves", ScatterLeaves)
+    spark.udf.register("dominates_arrays", dominates_arrays())
+    spark.udf.register("prob_product", prob_product())
+    spark.udtf.register("scatter_leaves", scatter_leaves())

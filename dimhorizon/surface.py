@@ -10,7 +10,7 @@ from pyspark.sql.window import Window
 
 from .config import SkylineConfig, nest, unnest
 from .functions.dominance import array_dominates, dominates
-from .functions.registered import ScatterLeaves, dominates_arrays, prob_product
+from .functions.registered import dominates_arrays, prob_product, register
 from .operators import exact, quad
 from .sources import datasets as D
 from .sources.store import load_instances, write_objects
@@ -107,11 +107,11 @@ def surface() -> dict[str, tuple]:
         return s.sql("SELECT c_mktsegment AS segment, o_orderstatus AS status, count(*) AS members FROM placed_members GROUP BY GROUPING SETS ((c_mktsegment), (o_orderstatus))")
 
     q["sky_grouping_sets_segment"] = (by_sets, _sky(f"SELECT c_mktsegment AS segment, o_orderstatus AS status, count(*) AS members {_PLACED} GROUP BY GROUPING SETS ((c_mktsegment), (o_orderstatus))"))
-    order = Window.orderBy(F.desc("p"), "oid")
-    q["sky_rank"] = (lambda s, d: members(s, d).select("oid", F.round("p_sky", 6).alias("p")).select("oid", F.rank().over(Window.orderBy(F.desc("p"))).cast("long").alias("rank"), F.dense_rank().over(Window.orderBy(F.desc("p"))).cast("long").alias("dense"), F.ntile(4).over(order).cast("long").alias("quarter"), F.sum(F.round(F.col("p") * 1e6).cast("long")).over(order.rowsBetween(Window.unboundedPreceding, 0)).alias("upto_millionths")), _sky(", r AS (SELECT oid, round(p_sky, 6) AS p FROM sky) SELECT oid, rank() OVER (ORDER BY p DESC) AS rank, dense_rank() OVER (ORDER BY p DESC) AS dense, ntile(4) OVER (ORDER BY p DESC, oid) AS quarter, (sum(round(p * 1e6)::BIGINT) OVER (ORDER BY p DESC, oid ROWS UNBOUNDED PRECEDING))::BIGINT AS upto_millionths FROM r"))
+    order = lambda: Window.orderBy(F.desc("p"), "oid")  # noqa: E731  windows and columns need a session, so they are made when asked for
+    q["sky_rank"] = (lambda s, d: members(s, d).select("oid", F.round("p_sky", 6).alias("p")).select("oid", F.rank().over(Window.orderBy(F.desc("p"))).cast("long").alias("rank"), F.dense_rank().over(Window.orderBy(F.desc("p"))).cast("long").alias("dense"), F.ntile(4).over(order()).cast("long").alias("quarter"), F.sum(F.round(F.col("p") * 1e6).cast("long")).over(order().rowsBetween(Window.unboundedPreceding, 0)).alias("upto_millionths")), _sky(", r AS (SELECT oid, round(p_sky, 6) AS p FROM sky) SELECT oid, rank() OVER (ORDER BY p DESC) AS rank, dense_rank() OVER (ORDER BY p DESC) AS dense, ntile(4) OVER (ORDER BY p DESC, oid) AS quarter, (sum(round(p * 1e6)::BIGINT) OVER (ORDER BY p DESC, oid ROWS UNBOUNDED PRECEDING))::BIGINT AS upto_millionths FROM r"))
     q["sky_topk"] = (lambda s, d: members(s, d).select("oid", F.round("p_sky", 6).alias("p_sky")).orderBy(F.desc("p_sky"), "oid").limit(10), _sky("SELECT oid, round(p_sky, 6) AS p_sky FROM sky ORDER BY round(p_sky, 6) DESC, oid LIMIT 10"))
-    top = Window.partitionBy("nation").orderBy(F.desc("p"), "oid")
-    q["sky_topk_per_nation"] = (lambda s, d: placed(s, d).select("oid", F.col("n_name").alias("nation"), F.round("p_sky", 6).alias("p")).withColumn("place", F.row_number().over(top).cast("long")).where("place <= 2"), _sky(f"SELECT * FROM (SELECT oid, nation, p, row_number() OVER (PARTITION BY nation ORDER BY p DESC, oid) AS place FROM (SELECT oid, n_name AS nation, round(p_sky, 6) AS p {_PLACED})) WHERE place <= 2"))
+    top = lambda: Window.partitionBy("nation").orderBy(F.desc("p"), "oid")
+    q["sky_topk_per_nation"] = (lambda s, d: placed(s, d).select("oid", F.col("n_name").alias("nation"), F.round("p_sky", 6).alias("p")).withColumn("place", F.row_number().over(top()).cast("long")).where("place <= 2"), _sky(f"SELECT * FROM (SELECT oid, nation, p, row_number() OVER (PARTITION BY nation ORDER BY p DESC, oid) AS place FROM (SELECT oid, n_name AS nation, round(p_sky, 6) AS p {_PLACED})) WHERE place <= 2"))
     steps = (0.1, 0.2, 0.3, 0.4, 0.5, 0.6)
     q["tp_sweep_pivot"] = (lambda s, d: members(s, d).agg(*(F.count_if(F.col("p_sky") >= t).alias(f"t{int(10 * t)}") for t in steps)), _sky("SELECT " + ", ".join(f"count(*) FILTER (WHERE p_sky >= {t}) AS t{int(10 * t)}" for t in steps) + " FROM sky"))
     q["sky_pivot_priority"] = (lambda s, d: placed(s, d).groupBy(F.col("r_name").alias("region")).pivot("o_orderstatus", ["F", "O", "P"]).agg(F.count(F.lit(1))).na.fill(0), _sky("SELECT r_name AS region, count(*) FILTER (WHERE o_orderstatus = 'F') AS F, count(*) FILTER (WHERE o_orderstatus = 'O') AS O, count(*) FILTER (WHERE o_orderstatus = 'P') AS P " + _PLACED + " GROUP BY r_name"))
@@ -133,14 +133,14 @@ def surface() -> dict[str, tuple]:
         return s.sql(f"SELECT oid FROM uncertain_parts u WHERE NOT EXISTS (SELECT 1 FROM uncertain_parts v WHERE {dom('v', 'u', 2)})")
 
     q["dominance_exists"] = (by_exists, f"SELECT oid FROM ({D.PARTS_SQL}) u WHERE NOT EXISTS (SELECT 1 FROM ({D.PARTS_SQL}) v WHERE {dom('v', 'u', 2)})")
-    a, b = F.array("u.x0", "u.x1", "u.x2", "u.x3"), F.array("v.x0", "v.x1", "v.x2", "v.x3")
+    point = lambda t: F.array(*(f"{t}.x{k}" for k in range(4)))
     arrays = f"SELECT u.oid, count(*) AS dominators FROM ({D.vectors_sql(4)}) u JOIN ({D.vectors_sql(4)}) v ON {dom('v', 'u', 4)} GROUP BY u.oid"
-    q["array_dominance"] = (lambda s, d: D.vectors(s, d).alias("u").join(D.vectors(s, d).alias("v"), array_dominates(b, a)).groupBy(F.col("u.oid").alias("oid")).agg(F.count("*").alias("dominators")), arrays)
-    q["udf_dominance"] = (lambda s, d: D.vectors(s, d).alias("u").join(D.vectors(s, d).alias("v"), (F.col("v.x0") <= F.col("u.x0"))).where(dominates_arrays(b, a)).groupBy(F.col("u.oid").alias("oid")).agg(F.count("*").alias("dominators")), arrays)
-    q["udaf_product"] = (lambda s, d: D.order_items(s, d, 2).groupBy("oid").agg(F.round(prob_product("p"), 9).alias("none")), f"WITH inst AS ({D.order_items_sql(2)}) SELECT oid, round(product(1 - p), 9) AS none FROM inst GROUP BY oid")
+    q["array_dominance"] = (lambda s, d: D.vectors(s, d).alias("u").join(D.vectors(s, d).alias("v"), array_dominates(point("v"), point("u"))).groupBy(F.col("u.oid").alias("oid")).agg(F.count("*").alias("dominators")), arrays)
+    q["udf_dominance"] = (lambda s, d: D.vectors(s, d).alias("u").join(D.vectors(s, d).alias("v"), (F.col("v.x0") <= F.col("u.x0"))).where(dominates_arrays()(point("v"), point("u"))).groupBy(F.col("u.oid").alias("oid")).agg(F.count("*").alias("dominators")), arrays)
+    q["udaf_product"] = (lambda s, d: D.order_items(s, d, 2).groupBy("oid").agg(F.round(prob_product()("p"), 9).alias("none")), f"WITH inst AS ({D.order_items_sql(2)}) SELECT oid, round(product(1 - p), 9) AS none FROM inst GROUP BY oid")
 
     def by_udtf(s, d):
-        s.udtf.register("scatter_leaves", ScatterLeaves)
+        register(s)
         D.order_items(s, d, 2).createOrReplaceTempView("points2")
         return s.sql("SELECT level, path, count(*) AS points FROM points2, LATERAL scatter_leaves(x0, x1, 10000D, 2) GROUP BY level, path")
 
@@ -164,10 +164,10 @@ def surface() -> dict[str, tuple]:
     boxes = f"SELECT oid, min(x0) AS a0, min(x1) AS a1, max(x0) + 20 AS b0, max(x1) + 20 AS b1 FROM ({D.synthetic_sql('COR', 2)}) GROUP BY oid"
     q["region_overlap_pairs"] = (overlaps, f"WITH r AS MATERIALIZED ({boxes}) SELECT u.oid, count(*) AS overlaps FROM r u JOIN r v ON u.oid < v.oid AND u.a0 < v.b0 AND v.a0 < u.b0 AND u.a1 < v.b1 AND v.a1 < u.b1 GROUP BY u.oid")
     q["readings_asof"] = (_asof, "SELECT event_id, last_value FROM (SELECT event_id, event_type, last_value(CASE WHEN event_type <> 'error' THEN value END IGNORE NULLS) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS last_value FROM events) WHERE event_type = 'error'")
-    w = Window.partitionBy("user_id").orderBy("ts", "event_id")
-    q["readings_lag"] = (lambda s, d: _events(s, d).select("event_id", F.round(F.col("value") - F.lag("value").over(w), 6).alias("change"), F.lead("event_id").over(w).alias("next_id")), "SELECT event_id, round(value - lag(value) OVER w, 6) AS change, lead(event_id) OVER w AS next_id FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)")
-    span = Window.partitionBy("user_id").orderBy("t").rangeBetween(-6 * 3600, 0)
-    q["readings_range_avg"] = (lambda s, d: _events(s, d).withColumn("t", F.unix_timestamp("ts")).select("event_id", F.round(F.avg("value").over(span), 5).alias("six_hours")), "SELECT event_id, round(avg(value) OVER (PARTITION BY user_id ORDER BY floor(epoch(ts))::BIGINT RANGE BETWEEN 21600 PRECEDING AND CURRENT ROW), 5) AS six_hours FROM events")
+    w = lambda: Window.partitionBy("user_id").orderBy("ts", "event_id")
+    q["readings_lag"] = (lambda s, d: _events(s, d).select("event_id", F.round(F.col("value") - F.lag("value").over(w()), 6).alias("change"), F.lead("event_id").over(w()).alias("next_id")), "SELECT event_id, round(value - lag(value) OVER w, 6) AS change, lead(event_id) OVER w AS next_id FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)")
+    span = lambda: Window.partitionBy("user_id").orderBy("t").rangeBetween(-6 * 3600, 0)
+    q["readings_range_avg"] = (lambda s, d: _events(s, d).withColumn("t", F.unix_timestamp("ts")).select("event_id", F.round(F.avg("value").over(span()), 5).alias("six_hours")), "SELECT event_id, round(avg(value) OVER (PARTITION BY user_id ORDER BY floor(epoch(ts))::BIGINT RANGE BETWEEN 21600 PRECEDING AND CURRENT ROW), 5) AS six_hours FROM events")
     q["events_tumbling"] = (lambda s, d: _shown(windows.tumbling(_events(s, d))), _window_sql("epoch(date_trunc('day', ts))::BIGINT") + " GROUP BY 1, 2")
     q["events_sliding"] = (lambda s, d: _shown(windows.sliding(_events(s, d))), "SELECT start, user_id, count(*) AS events, max(value) AS best, round(avg(value), 6) AS load FROM (SELECT user_id, value, unnest([(floor(epoch(ts))::BIGINT // 21600 - k) * 21600 for k in range(4)]) AS start FROM events) GROUP BY 1, 2")
     q["events_session"] = (lambda s, d: _shown(windows.sessions(_events(s, d))), "SELECT floor(epoch(min(ts)))::BIGINT AS start, user_id, count(*) AS events, max(value) AS best, round(avg(value), 6) AS load FROM (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING) AS part FROM (SELECT *, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) < INTERVAL 2 HOUR THEN 0 ELSE 1 END AS fresh FROM events)) GROUP BY user_id, part")
