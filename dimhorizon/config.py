@@ -63,6 +63,8 @@ class SkylineConfig:
     own_share: str = "member_only"
     engine: str = "kernel"
     early_stop: bool = True
+    envelope: bool = True
+    chunk: int | None = 128
     seed: int = 0
 
     def memory(self, objects: int) -> int:

@@ -19,14 +19,31 @@ STATS = "grp int, slice int, candidates long, candidate_instances long, witness_
 CELLS = 4_000_000
 
 
+def _boxes(x: np.ndarray, size: int) -> list[np.ndarray]:
+    """Indices of x in parts of `size` at most, split at the median of the widest dimension: parts that lie close together."""
+    todo, out = [np.arange(len(x))], []
+    while todo:
+        own = todo.pop()
+        if len(own) <= size:
+            out.append(own)
+        else:
+            k = int(np.argmax(np.ptp(x[own], axis=0)))
+            order = own[np.argsort(x[own, k], kind="stable")]
+            todo += [order[: len(own) // 2], order[len(own) // 2 :]]
+    return out
+
+
 class Group:
-    """Candidates of a group with their running products."""
+    """Candidates of a group with their running products.
+
+    With a chunk size they are held in parts that lie close together, and a part meets only those witnesses that can dominate anything in its box.
+    """
 
-    def __init__(self, key: tuple[int, int], d: int, threshold: float | None):
-        self.key, self.d, self.threshold = key, d, threshold
+    def __init__(self, key: tuple[int, int], d: int, threshold: float | None, chunk: int | None):
+        self.key, self.d, self.threshold, self.chunk = key, d, threshold, chunk
         self.rows: list[tuple] = []
         self.sealed = False
-        self.done: list[tuple] = []
+        self.parts: list[np.ndarray] = []
         self.p = np.zeros(0)
         self.comparisons = self.witnesses = self.stopped = self.objects = self.points = 0
 
@@ -44,37 +61,53 @@ class Group:
         self.run = np.ones(len(self.p))
         self.objects, self.points = len(n), len(self.p)
         self.alive = np.ones(len(n), bool)
+        self.parts = _boxes(self.x, self.chunk) if self.chunk else [np.arange(len(self.p))]
+        rows, self.rows = self.rows, []
         if self.key[1] == 0:
-            rows, self.rows = self.rows, []
             self.meet([(r[0], r[1], r[3], r[4], r[5], r[6]) for r in rows])
-        self.rows = []
 
     def meet(self, rows: list[tuple]) -> None:
         """Multiplies in the factors of witnesses (oid, side, p, x, box, kind)."""
         at = 0
-        while at < len(rows) and len(self.p):
+        while at < len(rows) and self.parts:
             size, end = 0, at
-            while end < len(rows) and (end == at or (size + len(rows[end][2])) * len(self.p) <= CELLS):
-                size += len(rows[end][2]) if rows[end][4] is None else 1
+            while end < len(rows) and size < 8192:
+                size += len(rows[end][2])
                 end += 1
-            part, at = rows[at:end], end
-            if part[0][4] is not None:
-                box = np.stack([r[4] for r in part])
-                f = box_factors(self.x, box[:, : self.d], box[:, self.d :], [r[5] for r in part])
-                m = len(part)
-            else:
-                m = sum(len(r[2]) for r in part)
-                starts = np.cumsum([0, *(len(r[2]) for r in part[:-1])])
-                f = point_factors(self.x, np.concatenate([r[3] for r in part]), np.concatenate([r[2] for r in part]), starts)
-            oid, side = np.array([r[0] for r in part]), np.array([r[1] for r in part])
-            mine = self.oid[self.of]
-            skip = mine[:, None] == oid[None]
-            if (side >= 0).any():
-                skip |= (self.side[self.of][:, None] == side[None]) & (side >= 0)[None]
-            f[skip] = 1.0
-            self.run *= f.prod(axis=1)
-            self.comparisons += len(self.p) * m
+            self.meet_some(rows[at:end])
             self.stop()
+            at = end
+
+    def meet_some(self, rows: list[tuple]) -> None:
+        oid, side = np.array([r[0] for r in rows]), np.array([r[1] for r in rows])
+        boxes = rows[0][4] is not None
+        if boxes:
+            box = np.stack([r[4] for r in rows])
+            v, hi, kinds = box[:, : self.d], box[:, self.d :], [r[5] for r in rows]
+        else:
+            v, p = np.concatenate([r[3] for r in rows]), np.concatenate([r[2] for r in rows])
+            of = np.repeat(np.arange(len(rows)), [len(r[2]) for r in rows])
+        for part in self.parts:
+            pick = np.flatnonzero((v <= self.x[part].max(0)).all(1)) if self.chunk else np.arange(len(v))
+            if not len(pick):
+                continue
+            self.comparisons += len(part) * len(pick)
+            if boxes:
+                who = pick
+            else:
+                ids = of[pick]
+                starts = np.flatnonzero(np.r_[True, np.diff(ids) != 0])
+                who = ids[starts]
+            step = max(1, CELLS // len(pick))
+            for i in range(0, len(part), step):
+                own = part[i : i + step]
+                u = self.x[own]
+                f = box_factors(u, v[pick], hi[pick], [kinds[k] for k in pick]) if boxes else point_factors(u, v[pick], p[pick], starts)
+                skip = self.oid[self.of[own]][:, None] == oid[who][None]
+                if (side >= 0).any():
+                    skip |= (self.side[self.of[own]][:, None] == side[who][None]) & (side[who] >= 0)[None]
+                f[skip] = 1.0
+                self.run[own] *= f.prod(axis=1)
 
     def stop(self) -> None:
         if self.threshold is None:
@@ -84,9 +117,7 @@ class Group:
         if dead.any():
             self.stopped += int(dead.sum())
             self.alive &= ~dead
-            gone = dead[self.of]
-            self.done.append((self.oid[self.of[gone]], self.iid[gone], self.p[gone], self.run[gone]))
-            self.of, self.iid, self.p, self.x, self.run = self.of[~gone], self.iid[~gone], self.p[~gone], self.x[~gone], self.run[~gone]
+            self.parts = [x for x in (part[self.alive[self.of[part]]] for part in self.parts) if len(x)]
 
     def finish(self, stats: bool):
         if not self.sealed:
@@ -94,8 +125,7 @@ class Group:
         if stats:
             yield pa.RecordBatch.from_arrays([pa.array([v], t) for v, t in zip((*self.key, self.objects, self.points, self.witnesses, self.comparisons, self.stopped), [pa.int32()] * 2 + [pa.int64()] * 5)], names=["grp", "slice", "candidates", "candidate_instances", "witness_instances", "comparisons", "stopped"])
         elif self.objects:
-            out = [*self.done, (self.oid[self.of], self.iid, self.p, self.run)]
-            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)) for c in zip(*out)], names=["oid", "iid", "p", "partial"])
+            yield pa.RecordBatch.from_arrays([pa.array(c) for c in (self.oid[self.of], self.iid, self.p, self.run)], names=["oid", "iid", "p", "partial"])
 
 
 def _lists(column) -> tuple[np.ndarray, np.ndarray]:
@@ -103,7 +133,7 @@ def _lists(column) -> tuple[np.ndarray, np.ndarray]:
     return np.r_[0, np.cumsum(n)], column.flatten().to_numpy(zero_copy_only=False)
 
 
-def evaluator(d: int, threshold: float | None, stats: bool = False):
+def evaluator(d: int, threshold: float | None, stats: bool = False, chunk: int | None = None):
     """The function for mapInArrow over sorted messages."""
 
     def run(batches):
@@ -121,7 +151,7 @@ def evaluator(d: int, threshold: float | None, stats: bool = False):
                 if state is None or state.key != key:
                     if state:
                         yield from state.finish(stats)
-                    state = Group(key, d, threshold)
+                    state = Group(key, d, threshold, chunk)
                 own = [(oid[i], side[i], iid[ai[i] : ai[i + 1]], p[ap[i] : ap[i + 1]], x[ax[i] : ax[i + 1]], box[ab[i] : ab[i + 1]] if kind[i] else None, kind[i]) for i in range(s, e)]
                 first = int(np.searchsorted(cls[s:e], 1))
                 for r in own[:first]:

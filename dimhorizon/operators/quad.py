@@ -20,6 +20,7 @@ from ..plans.grouping import allocate_slices, estimate_leaf_stats, foreign_size,
 from ..plans.tree import Sample, SpaceTree, build_space_tree, leaf_pmin
 from .kernel import FLAT, MESSAGE, STATS, _lists, evaluator, messages_batch
 
+ENVELOPE = "grp int, objects long, top array<double>"
 REPORT = "oid long, instances long, zero_removed long, bound double, bound_rejects boolean, power_rejects boolean, candidate boolean"
 
 
@@ -230,8 +231,9 @@ class Screen:
         for i in np.flatnonzero(cand):
             s = slice(first[i], first[i + 1])
             f = np.ones(self.n[i])
-            for _, _, x, p in self.heap:
-                f *= point_factors(self.x[s], x, p, np.array([0]))[:, 0]
+            if self.heap:
+                starts = np.cumsum([0, *(len(h[3]) for h in self.heap[:-1])])
+                f = point_factors(self.x[s], np.concatenate([h[2] for h in self.heap]), np.concatenate([h[3] for h in self.heap]), starts).prod(1)
             if (self.p[s] * f).sum() < t:
                 cand[i], self.power_rejects[i] = False, True
             else:
@@ -245,16 +247,31 @@ class Screen:
         cols = [(self.oid, pa.int64()), (self.total, pa.int64()), (self.removed, pa.int64()), (self.bound, pa.float64()), (self.bound_rejects, pa.bool_()), (self.power_rejects, pa.bool_()), (self.cand, pa.bool_())]
         return pa.RecordBatch.from_arrays([pa.array(a, t) for a, t in cols], names=[c.split()[0] for c in REPORT.split(", ")])
 
-    def scatter(self):
-        """Candidates to every slice of their home group, witness parts to one slice of each group they can matter to."""
+    def homes(self) -> np.ndarray:
+        """Group of each object's largest corner, -1 where nothing is left of it."""
         plan = self.plan
-        rows: dict[str, list] = {c: [] for c in ("part", "grp", "slice", "cls", "power", "oid", "side", "iid", "p", "x", "box", "kind")}
-        first = np.r_[0, np.cumsum(self.n)]
         home = np.full(len(self.oid), -1)
         some = np.flatnonzero(self.n > 0)
         if len(some):
+            first = np.r_[0, np.cumsum(self.n)]
             corner = self.corner[some] if plan.region else np.maximum.reduceat(self.x, first[:-1][some], axis=0)
             home[some] = plan.group_of[plan.tree.locate(corner)]
+        return home
+
+    def envelopes(self):
+        """Per group that has candidates here: how many, and the least corner over all their points."""
+        home = self.homes()
+        for g in np.unique(home[self.cand]):
+            own = self.cand & (home == g)
+            top = self.x[own[self.of]].max(0)
+            yield pa.RecordBatch.from_arrays([pa.array([g], pa.int32()), pa.array([int(own.sum())], pa.int64()), pa.array([top.tolist()], pa.list_(pa.float64()))], names=["grp", "objects", "top"])
+
+    def scatter(self, tops: dict[int, np.ndarray] | None):
+        """Candidates to every slice of their home group, witness parts to one slice of each group they can matter to: none where a group has no candidate, and nothing that lies beyond all its candidates."""
+        plan = self.plan
+        rows: dict[str, list] = {c: [] for c in ("part", "grp", "slice", "cls", "power", "oid", "side", "iid", "p", "x", "box", "kind")}
+        first = np.r_[0, np.cumsum(self.n)]
+        home = self.homes()
 
         def put(objects, grp, slc, cls, pick):
             """pick: which points go along; None for all of the objects' own."""
@@ -286,13 +303,17 @@ class Screen:
             own = cand[home[cand] == g]
             for s in range(m if len(own) else 0):
                 put(own, g, np.full(len(own), s), np.zeros(len(own), int), None)
+            if tops is not None and g not in tops:
+                continue
             elsewhere = self.witness & ~(self.cand & (home == g))
             if plan.region:
                 # a region has one row: its corner decides
-                out = np.flatnonzero(elsewhere & plan.reach[start, g])
+                out = np.flatnonzero(elsewhere & plan.reach[start, g] & ((self.box[:, : plan.d] < tops[g]).all(1) if tops is not None else True))
                 pick = np.zeros(len(self.p), bool)
             else:
                 pick = plan.reach[self.leaf, g] & elsewhere[self.of]
+                if tops is not None:
+                    pick &= (self.x <= tops[g]).all(1)
                 out = np.unique(self.of[pick])
             if len(out):
                 mixed = (self.oid[out].astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15) + np.uint64(g)) >> np.uint64(33)
@@ -301,8 +322,16 @@ class Screen:
             yield messages_batch(rows)
 
 
-def screened(objects: DataFrame, plan: Plan, cfg: SkylineConfig, report: bool = False) -> DataFrame:
-    """Messages of the map side, or one row an object that tells what the filters did."""
+def group_tops(objects: DataFrame, plan: Plan, cfg: SkylineConfig) -> dict[int, np.ndarray]:
+    """group -> the corner that no candidate of it exceeds: one more pass over the screens and a row a group, for far fewer witnesses in the shuffle."""
+    top = [F.max(F.get("top", F.lit(k))) for k in range(plan.d)]
+    rows = screened(objects, plan, cfg, "envelopes").groupBy("grp").agg(F.array(*top).alias("top")).collect()
+    return {r["grp"]: np.array(r["top"]) for r in rows}
+
+
+def screened(objects: DataFrame, plan: Plan, cfg: SkylineConfig, what: str = "messages") -> DataFrame:
+    """Messages of the map side; or a report, one row an object that tells what the filters did; or envelopes of candidates by group."""
+    tops = group_tops(objects, plan, cfg) if what == "messages" and cfg.envelope and "running" not in cfg.filters else None  # a heap's verdicts depend on the order of rows, so two passes can differ
 
     def run(batches):
         screen = Screen(plan, cfg)
@@ -310,12 +339,14 @@ def screened(objects: DataFrame, plan: Plan, cfg: SkylineConfig, report: bool =
             if b.num_rows:
                 screen.read(b)
                 screen.filter()
-                if report:
+                if what == "report":
                     yield screen.report()
+                elif what == "envelopes":
+                    yield from screen.envelopes()
                 else:
-                    yield from screen.scatter()
+                    yield from screen.scatter(tops)
 
-    return objects.mapInArrow(run, REPORT if report else MESSAGE)
+    return objects.mapInArrow(run, {"report": REPORT, "envelopes": ENVELOPE}.get(what, MESSAGE))
 
 
 def exchange(messages: DataFrame, parts: int) -> DataFrame:
@@ -342,14 +373,14 @@ def quad_pruned(df: DataFrame, cfg: SkylineConfig, bounds: list[float] | None =
     if cfg.engine == "sql":
         return by_join(sent, plan, cfg)
     stop = cfg.threshold if cfg.early_stop else None
-    partials = exchange(sent, int(plan.slices.sum())).mapInArrow(evaluator(plan.d, stop), FLAT)
+    partials = exchange(sent, int(plan.slices.sum())).mapInArrow(evaluator(plan.d, stop, chunk=cfg.chunk), FLAT)
     if (plan.slices == 1).all():  # nothing to multiply
         return partials.groupBy("oid").agg(F.sum(F.col("p") * F.col("partial")).alias("p_sky")).where(F.col("p_sky") >= cfg.threshold)
     return combine(partials, cfg.threshold)
 
 
 def quad_plain(df: DataFrame, cfg: SkylineConfig, bounds: list[float] | None = None) -> DataFrame:
-    return quad_pruned(df, replace(cfg, filters=frozenset(), early_stop=False), bounds)
+    return quad_pruned(df, replace(cfg, filters=frozenset(), early_stop=False, envelope=False, chunk=None), bounds)
 
 
 def by_join(sent: DataFrame, plan: Plan, cfg: SkylineConfig) -> DataFrame:
@@ -368,12 +399,12 @@ def by_join(sent: DataFrame, plan: Plan, cfg: SkylineConfig) -> DataFrame:
 def group_stats(df: DataFrame, cfg: SkylineConfig, bounds: list[float] | None = None, plan: Plan | None = None) -> DataFrame:
     """One row a slice: candidates held, instances received, comparisons made, objects stopped early."""
     plan = plan or make_plan(df, cfg, bounds)
-    return exchange(screened(shape(df), plan, cfg), int(plan.slices.sum())).mapInArrow(evaluator(plan.d, cfg.threshold if cfg.early_stop else None, True), STATS)
+    return exchange(screened(shape(df), plan, cfg), int(plan.slices.sum())).mapInArrow(evaluator(plan.d, cfg.threshold if cfg.early_stop else None, True, cfg.chunk), STATS)
 
 
 def filter_report(df: DataFrame, cfg: SkylineConfig, bounds: list[float] | None = None, plan: Plan | None = None) -> DataFrame:
     plan = plan or make_plan(df, cfg, bounds)
-    return screened(shape(df), plan, cfg, True)
+    return screened(shape(df), plan, cfg, "report")
 
 
 def transmitted(df: DataFrame, cfg: SkylineConfig, bounds: list[float] | None = None, plan: Plan | None = None) -> DataFrame:

@@ -26,7 +26,7 @@ def measured(name: str, data: str, df: DataFrame, cfg: SkylineConfig, how: str,
     seconds = time.time() - start
     objects = candidates = sent = comparisons = None
     if counts and how in ("quad_pruned", "quad_plain"):
-        c = cfg if how == "quad_pruned" else replace(cfg, filters=frozenset(), early_stop=False)
+        c = cfg if how == "quad_pruned" else replace(cfg, filters=frozenset(), early_stop=False, envelope=False, chunk=None)
         plan = quad.make_plan(df, c, bounds)
         objects = plan.objects
         candidates = quad.filter_report(df, c, plan=plan).where("candidate").count()
