@@ -53,18 +53,18 @@ def drop_near_duplicates(docs: DataFrame, least: float = 0.8, max_distance: int
         return pd.Series([similarity(x, y) >= least for x, y in zip(a, b)])
 
     # of copies only the one with the least id brings its text
-    needed = maybe.select(F.explode(F.array("a", "b")).alias("__copy")).distinct().join(firsts, "__copy").select(F.col("__copy").alias("copy"), F.col("low").alias("id"))
-    held = durable(keyed.join(needed, (F.col("__copy") == F.col("copy")) & F.col("doc_id").eqNullSafe(F.col("id")), "left_semi").groupBy(F.col("__copy").alias("doc_id")).agg(F.min(text).alias("text")))
+    needed = maybe.select(F.explode(F.array("a", "b")).alias("__copy")).distinct().join(firsts, "__copy").select(F.col("__copy").alias("__c"), F.col("low").alias("__i"))
+    held = durable(keyed.join(needed, (F.col("__copy") == F.col("__c")) & F.col("doc_id").eqNullSafe(F.col("__i")), "left_semi").groupBy(F.col("__copy").alias("doc_id")).agg(F.min(text).alias("text")))
     sure = maybe.join(held.select(F.col("doc_id").alias("a"), F.col("text").alias("ta")), "a").join(held.select(F.col("doc_id").alias("b"), F.col("text").alias("tb")), "b").where(same("ta", "tb")).select("a", "b")
     roots = connected_components(sure)
     low = firsts.join(roots, firsts["__copy"] == roots["node"], "left").select("__copy", "low", F.coalesce("root", "__copy").alias("root"))
     best = low.groupBy("root").agg(F.min(F.struct(F.col("low").isNull().alias("none"), "low", "__copy")).alias("best")).select(F.col("best.low").alias("keep_id"), F.col("best.__copy").alias("keep_copy"))
     ok = rows.join(best, (F.col("__copy") == F.col("keep_copy")) & F.col("doc_id").eqNullSafe(F.col("keep_id")), "left").select("__copy", F.col("doc_id").alias("id"), "times", F.col("keep_copy").isNotNull().alias("kept"))
     ok = durable(ok)
-    out = ok.where("not kept or times > 1").select(F.col("__copy").alias("copy"), "id")
-    match = lambda s: (F.col("__copy") == F.col("copy")) & F.col("doc_id").eqNullSafe(F.col("id"))
+    out = ok.where("not kept or times > 1").select(F.col("__copy").alias("__c"), F.col("id").alias("__i"))
+    match = lambda s: (F.col("__copy") == F.col("__c")) & F.col("doc_id").eqNullSafe(F.col("__i"))
     kept = keyed.join(out, match(out), "left_anti")
-    again = ok.where("kept and times > 1").select(F.col("__copy").alias("copy"), "id")
+    again = ok.where("kept and times > 1").select(F.col("__copy").alias("__c"), F.col("id").alias("__i"))
     if not again.isEmpty():  # repeated rows: one of them
         kept = kept.unionByName(keyed.join(again, match(again), "left_semi").dropDuplicates(["__copy", "doc_id"]))
     return kept.select(*(F.col(f"`{c}`") for c in docs.columns))

@@ -103,7 +103,7 @@ def discover(candidates: DataFrame, rounds: int = 2, support: int = 3, sure: flo
     """(hit, kind): instances that patterns make known, seeds left out."""
     two = F.col("lead")
     patterns = F.filter(F.array_distinct(F.array(two, F.substring_index("lead", " ", -1))), lambda p: p != "")
-    usable = candidates.where("kind is not null or not covered").where((F.length("hit") >= 6) & (F.length(F.regexp_replace("hit", "[^0-9@]", "")) >= 4))
+    usable = candidates.where("kind is not null or not covered").where((F.length("hit") >= 6) & (F.col("hit").contains("@") | (F.length(F.regexp_replace("hit", "[^0-9]", "")) >= 4)))
     edges = durable(usable.select("hit", "kind", F.explode(patterns).alias("pattern")).groupBy("pattern", "hit").agg(F.max("kind").alias("kind")))
     known = edges.where("kind is not null").groupBy("hit").agg(F.max("kind").alias("kind")).withColumns({"score": F.lit(1.0), "seed": F.lit(True)})
     for _ in range(rounds):
