@@ -33,6 +33,16 @@ def _matches(text: Column, pattern: str, needs: Column) -> Column:
     hits = F.when(needs, F.regexp_extract_all(text, F.lit(pattern), F.lit(0))).otherwise(F.expr("cast(array() as array<string>)"))
     gaps = F.when(needs, F.split(text, pattern, -1)).otherwise(F.expr("cast(array() as array<string>)"))
     pairs = F.zip_with(hits, gaps, lambda m, g: F.struct(m.alias("hit"), g.alias("gap")))
+    return _bound(pairs, _placed)
+
+
+def _bound(value: Column, use) -> Column:
+    """use(value), with value worked out once however often use mentions it."""
+    return F.get(F.transform(F.array(value), use), F.lit(0))
+
+
+def _placed(pairs: Column) -> Column:
+    """Spans of (hit, gap before it) pairs. Arrays grow by copying, so blocks of about the root of their number are summed up, then moved to where they begin."""
     zero = F.struct(F.lit(0).cast("long").alias("at"), F.expr(f"cast(array() as {_SPANS})").alias("spans"))
 
     def add(acc: Column, x: Column) -> Column:
@@ -41,7 +51,16 @@ def _matches(text: Column, pattern: str, needs: Column) -> Column:
         one = F.array(F.struct(start.cast("long").alias("start"), end.cast("long").alias("end"), x["hit"].alias("hit"), x["gap"].alias("gap")))
         return F.when(x["hit"].isNull(), acc).otherwise(F.struct(end.cast("long").alias("at"), F.concat(acc["spans"], one).alias("spans")))
 
-    return F.aggregate(pairs, zero, add, lambda acc: acc["spans"])
+    size = F.greatest(F.lit(1), F.ceil(F.sqrt(F.size(pairs))).cast("int"))
+    blocks = F.transform(F.sequence(F.lit(0), F.floor((F.size(pairs) - 1) / size).cast("int")), lambda b: F.aggregate(F.slice(pairs, b * size + 1, size), zero, add))
+
+    def joined(own: Column) -> Column:
+        none = F.struct(F.lit(0).cast("long").alias("at"), F.expr("cast(array() as array<bigint>)").alias("starts"))
+        starts = F.aggregate(own, none, lambda acc, x: F.struct((acc["at"] + x["at"]).alias("at"), F.concat(acc["starts"], F.array(acc["at"])).alias("starts")), lambda acc: acc["starts"])
+        moved = F.zip_with(own, starts, lambda x, base: F.transform(x["spans"], lambda v: F.struct((v["start"] + base).alias("start"), (v["end"] + base).alias("end"), v["hit"].alias("hit"), v["gap"].alias("gap"))))
+        return F.flatten(moved)
+
+    return F.when(F.size(pairs) > 0, _bound(blocks, joined)).otherwise(F.expr(f"cast(array() as {_SPANS})"))
 
 
 def _luhn(digits: Column) -> Column:
