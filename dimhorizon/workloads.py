@@ -122,16 +122,19 @@ def filter_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out
 
 
+PUBLISHED = {"envelope": False, "chunk": None}  # the tree method without what this engine adds to it
+
+
 def grouping_ablation(spark: SparkSession, sf_dir: str) -> DataFrame:
     df = D.settled(D.synthetic(spark, sf_dir, "IND", 4))
-    return frame(spark, [measured("grouping", "IND", df, SkylineConfig(group=g, balance=b), "quad_pruned", SIZED[:4], s) for g, b, s in ((False, False, "neither"), (True, False, "grouping"), (True, True, "grouping and balancing"))])
+    return frame(spark, [measured("grouping", "IND", df, SkylineConfig(group=g, balance=b, **more), "quad_pruned", SIZED[:4], s + tail) for more, tail in ((PUBLISHED, ""), ({}, ", envelopes and parts")) for g, b, s in ((False, False, "neither"), (True, False, "grouping"), (True, True, "grouping and balancing"))])
 
 
 def partition_effect(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = []
     for kind in ("IND", "COR", "ANTI"):
         df = D.settled(D.synthetic(spark, sf_dir, kind, 4))
-        rows += [measured("partitioning", kind, df, SkylineConfig(), how, SIZED[:4]) for how in ("quad_pruned", "pair_pruned")]
+        rows += [measured("partitioning", kind, df, SkylineConfig(**more), how, SIZED[:4], s) for how, more, s in (("quad_pruned", PUBLISHED, ""), ("quad_pruned", {}, "envelopes and parts"), ("pair_pruned", {}, ""))]
     return frame(spark, rows)
 
 
