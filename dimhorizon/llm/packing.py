@@ -40,16 +40,31 @@ def encoder(path: str | None):
     return tiktoken.Encoding("ranks", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={"<|endoftext|>": len(ranks)})
 
 
-def pieces(docs: DataFrame, capacity: int = 1024, vocabulary: str | None = None, with_ids: bool = False) -> DataFrame:
-    """(doc_id, piece, start, length, ids_crc32[, ids])"""
+@lru_cache(2)
+def _plain_encoder(path: str | None):
+    from dimhorizon import _tokenizer_assets
+    from tokenizers import Tokenizer
+
+    return Tokenizer.from_file(path or _tokenizer_assets.path("byte_bpe_50k.json"))
+
+
+def token_ids(text: str, vocabulary: str | None = None, plain: str | None = None) -> np.ndarray:
+    """Ids of the whole text. The fast encoder's pattern gives up on runs of millions of spaces; the tokenizers file of the same vocabulary takes those."""
+    try:
+        return encoder(vocabulary).encode_to_numpy(text, allowed_special="all").astype("<u4")
+    except ValueError:
+        return np.array(_plain_encoder(plain).encode(text, add_special_tokens=False).ids, "<u4")
+
+
+def pieces(docs: DataFrame, capacity: int = 1024, vocabulary: str | None = None, with_ids: bool = False, plain: str | None = None) -> DataFrame:
+    """(doc_id, piece, start, length, ids_crc32[, ids]); vocabulary is a file of ranks, plain the same as a tokenizers file."""
     names = ["doc_id", "piece", "start", "length", "ids_crc32"] + ["ids"] * with_ids
 
     def run(batches):
-        encode = encoder(vocabulary).encode_to_numpy
         for b in batches:
             rows = []
             for doc, text in zip(b.column("doc_id").to_pylist(), texts(b.column("text"))):
-                ids = np.append(encode(text, allowed_special="all").astype("<u4"), np.uint32(END))
+                ids = np.append(token_ids(text, vocabulary, plain), np.uint32(END))
                 at = 0
                 for k, size in enumerate([(len(ids) - 1) % capacity + 1] + [capacity] * ((len(ids) - 1) // capacity)):
                     own = ids[at : at + size].astype("<u4")
@@ -214,9 +229,9 @@ def pack_lengths(histogram: DataFrame, capacity: int, islands: int = 2, rounds:
     return elite.groupBy("cell").agg(F.min_by("blob", F.struct("n_bins", "island")).alias("blob"))
 
 
-def pack(docs: DataFrame, capacity: int = 1024, vocabulary: str | None = None, cell_pieces: int = 1 << 17, with_ids: bool = False) -> DataFrame:
+def pack(docs: DataFrame, capacity: int = 1024, vocabulary: str | None = None, cell_pieces: int = 1 << 17, with_ids: bool = False, plain: str | None = None) -> DataFrame:
     """Each piece with its sequence_id and offset."""
-    cut = durable(pieces(docs, capacity, vocabulary, with_ids))
+    cut = durable(pieces(docs, capacity, vocabulary, with_ids, plain))
     full = cut.where(F.col("length") == capacity).withColumns({"sequence_id": -1 - F.monotonically_increasing_id(), "offset": F.lit(0).cast("long")})
     rest = cut.where(F.col("length") < capacity)
     cells = rest.count() // cell_pieces + 1

@@ -118,6 +118,15 @@ def test_tokenizer_matches_on_every_character():
         assert t.encode(text, add_special_tokens=False).ids == e.encode_to_numpy(text, allowed_special="all").tolist(), hex(at)
 
 
+def test_tokenizer_takes_long_runs():
+    from dimhorizon import _tokenizer_assets
+    from tokenizers import Tokenizer
+
+    t = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
+    for text in ("x" + " " * 700_000 + "y", "\n" * 700_000, "a" * 100_000 + "<|endoftext|>" + " " * 700_000):
+        assert packing.token_ids(text).tolist() == t.encode(text, add_special_tokens=False).ids
+
+
 def test_genetic_parts():
     rng = np.random.default_rng(0)
     count = np.bincount(rng.integers(1, 101, 3000), minlength=101)
