@@ -1,6 +1,6 @@
 """Near-duplicate removal for a corpus: SimHash candidates, confirmed on five-word shingles.
 
-Fingerprints are of the distinct words of a text under several seeds: a pair of texts that share 0.8 of their five-word shingles is within 3 bits under one of them nearly always, and
+Fingerprints are of the distinct words of a text in several views (other hash functions): a pair of texts that share 0.8 of their five-word shingles is within 3 bits in one of them nearly always, and
 unrelated texts hardly ever are. Candidate links come from the pivot search of simhash.py; each is confirmed by the exact Jaccard similarity of five-word shingles,
 and one document, that of the least id, stays of each connected group. Texts that are the same are one from the start.
 
@@ -9,8 +9,6 @@ Nulls: null texts are copies of each other and of the empty text; a null doc_id
 
 from __future__ import annotations
 
-from functools import reduce
-
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -19,7 +17,7 @@ from .common import durable
 from .components import connected_components
 from .simhash import fingerprints, links
 
-SEEDS = (42, 43, 44, 45)
+VIEWS = 8
 
 
 def shingle_set(text: str, width: int = 5) -> frozenset:
@@ -39,14 +37,16 @@ def drop_near_duplicates(docs: DataFrame, least: float = 0.8, max_distance: int
     rows = durable(keyed.groupBy("__copy", "doc_id").agg(F.count("*").alias("times")))
     firsts = rows.groupBy("__copy").agg(F.min("doc_id").alias("low"))
     one = docs.select(F.xxhash64(text).alias("doc_id"), text.alias("text"))
-    prints = durable(fingerprints(one, 1, True, SEEDS).distinct())
-    pairs = []
-    for i in range(len(SEEDS)):
-        own = prints.groupBy(F.col(f"fp{i}").alias("fp")).agg(F.min("doc_id").alias("node"))
-        pairs.append(prints.select(F.col(f"fp{i}").alias("fp"), F.col("doc_id").alias("a")).join(own, "fp").where("a <> node").select("a", F.col("node").alias("b")))
-        near = links(own.select("fp"), max_distance)
-        pairs.append(near.join(own.select(F.col("fp").alias("a"), F.col("node").alias("x")), "a").join(own.select(F.col("fp").alias("b"), F.col("node").alias("y")), "b").select(F.col("x").alias("a"), F.col("y").alias("b")))
-    maybe = durable(reduce(DataFrame.unionByName, pairs).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct())
+    prints = durable(fingerprints(one, 1, True, VIEWS).distinct())
+    each = prints.select("doc_id", F.posexplode(F.array(*(f"fp{i}" for i in range(VIEWS)))).alias("view", "fp"))
+    own = durable(each.groupBy("view", "fp").agg(F.min("doc_id").alias("node"), F.count("*").alias("n")))
+    # texts of one fingerprint are held against the least of them, others against those of near fingerprints
+    shared = own.where("n > 1").select("view", "fp", "node")
+    equal = each.join(shared, ["view", "fp"]).where("doc_id <> node").select(F.col("doc_id").alias("a"), F.col("node").alias("b"))
+    near = links(own.select("view", "fp"), max_distance)
+    side = lambda fp, name: own.select("view", F.col("fp").alias(fp), F.col("node").alias(name))
+    close = near.join(side("a", "x"), ["view", "a"]).join(side("b", "y"), ["view", "b"]).select(F.col("x").alias("a"), F.col("y").alias("b"))
+    maybe = durable(equal.unionByName(close).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct())
 
     @F.pandas_udf("boolean")
     def same(a: pd.Series, b: pd.Series) -> pd.Series:

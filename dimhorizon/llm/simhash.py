@@ -29,29 +29,45 @@ PIVOTS = 16
 RUN = 2048  # a key with more fingerprints is keyed again on the bits it doesn't fix
 
 
-def shingle_bits(text: str, width: int, distinct: bool, seed: int) -> int:
+def shingle_hashes(text: str, width: int, distinct: bool) -> np.ndarray:
     words = text.encode().lower().split()  # bytes: only A-Z are lowered, only ASCII white space parts words
-    if not words:
-        return 0
-    parts = words if width == 1 else [b" ".join(words[i : i + width]) for i in range(max(1, len(words) - width + 1))]
+    parts = words if width == 1 or not words else [b" ".join(words[i : i + width]) for i in range(max(1, len(words) - width + 1))]
     if distinct:
         parts = set(parts)
     digest = xxhash.xxh64_intdigest
-    hashes = np.array([digest(p, seed) for p in parts], dtype="<u8")
+    return np.array([digest(p, 42) for p in parts], dtype="<u8")
+
+
+def viewed(hashes: np.ndarray, view: int) -> np.ndarray:
+    """Hashes as drawn by another function: view 0 is the hashes themselves, the others are mixed by shifts and odd factors."""
+    if not view:
+        return hashes
+    z = hashes + np.uint64(view * 0x9E3779B97F4A7C15 % (1 << 64))
+    z = (z ^ (z >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
+    z = (z ^ (z >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
+    return z ^ (z >> np.uint64(31))
+
+
+def majority_bits(hashes: np.ndarray) -> int:
+    """A bit is 1 if it is set in over half of the hashes; signed."""
     ones = np.zeros(64, dtype=np.int64)
     for at in range(0, len(hashes), 1 << 16):
         ones += np.unpackbits(hashes[at : at + (1 << 16)].view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(0, dtype=np.int64)
     return int(np.packbits(ones * 2 > len(hashes), bitorder="little").view("<i8")[0])
 
 
-def fingerprints(docs: DataFrame, width: int = 3, distinct: bool = False, seeds: tuple[int, ...] = (42,)) -> DataFrame:
-    """(doc_id, fp0, fp1, ...): a signed 64-bit SimHash of each whole text for each seed."""
-    names = [f"fp{i}" for i in range(len(seeds))]
+def fingerprints(docs: DataFrame, width: int = 3, distinct: bool = False, views: int = 1) -> DataFrame:
+    """(doc_id, fp0, fp1, ...): a signed 64-bit SimHash of each whole text in each view."""
+    names = [f"fp{i}" for i in range(views)]
 
     def run(batches):
         for b in batches:
-            rows = texts(b.column("text"))
-            yield pa.RecordBatch.from_arrays([b.column("doc_id"), *(pa.array([shingle_bits(t, width, distinct, s) for t in rows], pa.int64()) for s in seeds)], names=["doc_id", *names])
+            rows = []
+            for t in texts(b.column("text")):
+                h = shingle_hashes(t, width, distinct)
+                rows.append([majority_bits(viewed(h, v)) for v in range(views)])
+            cols = list(zip(*rows)) or [()] * views
+            yield pa.RecordBatch.from_arrays([b.column("doc_id"), *(pa.array(c, pa.int64()) for c in cols)], names=["doc_id", *names])
 
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, "doc_id long, " + ", ".join(f"{n} long" for n in names))
 
@@ -115,13 +131,15 @@ def spanning_links(x: np.ndarray, most: int, free: int = (1 << 64) - 1, depth: i
 
 
 def links(prints: DataFrame, max_distance: int = 3) -> DataFrame:
-    """prints(fp): distinct fingerprints. (a, b): enough of the pairs within max_distance to connect what all of them connect."""
-    count = prints.count()
-    bands = bands_for(count, max_distance)
+    """prints(view, fp): distinct fingerprints of one view or more. (view, a, b): enough of a view's pairs within max_distance to connect what all of them connect."""
+    sizes = prints.groupBy("view").count().agg(F.max("count").alias("most"), F.sum("count").alias("all")).first()
+    bands = bands_for(sizes["most"] or 0, max_distance)
     masks = band_masks(bands, bands - max_distance)
     signed = [m - (1 << 64) if m >> 63 else m for m in masks]
-    keyed = prints.select("fp", F.explode(F.array(*(F.struct(F.lit(i).alias("combo"), F.col("fp").bitwiseAND(F.lit(m)).alias("key")) for i, m in enumerate(signed)))).alias("k")).select("k.combo", "k.key", "fp")
-    parts = max(slots(prints.sparkSession), count * len(masks) // 2_000_000 + 1)
+    many = len(masks)
+    keys = F.array(*(F.struct((F.col("view") * many + i).cast("int").alias("combo"), F.col("fp").bitwiseAND(F.lit(m)).alias("key")) for i, m in enumerate(signed)))
+    keyed = prints.select("fp", F.explode(keys).alias("k")).select("k.combo", "k.key", "fp")
+    parts = max(slots(prints.sparkSession), (sizes["all"] or 0) * many // 2_000_000 + 1)
     dealt = keyed.repartition(parts, "combo", "key").sortWithinPartitions("combo", "key")
 
     def run(batches):
@@ -130,11 +148,12 @@ def links(prints: DataFrame, max_distance: int = 3) -> DataFrame:
         def solve(c, k, f):
             edge = np.flatnonzero((np.diff(c) != 0) | (np.diff(k) != 0)) + 1
             starts, ends = np.r_[0, edge], np.r_[edge, len(f)]
-            out = [spanning_links(f[s:e].view(np.uint64), max_distance) for s, e in zip(starts, ends) if e - s > 1]
-            out = [o for o in out if len(o[0])]
+            out = [(c[s] // many, *spanning_links(f[s:e].view(np.uint64), max_distance)) for s, e in zip(starts, ends) if e - s > 1]
+            out = [o for o in out if len(o[1])]
             if out:
-                a, b = (np.concatenate(x).view(np.int64) for x in zip(*out))
-                yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], names=["a", "b"])
+                view = np.repeat([o[0] for o in out], [len(o[1]) for o in out])
+                a, b = (np.concatenate(x).view(np.int64) for x in list(zip(*out))[1:])
+                yield pa.RecordBatch.from_arrays([pa.array(view, pa.int32()), pa.array(a), pa.array(b)], names=["view", "a", "b"])
 
         for b in batches:
             if not b.num_rows:
@@ -148,7 +167,7 @@ def links(prints: DataFrame, max_distance: int = 3) -> DataFrame:
         if len(kept[0]) > 1:
             yield from solve(*kept)
 
-    return dealt.mapInArrow(run, "a long, b long").distinct()
+    return dealt.mapInArrow(run, "view int, a long, b long").distinct()
 
 
 def near_duplicates(docs: DataFrame, width: int = 3, max_distance: int = 3) -> DataFrame:
@@ -156,7 +175,7 @@ def near_duplicates(docs: DataFrame, width: int = 3, max_distance: int = 3) -> D
     prints = durable(fingerprints(docs, width).withColumnRenamed("fp0", "fp"))
     # fingerprints are the nodes: copies never become pairs
     nodes = durable(prints.groupBy("fp").agg(F.min("doc_id").alias("low")))
-    roots = connected_components(links(nodes.select("fp"), max_distance))
+    roots = connected_components(links(nodes.select(F.lit(0).alias("view"), "fp"), max_distance).select("a", "b"))
     joined = nodes.join(roots, nodes.fp == roots.node, "left").select("fp", "low", F.coalesce("root", "fp").alias("root"))
     ids = joined.groupBy("root").agg(F.min("low").alias("component_id"))
     named = joined.join(ids, "root").select("fp", "component_id")
