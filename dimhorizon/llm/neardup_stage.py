@@ -1,21 +1,26 @@
 """Near-duplicate removal for a corpus: SimHash candidates, confirmed on five-word shingles.
 
 Fingerprints are of the distinct words of a text in several views (other hash functions): a pair of texts that share 0.8 of their five-word shingles is within 3 bits in one of them nearly always, and
-unrelated texts hardly ever are. Candidate links come from the pivot search of simhash.py; each is confirmed by the exact Jaccard similarity of five-word shingles,
-and one document, that of the least id, stays of each connected group. Texts that are the same are one from the start.
+unrelated texts hardly ever are. Candidate links come from the pivot search of simhash.py; each is confirmed by the exact Jaccard similarity of five-word shingles.
+The candidate links only span their groups, so where the confirmed ones leave a group in pieces, all its texts are held against each other, by an exact search over the rarest shingles of each.
+One document, that of the least id, stays of each connected group. Texts that are the same are one from the start.
 
 Nulls: null texts are copies of each other and of the empty text; a null doc_id stays only if its group has no other. Of repeated rows one stays. Other columns pass through.
 """
 
 from __future__ import annotations
 
+import math
+
+import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import durable
+from .common import durable, slots, texts
 from .components import connected_components
-from .simhash import fingerprints, links
+from .simhash import fingerprints, links, shingle_hashes
 
 VIEWS = 8
 
@@ -30,6 +35,81 @@ def similarity(a: str, b: str) -> float:
     return len(x & y) / len(x | y) if x or y else 1.0
 
 
+def joining(sets: list[np.ndarray], labels: np.ndarray, least: float) -> list[tuple[int, int]]:
+    """Similar pairs that join the labelled groups of distinct hashes exactly as all pairs of Jaccard similarity `least` would.
+
+    Similar sets share one of their rarest elements: of n all but the ceil(least n) - 1 commonest. Larger groups come later, so their members are looked up, not looked for.
+    """
+    found: list[tuple[int, int]] = []
+    group = np.unique(labels, return_inverse=True)[1]
+    members = [[] for _ in range(group.max(initial=-1) + 1)]
+    for i, g in enumerate(group):
+        members[g].append(i)
+
+    def join(i: int, j: int) -> None:
+        found.append((i, j))
+        small, large = sorted((group[i], group[j]), key=lambda g: len(members[g]))
+        group[members[small]] = large
+        members[large] += members[small]
+        members[small] = []
+
+    sizes = np.array([len(x) for x in sets], np.int64)
+    empty = np.flatnonzero(sizes == 0)
+    for i in empty[1:]:
+        if group[i] != group[empty[0]]:
+            join(i, empty[0])
+    _, ids, often = np.unique(np.concatenate(sets), return_inverse=True, return_counts=True)
+    place = np.empty(len(often), np.int64)
+    place[np.argsort(often, kind="stable")] = np.arange(len(often))
+    sets = [np.sort(x) for x in np.split(place[ids], np.cumsum(sizes)[:-1])]
+    rare = [x[: len(x) - math.ceil(least * len(x) - 1e-9) + 1] for x in sets]
+    order = np.lexsort((np.arange(len(sets)), np.array([len(members[g]) for g in group])))
+    turn = np.argsort(order)  # when each set has its turn
+    owner = np.repeat(np.arange(len(sets)), [len(x) for x in rare])
+    flat = np.concatenate(rare)
+    by = np.lexsort((turn[owner], flat))
+    owner, starts = owner[by], np.searchsorted(flat[by], np.arange(len(often) + 1))
+    marked = np.zeros(len(often), bool)
+    for i in order:
+        if not sizes[i] or len(members[group[i]]) == len(sets):
+            continue
+        near = np.unique(np.concatenate([owner[starts[r] : starts[r + 1]] for r in rare[i]]))
+        near = near[(turn[near] > turn[i]) & (group[near] != group[i])]
+        near = near[(sizes[near] >= least * sizes[i] - 1e-9) & (sizes[i] >= least * sizes[near] - 1e-9)]
+        marked[sets[i]] = True
+        for j in near:
+            if group[i] != group[j]:
+                both = np.count_nonzero(marked[sets[j]])
+                if both / (sizes[i] + sizes[j] - both) >= least:
+                    join(i, j)
+        marked[sets[i]] = False
+    return found
+
+
+def joining_links(rows: DataFrame, least: float) -> DataFrame:
+    """rows(part, label, doc_id, text) -> (a, b): similar pairs that join the labels of each part."""
+    dealt = rows.select("part", "label", "doc_id", "text").repartition(slots(rows.sparkSession), "part").sortWithinPartitions("part")
+
+    def run(batches):
+        held: list[tuple] = []
+
+        def solve():
+            sets, labels, ids = [x[3] for x in held], np.array([x[1] for x in held]), [x[2] for x in held]
+            pairs = joining(sets, labels, least)
+            return pa.RecordBatch.from_arrays([pa.array([ids[i] for i, _ in pairs], pa.int64()), pa.array([ids[j] for _, j in pairs], pa.int64())], names=["a", "b"])
+
+        for b in batches:
+            for part, label, node, t in zip(*(b.column(i).to_pylist() for i in range(3)), texts(b.column(3))):
+                if held and held[0][0] != part:
+                    yield solve()
+                    held = []
+                held.append((part, label, node, np.unique(shingle_hashes(t, 5, True))))
+        if held:
+            yield solve()
+
+    return dealt.mapInArrow(run, "a long, b long")
+
+
 def drop_near_duplicates(docs: DataFrame, least: float = 0.8, max_distance: int = 3) -> DataFrame:
     """docs without all but one document of each group."""
     text = F.coalesce(F.col("text"), F.lit(""))
@@ -56,7 +136,16 @@ def drop_near_duplicates(docs: DataFrame, least: float = 0.8, max_distance: int
     needed = maybe.select(F.explode(F.array("a", "b")).alias("__copy")).distinct().join(firsts, "__copy").select(F.col("__copy").alias("__c"), F.col("low").alias("__i"))
     held = durable(keyed.join(needed, (F.col("__copy") == F.col("__c")) & F.col("doc_id").eqNullSafe(F.col("__i")), "left_semi").groupBy(F.col("__copy").alias("doc_id")).agg(F.min(text).alias("text")))
     sure = maybe.join(held.select(F.col("doc_id").alias("a"), F.col("text").alias("ta")), "a").join(held.select(F.col("doc_id").alias("b"), F.col("text").alias("tb")), "b").where(same("ta", "tb")).select("a", "b")
+    sure = durable(sure)
     roots = connected_components(sure)
+    # a group of candidates that the links so far leave in pieces: any two of its texts may be similar
+    named = connected_components(maybe).select("node", F.col("root").alias("part")).join(roots, "node", "left").select("node", "part", F.coalesce("root", "node").alias("label"))
+    named = durable(named)
+    pieces = named.groupBy("part").agg(F.min("label").alias("low"), F.max("label").alias("high")).where("low <> high").select("part")
+    open_ = held.join(named.join(pieces, "part"), F.col("doc_id") == F.col("node"))
+    more = durable(joining_links(open_, least))
+    if not more.isEmpty():
+        roots = connected_components(sure.unionByName(more))
     low = firsts.join(roots, firsts["__copy"] == roots["node"], "left").select("__copy", "low", F.coalesce("root", "__copy").alias("root"))
     best = low.groupBy("root").agg(F.min(F.struct(F.col("low").isNull().alias("none"), "low", "__copy")).alias("best")).select(F.col("best.low").alias("keep_id"), F.col("best.__copy").alias("keep_copy"))
     ok = rows.join(best, (F.col("__copy") == F.col("keep_copy")) & F.col("doc_id").eqNullSafe(F.col("keep_id")), "left").select("__copy", F.col("doc_id").alias("id"), "times", F.col("keep_copy").isNotNull().alias("kept"))

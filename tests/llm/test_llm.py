@@ -230,6 +230,47 @@ def test_near_duplicate_stage(spark, docs, none):
     assert neardup_stage.drop_near_duplicates(none).isEmpty()
 
 
+def components_by_force(pairs, n):
+    root = list(range(n))
+    for i, j in pairs:
+        a, b = root[i], root[j]
+        if a != b:
+            root = [min(a, b) if r in (a, b) else r for r in root]
+    return root
+
+
+def test_near_duplicates_of_one_original(spark):
+    rng = np.random.default_rng(5)
+    rows = []
+    for g in range(2):
+        words = [f"g{g}w{i}" for i in range(200)]
+        rows.append(words)
+        for c in range(200):
+            own = list(words)
+            for k, i in enumerate(rng.choice(np.arange(5, 195, 6), 4, replace=False)):
+                own[i] = f"g{g}c{c}k{k}"
+            rows.append(own)
+    rows = [" ".join(w) for w in rng.permutation(np.array(rows, dtype=object))]
+    sets = [neardup_stage.shingle_set(t) for t in rows]
+    pairs = [(i, j) for i in range(len(sets)) for j in range(i) if len(sets[i] & sets[j]) >= 0.8 * len(sets[i] | sets[j])]
+    want = set(components_by_force(pairs, len(rows)))
+    assert len(want) == 2 and len(pairs) < 3000  # the copies are similar to their original, hardly ever to each other
+    t = spark.createDataFrame(list(enumerate(rows)), "doc_id long, text string")
+    got = {r["doc_id"] for r in neardup_stage.drop_near_duplicates(t).collect()}
+    assert got == want, len(got)
+
+
+def test_joining_finds_every_pair():
+    rng = np.random.default_rng(6)
+    sets = [np.unique(rng.integers(0, 14, rng.integers(0, 12)).astype(np.uint64)) for _ in range(300)]
+    for labels in (np.arange(300), rng.integers(0, 200, 300)):
+        like = lambda x, y: not len(x) + len(y) or len(np.intersect1d(x, y)) / len(np.union1d(x, y)) >= 0.8
+        known = [(i, j) for i in range(300) for j in range(i) if labels[i] == labels[j]]
+        want = components_by_force(known + [(i, j) for i in range(300) for j in range(i) if like(sets[i], sets[j])], 300)
+        found = neardup_stage.joining(sets, labels, 0.8)
+        assert all(like(sets[i], sets[j]) for i, j in found) and components_by_force(known + found, 300) == want
+
+
 def test_licenses(docs, none):
     w = licenses.words
     scan = lambda text, name: licenses.scan(w(text), w(licenses.TEMPLATES[name]), licenses.places_of(w(text), set(w(licenses.TEMPLATES[name]))), collections.Counter(w(licenses.TEMPLATES[name])))
