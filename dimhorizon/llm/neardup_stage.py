@@ -1,7 +1,9 @@
-"""Near-duplicate removal for a corpus: SimHash candidates, confirmed on five-word shingles.
+"""Near-duplicate removal for a corpus: SimHash and least-hash candidates, confirmed on five-word shingles.
 
-Fingerprints are of the distinct words of a text in several views (other hash functions): a pair of texts that share 0.8 of their five-word shingles is within 3 bits in one of them nearly always, and
-unrelated texts hardly ever are. Candidate links come from the pivot search of simhash.py; each is confirmed by the exact Jaccard similarity of five-word shingles.
+Fingerprints are of the distinct words of a text in several views (other hash functions): texts that differ in scattered words are within 3 bits in one of them nearly always, and
+unrelated texts hardly ever are. An added, removed or replaced passage changes many words, so the distinct five-word shingles are drawn on too: BANDS keys of DEPTH least hashes each.
+At a similarity of 0.8 two texts agree in one of the keys with a chance of 0.99994, whatever the edit.
+Candidate links come from the pivot search of simhash.py and from equal keys; each is confirmed by the exact Jaccard similarity of five-word shingles.
 The candidate links only span their groups, so where the confirmed ones leave a group in pieces, all its texts are held against each other, by an exact search over the rarest shingles of each.
 One document, that of the least id, stays of each connected group. Texts that are the same are one from the start.
 
@@ -20,9 +22,10 @@ from pyspark.sql import functions as F
 
 from .common import durable, slots, texts
 from .components import connected_components
-from .simhash import fingerprints, links, shingle_hashes
+from .simhash import links, majority_bits, shingle_hashes, viewed
 
 VIEWS = 8
+BANDS, DEPTH = 32, 6  # 1 - (1 - 0.8 ** DEPTH) ** BANDS of the pairs at 0.8 meet
 
 
 def shingle_set(text: str, width: int = 5) -> frozenset:
@@ -35,6 +38,37 @@ def similarity(a: str, b: str) -> float:
     return len(x & y) / len(x | y) if x or y else 1.0
 
 
+def least_hash_keys(hashes: np.ndarray) -> np.ndarray:
+    """BANDS keys, each of the least values that DEPTH functions take on the hashes; a set without elements has keys of its own."""
+    odd, shift = np.random.default_rng(20240301).integers(0, 1 << 64, (2, BANDS * DEPTH, 1), dtype=np.uint64)
+    odd |= np.uint64(1)
+    low = np.full(BANDS * DEPTH, (1 << 64) - 1, np.uint64)
+    mixed = viewed(hashes, VIEWS)
+    for at in range(0, len(mixed), 1024):
+        low = np.minimum(low, (mixed[at : at + 1024] * odd + shift).min(1))
+    keys = np.arange(1, BANDS + 1, dtype=np.uint64)
+    for part in low.reshape(BANDS, DEPTH).T:
+        keys = viewed(keys ^ part, 1)
+    return keys.view(np.int64)
+
+
+def drawn(docs: DataFrame) -> DataFrame:
+    """(doc_id, fp0, ..., keys): the fingerprints and least-hash keys of each text."""
+    names = [f"fp{i}" for i in range(VIEWS)]
+
+    def run(batches):
+        for b in batches:
+            prints, keys = [], []
+            for t in texts(b.column("text")):
+                words = shingle_hashes(t, 1, True)
+                prints.append([majority_bits(viewed(words, v)) for v in range(VIEWS)])
+                keys.append(least_hash_keys(shingle_hashes(t, 5, True)))
+            cols = list(zip(*prints)) or [()] * VIEWS
+            yield pa.RecordBatch.from_arrays([b.column("doc_id"), *(pa.array(c, pa.int64()) for c in cols), pa.array(keys, pa.list_(pa.int64()))], names=["doc_id", *names, "keys"])
+
+    return docs.mapInArrow(run, "doc_id long, " + ", ".join(f"{n} long" for n in names) + ", keys array<long>")
+
+
 def joining(sets: list[np.ndarray], labels: np.ndarray, least: float) -> list[tuple[int, int]]:
     """Similar pairs that join the labelled groups of distinct hashes exactly as all pairs of Jaccard similarity `least` would.
 
@@ -117,7 +151,7 @@ def drop_near_duplicates(docs: DataFrame, least: float = 0.8, max_distance: int
     rows = durable(keyed.groupBy("__copy", "doc_id").agg(F.count("*").alias("times")))
     firsts = rows.groupBy("__copy").agg(F.min("doc_id").alias("low"))
     one = docs.select(F.xxhash64(text).alias("doc_id"), text.alias("text"))
-    prints = durable(fingerprints(one, 1, True, VIEWS).distinct())
+    prints = durable(drawn(one).dropDuplicates(["doc_id"]))
     each = prints.select("doc_id", F.posexplode(F.array(*(f"fp{i}" for i in range(VIEWS)))).alias("view", "fp"))
     own = durable(each.groupBy("view", "fp").agg(F.min("doc_id").alias("node"), F.count("*").alias("n")))
     # texts of one fingerprint are held against the least of them, others against those of near fingerprints
@@ -126,7 +160,10 @@ def drop_near_duplicates(docs: DataFrame, least: float = 0.8, max_distance: int
     near = links(own.select("view", "fp"), max_distance)
     side = lambda fp, name: own.select("view", F.col("fp").alias(fp), F.col("node").alias(name))
     close = near.join(side("a", "x"), ["view", "a"]).join(side("b", "y"), ["view", "b"]).select(F.col("x").alias("a"), F.col("y").alias("b"))
-    maybe = durable(equal.unionByName(close).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct())
+    met = prints.select("doc_id", F.explode("keys").alias("key"))
+    first = met.groupBy("key").agg(F.min("doc_id").alias("node"), F.count("*").alias("n")).where("n > 1").select("key", "node")
+    alike = met.join(first, "key").where("doc_id <> node").select(F.col("doc_id").alias("a"), F.col("node").alias("b"))
+    maybe = durable(equal.unionByName(close).unionByName(alike).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct())
 
     @F.pandas_udf("boolean")
     def same(a: pd.Series, b: pd.Series) -> pd.Series:

@@ -260,6 +260,26 @@ def test_near_duplicates_of_one_original(spark):
     assert got == want, len(got)
 
 
+def test_near_duplicates_by_passages(spark):
+    edits = {
+        "appended": lambda w, g: w + [f"e{g}x{i}" for i in range(44)],
+        "headed": lambda w, g: [f"e{g}x{i}" for i in range(44)] + w,
+        "cut": lambda w, g: w[:164],
+        "replaced": lambda w, g: w[:100] + [f"e{g}x{i}" for i in range(16)] + w[116:],
+        "scattered": lambda w, g: [f"e{g}x{i}" if i % 45 == 20 else x for i, x in enumerate(w)],
+    }
+    texts = []
+    for k, edit in enumerate(edits.values()):
+        for g in range(100 * k, 100 * k + 100):
+            words = [f"g{g}w{i}" for i in range(200)]
+            texts += [" ".join(words), " ".join(edit(words, g))]
+    assert all(0.8 <= neardup_stage.similarity(a, b) < 0.84 for a, b in zip(texts[::2], texts[1::2]))
+    t = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = {r["doc_id"] for r in neardup_stage.drop_near_duplicates(t).collect()}
+    left = {name: len([i for i in got if i % 2 and i // 200 == k]) for k, name in enumerate(edits)}
+    assert {i for i in got if i % 2 == 0} == set(range(0, 1000, 2)) and sum(left.values()) == 0, left
+
+
 def test_joining_finds_every_pair():
     rng = np.random.default_rng(6)
     sets = [np.unique(rng.integers(0, 14, rng.integers(0, 12)).astype(np.uint64)) for _ in range(300)]
