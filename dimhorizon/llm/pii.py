@@ -1,7 +1,8 @@
 """Personal data by bootstrapped contextual extraction, with built-in functions only.
 
 Seeds are what four patterns find: mail addresses, network addresses, card numbers (Luhn) and phone numbers. Tokens that hold a digit
-or an @ are instances; the one and the two words before them are lexical patterns. In each round a pattern's confidence for a kind is the
+or an @ are instances, and so are seeds with inner blanks and numbers of 4 to 19 digits with inner blanks (the token at the head of one is no instance of its own);
+the one and the two words before them are lexical patterns. In each round a pattern's confidence for a kind is the
 score of its instances of that kind over its distinct instances, and an instance's score is the best confidence of its patterns. Patterns
 with `support` distinct seeds and confidence of `sure` make their unseen instances known, which count in the next round; known
 instances are added as spans of their kind wherever they occur outside the seeds.
@@ -25,6 +26,7 @@ PATTERNS = {
     "phone": r"\+[0-9][\x20().0-9-]+[0-9]",
 }
 TOKEN = r"(?<!\S)[^\s0-9@]*+[0-9@]\S*+"
+RUN = r"(?<!\S)[+(\[]*+[0-9](?:[\x20().\[\]/-]*+[0-9])*+\S*+"
 _SPANS = "array<struct<start:bigint,end:bigint,hit:string,gap:string>>"
 
 
@@ -84,7 +86,7 @@ def _holds(kind: str, hit: Column) -> Column:
 
 
 def seeds(docs: DataFrame) -> DataFrame:
-    """(doc_id, copy, email, ip, card, phone, tokens): spans of the base patterns and of candidate tokens."""
+    """(doc_id, copy, email, ip, card, phone, tokens, runs): spans of the base patterns, of candidate tokens and of candidate numbers with inner blanks."""
     text = F.coalesce(F.col("text").cast("string"), F.lit(""))
     t = docs.select(F.col("doc_id").cast("long").alias("doc_id"), text.alias("text"), F.xxhash64(text).alias("copy"))
     c = F.col("text")
@@ -93,7 +95,15 @@ def seeds(docs: DataFrame) -> DataFrame:
 
     def base(kind: str) -> Column:
         kept = F.filter(_matches(c, PATTERNS[kind], needs[kind]), lambda x: _holds(kind, x["hit"]))
-        return F.transform(kept, lambda x: F.struct(x["start"].alias("start"), x["end"].alias("end")))
+        hit = lambda x: F.when(x["hit"].contains(" "), F.lower(x["hit"]))
+        return F.transform(kept, lambda x: F.struct(x["start"].alias("start"), x["end"].alias("end"), hit(x).alias("hit"), F.when(x["hit"].contains(" "), before(x["gap"])).alias("lead")))
+
+    # as for tokens: the last two words, no further back than the last token
+    def before(gap: Column) -> Column:
+        words = F.filter(F.split(F.lower(gap), r"\s+"), lambda w: w.rlike(r"[^(\[{<'\x22]"))
+        one, two = F.try_element_at(words, F.lit(-1)), F.try_element_at(words, F.lit(-2))
+        digit = r"[0-9@]"
+        return F.when(one.isNull() | one.rlike(digit), "").when(two.isNull() | two.rlike(digit), one).otherwise(F.concat_ws(" ", two, one))
 
     # the words before a token are the last of the gap before it
     def token(x: Column) -> Column:
@@ -102,27 +112,45 @@ def seeds(docs: DataFrame) -> DataFrame:
         words = F.filter(F.split(x["gap"], r"\s+"), lambda w: w != "")
         return F.struct((x["start"] + head).alias("start"), (x["start"] + F.length(core)).alias("end"), F.lower(F.ltrim(core, F.lit("([{<'\""))).alias("hit"), F.lower(F.array_join(F.when(F.size(words) > 2, F.slice(words, F.size(words) - 1, 2)).otherwise(words), " ")).alias("lead"))
 
+    def run(x: Column) -> Column:
+        core = F.rtrim(x["hit"], F.lit(".,;:!?)]}>'\""))
+        core = F.when(core.rlike(r"[)\]]"), core).otherwise(F.ltrim(core, F.lit("([")))
+        start = x["start"] + F.when(F.substring(x["hit"], 1, 1) == F.substring(core, 1, 1), 0).otherwise(F.length(x["hit"]) - F.length(F.ltrim(x["hit"], F.lit("(["))))
+        first = start + F.length(core) - F.length(F.ltrim(core, F.lit("([{<'\"")))
+        return F.struct(start.alias("start"), (start + F.length(core)).alias("end"), first.alias("first"), core.alias("hit"), before(x["gap"]).alias("lead"))
+
+    number = lambda x: x["hit"].rlike(r"^[+(\[]*[0-9][\x20().\[\]/0-9-]*$") & x["hit"].contains(" ") & F.length(F.regexp_replace(x["hit"], "[^0-9]", "")).between(4, 19)
+    runs = F.filter(F.transform(_matches(c, RUN, c.rlike(r"[0-9][().\[\]/-]*+\x20[\x20().\[\]/-]*+[0-9]")), run), number)
     tokens = F.transform(_matches(c, TOKEN, digit | c.contains("@")), token)
-    return t.select("doc_id", "copy", *(base(k).alias(k) for k in KINDS), tokens.alias("tokens"))
+    return t.select("doc_id", "copy", *(base(k).alias(k) for k in KINDS), tokens.alias("tokens"), runs.alias("runs"))
 
 
 def _candidates(found: DataFrame) -> DataFrame:
-    """One row a token: its place, kind if a seed begins in it, whether a seed covers any of it."""
+    """One row an instance: its place, kind if it is a seed or one begins in it, whether a seed covers any of it, whether it is the head of a longer one."""
     x = F.col("t")
-    begins = lambda k: F.exists(k, lambda s: (s["start"] >= x["start"]) & (s["start"] < x["end"]))
-    touches = lambda k: F.exists(k, lambda s: (s["start"] < x["end"]) & (s["end"] > x["start"]))
+    spaced = lambda s: s["hit"].isNotNull()
+    begins = lambda k: F.exists(k, lambda s: ~spaced(s) & (s["start"] >= x["start"]) & (s["start"] < x["end"]))
+    touches = lambda k, t: F.exists(k, lambda s: (s["start"] < t["end"]) & (s["end"] > t["start"]))
     kind, covered = F.lit(None).cast("string"), F.lit(False)
     for k in reversed(KINDS):
-        kind, covered = F.when(begins(k), k).otherwise(kind), covered | touches(k)
-    rows = found.where(F.size("tokens") > 0).select("doc_id", "copy", *KINDS, F.explode("tokens").alias("t"))
-    return rows.select("doc_id", "copy", "t.start", "t.end", "t.hit", "t.lead", kind.alias("kind"), covered.alias("covered")).where("end > start")
+        kind, covered = F.when(begins(k), k).otherwise(kind), covered | touches(k, x)
+    free = F.filter("runs", lambda r: ~(touches("email", r) | touches("ip", r) | touches("card", r) | touches("phone", r)))
+    own = found.where(F.size("tokens") > 0).withColumn("runs", F.when(F.size("runs") > 0, free).otherwise(F.col("runs")))
+    head = F.exists("runs", lambda r: r["first"] == x["start"])
+    names = ("doc_id", "copy", "start", "end", "hit", "lead", "kind", "covered", "head")
+    rows = own.select("doc_id", "copy", *KINDS, "runs", F.explode("tokens").alias("t"))
+    rows = rows.select("doc_id", "copy", "t.start", "t.end", "t.hit", "t.lead", kind.alias("kind"), covered.alias("covered"), head.alias("head"))
+    whole = lambda a, k, c: F.transform(a, lambda s: F.struct(s["start"].alias("start"), s["end"].alias("end"), s["hit"].alias("hit"), s["lead"].alias("lead"), F.lit(k).cast("string").alias("kind"), F.lit(c).alias("covered"), F.lit(False).alias("head")))
+    longer = F.concat(*(whole(F.filter(k, spaced), k, True) for k in KINDS), whole("runs", None, False))
+    more = own.where(F.size("runs") + sum(F.size(k) for k in KINDS) > 0).select("doc_id", "copy", F.explode(longer).alias("t")).select("doc_id", "copy", "t.*")
+    return rows.select(*names).unionByName(more.select(*names)).where("end > start")
 
 
 def discover(candidates: DataFrame, rounds: int = 2, support: int = 3, sure: float = 0.9) -> DataFrame:
     """(hit, kind): instances that patterns make known, seeds left out."""
     two = F.col("lead")
     patterns = F.filter(F.array_distinct(F.array(two, F.substring_index("lead", " ", -1))), lambda p: p != "")
-    usable = candidates.where("kind is not null or not covered").where((F.length("hit") >= 6) & (F.col("hit").contains("@") | (F.length(F.regexp_replace("hit", "[^0-9]", "")) >= 4)))
+    usable = candidates.where("kind is not null or not (covered or head)").where((F.length("hit") >= 6) & (F.col("hit").contains("@") | (F.length(F.regexp_replace("hit", "[^0-9]", "")) >= 4)))
     edges = durable(usable.select("hit", "kind", F.explode(patterns).alias("pattern")).groupBy("pattern", "hit").agg(F.max("kind").alias("kind")))
     known = edges.where("kind is not null").groupBy("hit").agg(F.max("kind").alias("kind")).withColumns({"score": F.lit(1.0), "seed": F.lit(True)})
     for _ in range(rounds):
@@ -143,7 +171,10 @@ def personal_data(docs: DataFrame, rounds: int = 2, support: int = 3, sure: floa
     places = candidates.where("not covered").select("doc_id", "copy", "start", "end", "hit").join(new.withColumnRenamed("kind", "found"), "hit")
     order = F.element_at(F.create_map(*(x for i, k in enumerate(KINDS) for x in (F.lit(k), F.lit(i)))), F.col("found"))
     added = places.groupBy(F.col("doc_id").alias("id"), F.col("copy").alias("same")).agg(F.collect_set(F.struct(order.alias("order"), "start", "end")).alias("added"))
-    rows = found.drop("tokens").join(added, F.col("doc_id").eqNullSafe(F.col("id")) & (F.col("copy") == F.col("same")), "left")
+    # a part of what was added is no span of its own
+    inside = lambda x, y: (y["start"] <= x["start"]) & (y["end"] >= x["end"]) & (y["end"] - y["start"] > x["end"] - x["start"])
+    added = added.withColumn("added", F.filter("added", lambda x: ~F.exists("added", lambda y: inside(x, y))))
+    rows = found.drop("tokens", "runs").join(added, F.col("doc_id").eqNullSafe(F.col("id")) & (F.col("copy") == F.col("same")), "left")
 
     def ordered(i: int, kind: str) -> Column:
         return F.transform(kind, lambda s: F.struct(F.lit(i).alias("order"), s["start"].alias("start"), s["end"].alias("end")))

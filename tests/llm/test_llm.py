@@ -364,6 +364,17 @@ def test_pii_learns_contexts(spark):
     assert out[100] == "email:16:34" and out[101] == ""
 
 
+def test_pii_learns_contexts_of_spaced_numbers(spark):
+    luhn = lambda d: sum(sum(divmod(int(c) * (1 + i % 2), 10)) for i, c in enumerate(reversed(d))) % 10 == 0
+    cards = [d for d in (str(4111111111110000 + i) for i in range(200)) if luhn(d)][:12]
+    four = lambda d: " ".join(d[i : i + 4] for i in range(0, 16, 4))
+    rows = [(i, f"please ring the desk +1 (555) 123-45{i:02d} before noon") for i in range(12)] + [(20 + i, f"charged to visa {four(d)} this week") for i, d in enumerate(cards)]
+    rows += [(40, "then ring the desk (555) 987-6543, he said"), (41, "was charged to visa 4111 1111 1111 9999 this week"), (42, "in other words (555) 987-6544"), (43, "elsewhere (555) 987-6543"), (44, "ring the desk")]
+    out = {r["doc_id"]: r["spans"] for r in pii.personal_data(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert out[0] == "phone:21:38" and out[20] == "card:16:35"
+    assert [out[i] for i in range(40, 45)] == ["phone:19:33", "card:20:39", "", "phone:10:24", ""]
+
+
 def test_quality(spark, sf, docs, none):
     labels = spark.read.parquet(f"{sf}/labels.parquet")
     real = spark.read.parquet(f"{sf}/documents.parquet")
