@@ -4,8 +4,8 @@ Seeds are what four patterns find: mail addresses, network addresses, card numbe
 or an @ are instances, and so are seeds with inner blanks and numbers of 4 to 19 digits with inner blanks (the token at the head of one is no instance of its own);
 the one and the two words before them are lexical patterns. In each round a pattern's confidence for a kind is the
 score of its instances of that kind over its distinct instances, and an instance's score is the best confidence of its patterns. Patterns
-with `support` distinct seeds and confidence of `sure` make their unseen instances known, which count in the next round; known
-instances are added as spans of their kind wherever they occur outside the seeds.
+with `support` distinct known instances and confidence of `sure` make their unseen instances known, which count in the next round; rounds end
+when none is new, or after `rounds` where that is given. Known instances are added as spans of their kind wherever they occur outside the seeds.
 
 The patterns are written so that a failed start costs no backtracking (possessive; a run is entered at its head or where the last match ended), with the same matches as their plain forms.
 Nulls: a null text is the empty text, without spans; a null doc_id is carried. Repeated rows are treated alike. Other columns are ignored.
@@ -146,24 +146,29 @@ def _candidates(found: DataFrame) -> DataFrame:
     return rows.select(*names).unionByName(more.select(*names)).where("end > start")
 
 
-def discover(candidates: DataFrame, rounds: int = 2, support: int = 3, sure: float = 0.9) -> DataFrame:
+def discover(candidates: DataFrame, rounds: int | None = None, support: int = 3, sure: float = 0.9) -> DataFrame:
     """(hit, kind): instances that patterns make known, seeds left out."""
     two = F.col("lead")
     patterns = F.filter(F.array_distinct(F.array(two, F.substring_index("lead", " ", -1))), lambda p: p != "")
     usable = candidates.where("kind is not null or not (covered or head)").where((F.length("hit") >= 6) & (F.col("hit").contains("@") | (F.length(F.regexp_replace("hit", "[^0-9]", "")) >= 4)))
     edges = durable(usable.select("hit", "kind", F.explode(patterns).alias("pattern")).groupBy("pattern", "hit").agg(F.max("kind").alias("kind")))
     known = edges.where("kind is not null").groupBy("hit").agg(F.max("kind").alias("kind")).withColumns({"score": F.lit(1.0), "seed": F.lit(True)})
-    for _ in range(rounds):
+    done = 0
+    while rounds is None or done < rounds:
         scored = edges.select("pattern", "hit").join(known, "hit", "left")
-        by_kind = scored.groupBy("pattern", "kind").agg(F.sum("score").alias("mass"), F.count("*").alias("n"), F.count_if(F.col("seed")).alias("seeds"))
-        best = by_kind.groupBy("pattern").agg(F.sum("n").alias("n"), F.max(F.when(F.col("kind").isNotNull(), F.struct("mass", "seeds", "kind"))).alias("top"))
-        trusted = best.where((F.col("top.seeds") >= support) & (F.col("top.mass") >= sure * F.col("n"))).select("pattern", F.col("top.kind").alias("kind"), (F.col("top.mass") / F.col("n")).alias("conf"))
+        by_kind = scored.groupBy("pattern", "kind").agg(F.sum("score").alias("mass"), F.count("*").alias("n"), F.count("score").alias("held"))
+        best = by_kind.groupBy("pattern").agg(F.sum("n").alias("n"), F.max(F.when(F.col("kind").isNotNull(), F.struct("mass", "held", "kind"))).alias("top"))
+        trusted = best.where((F.col("top.held") >= support) & (F.col("top.mass") >= sure * F.col("n"))).select("pattern", F.col("top.kind").alias("kind"), (F.col("top.mass") / F.col("n")).alias("conf"))
         fresh = edges.join(known, "hit", "left_anti").select("pattern", "hit").join(trusted, "pattern").groupBy("hit").agg(F.max(F.struct("conf", "kind")).alias("top"))
-        known = durable(known.unionByName(fresh.select("hit", F.col("top.kind").alias("kind"), F.col("top.conf").alias("score"), F.lit(False).alias("seed"))))
+        new = durable(fresh.select("hit", F.col("top.kind").alias("kind"), F.col("top.conf").alias("score"), F.lit(False).alias("seed")))
+        if new.isEmpty():
+            break
+        known = durable(known.unionByName(new))
+        done += 1
     return known.where("not seed").select("hit", "kind")
 
 
-def personal_data(docs: DataFrame, rounds: int = 2, support: int = 3, sure: float = 0.9) -> DataFrame:
+def personal_data(docs: DataFrame, rounds: int | None = None, support: int = 3, sure: float = 0.9) -> DataFrame:
     """Counts and spans of the base patterns of each whole text, and all spans with what the contexts add."""
     found = durable(seeds(docs))
     candidates = _candidates(found)

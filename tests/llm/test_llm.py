@@ -375,6 +375,15 @@ def test_pii_learns_contexts_of_spaced_numbers(spark):
     assert [out[i] for i in range(40, 45)] == ["phone:19:33", "card:20:39", "", "phone:10:24", ""]
 
 
+def test_pii_follows_chains(spark):
+    mail = lambda k, i: f"user{k}{i:04d}(at)mail{k}" if k else f"user{i}@mail.org"
+    rows = [f"{'abcd'[k] * 3} {'abcd'[k] * 5} {mail(j, i)} end" for k in range(4) for j, n in ((k, 30), (k + 1, 3)) for i in range(n if j == k == 0 else 3)]
+    t = spark.createDataFrame(list(enumerate(rows)), "doc_id long, text string")
+    spans = lambda **more: {rows[r["doc_id"]].split()[2] for r in pii.personal_data(t, sure=0.05, **more).collect() if r["spans"]}
+    assert spans() == {x.split()[2] for x in rows}
+    assert spans(rounds=1) == {mail(k, i) for k in (0, 1) for i in range(30) if k == 0 or i < 3}
+
+
 def test_quality(spark, sf, docs, none):
     labels = spark.read.parquet(f"{sf}/labels.parquet")
     real = spark.read.parquet(f"{sf}/documents.parquet")
