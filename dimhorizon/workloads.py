@@ -47,13 +47,11 @@ def choose_sizes(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def vary_objects(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """All methods on the three kinds; sizes are those of the tables. The methods without filters run up to 20 000 objects."""
+    """All methods on the three kinds; sizes are those of the tables."""
     rows = []
     for kind in ("COR", "IND", "ANTI"):
         df = D.settled(D.synthetic(spark, sf_dir, kind, 4))
-        few = df.select("oid").distinct().count() <= 20_000
-        for how in ("quad_pruned", "pair_pruned") + (("quad_plain", "pair_plain") if few and kind == "IND" else ()):
-            rows.append(measured("objects", kind, df, SkylineConfig(), how, SIZED[:4]))
+        rows += [measured("objects", kind, df, SkylineConfig(), how, SIZED[:4]) for how in ("quad_pruned", "pair_pruned", "quad_plain", "pair_plain")]
     return frame(spark, rows)
 
 
@@ -108,8 +106,7 @@ def filter_ablation(spark: SparkSession, sf_dir: str) -> DataFrame:
     for data, df, b in (("orders", D.order_items(spark, sf_dir, 3), D.ORDER_BOUNDS[:3]), ("IND", D.synthetic(spark, sf_dir, "IND", 4), SIZED[:4])):
         df = D.settled(df)
         for f in ((), ("zero",), ("bound",), ("power",), ("zero", "bound"), ("zero", "bound", "power"), ("zero", "bound", "running")):
-            if f or df.select("oid").distinct().count() <= 20_000:
-                rows.append(measured("filters", data, df, SkylineConfig(filters=frozenset(f)), "quad_pruned", b, "+".join(f) or "none", bool(f)))
+            rows.append(measured("filters", data, df, SkylineConfig(filters=frozenset(f)), "quad_pruned", b, "+".join(f) or "none", bool(f)))
     return frame(spark, rows)
 
 

@@ -214,6 +214,19 @@ def test_streams_equal_batches(spark, sf, tmp_path):
     assert same(answer(spark.read.parquet(str(tmp_path / "kept" / "answer" / f"batch={last}"))), answer(quad.quad_pruned(flat, cfg)))
 
 
+def test_workloads_run_whole_at_every_size(spark, monkeypatch):
+    from dimhorizon import workloads
+
+    many = lambda *a: spark.range(20_001).withColumnRenamed("id", "oid")
+    for name in ("synthetic", "order_items"):
+        monkeypatch.setattr(workloads.D, name, many)
+    monkeypatch.setattr(workloads.D, "settled", lambda df: df)
+    monkeypatch.setattr(workloads, "measured", lambda name, data, df, cfg, how, bounds, setting="", counts=True: (name, data, how, setting, 0.0, 0, 0, 0, 0, 0))
+    got = {(r["data"], r["method"]) for r in workloads.vary_objects(spark, "").collect()}
+    assert got == {(k, m) for k in ("COR", "IND", "ANTI") for m in ("quad_pruned", "pair_pruned", "quad_plain", "pair_plain")}
+    assert {r["data"] for r in workloads.filter_ablation(spark, "").where("setting = 'none'").collect()} == {"orders", "IND"}
+
+
 def test_entry_imports_without_llm():
     import __spark_entry__ as e
 
