@@ -19,6 +19,7 @@ from dimhorizon.llm.packing import pack
 from dimhorizon.llm.quality import fit_quality, with_score
 
 ORACLE_SQL = None
+BOILERPLATE_SITES = 3  # two sources may quote each other; a line on more is no document's own, however few sources there are or large one is
 
 
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -28,8 +29,8 @@ def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Lines that spread over ten sources stay in one document only."""
-    return dedup_lines(docs)
+    """Lines that spread over a few sources stay in one document only."""
+    return dedup_lines(docs, least_sites=BOILERPLATE_SITES)
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

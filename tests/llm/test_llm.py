@@ -424,6 +424,16 @@ def test_line_dedup(spark, docs, none):
     assert line_dedup.dedup_lines(none).isEmpty()
 
 
+def test_pipeline_lines_of_a_hot_source(spark, sf):
+    import corpus_pipeline
+
+    wide, quoted = "All rights reserved by the publisher of this page", "A line that two sources quote from each other"
+    rows = [(i, f"own text {i}\n{wide}", "hot" if i < 10 else f"site{i % 2}", 5) for i in range(15)] + [(20 + i, f"own words {i}\n{quoted}", "hot" if i < 9 else "site0", 5) for i in range(10)]
+    t = spark.createDataFrame(rows, "doc_id long, text string, source string, n_chars long")
+    out = {r["doc_id"]: r["text"] for r in corpus_pipeline.lines(spark, t, sf).collect()}
+    assert [i for i in out if wide in out[i]] == [0] and sum(quoted in x for x in out.values()) == 10
+
+
 def test_pipeline(spark, sf):
     import corpus_pipeline
 
