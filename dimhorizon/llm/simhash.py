@@ -6,7 +6,8 @@ The number of bands follows the number of fingerprints, so that keys stay select
 the fingerprints of a key the distances to reference fingerprints (pivots) are tabulated; by the triangle
 inequality a pair whose distances to any pivot differ by more than `max_distance` is discarded, the first pivot as a sorted
 window, the others as a maximum over coordinates; survivors are verified bit by bit. A key gives back
-a spanning forest of its links, not all pairs, so a group of copies costs rows in proportion to its size.
+a spanning forest of its links, not all pairs, so a group of copies costs rows in proportion to its size. A key shared by very many is split over tasks
+on its free bits.
 
 Nulls: a null text is the empty text (fingerprint zero, linked like any other); a null doc_id gets a fingerprint and a
 component, which is null only if no document of the component has an id. Repeated rows stay repeated. Extra columns are ignored.
@@ -26,7 +27,8 @@ from .common import durable, slots, table, texts
 from .components import connected_components
 
 PIVOTS = 16
-RUN = 2048  # a key with more fingerprints is keyed again on the bits it doesn't fix
+RUN = 2048  # a key with more fingerprints is keyed again, for other tasks, on the bits it does not fix
+LEVELS = 5
 
 
 def shingle_hashes(text: str, width: int, distinct: bool) -> np.ndarray:
@@ -93,19 +95,8 @@ def _pivots() -> np.ndarray:
     return np.random.default_rng(20240229).integers(0, 1 << 64, PIVOTS, dtype=np.uint64)
 
 
-def spanning_links(x: np.ndarray, most: int, free: int = (1 << 64) - 1, depth: int = 0) -> tuple[np.ndarray, np.ndarray]:
+def spanning_links(x: np.ndarray, most: int) -> tuple[np.ndarray, np.ndarray]:
     """Pairs of the distinct fingerprints x that link them up exactly as all pairs within `most` bits would."""
-    if len(x) > RUN and depth < 2:
-        bands = most + 1 + depth
-        found = []
-        for mask in band_masks(bands, bands - most, free):
-            key = x & np.uint64(mask)
-            order = np.argsort(key, kind="stable")
-            cuts = np.flatnonzero(np.diff(key[order])) + 1
-            for part in np.split(order, cuts):
-                if len(part) > 1:
-                    found.append(spanning_links(x[part], most, free & ~mask, depth + 1 if len(part) < len(x) else 2))
-        return tuple(np.concatenate(c) if c else np.zeros(0, np.uint64) for c in zip(*found)) if found else (x[:0], x[:0])
     far = np.bitwise_count(x[:, None] ^ _pivots()[None]).astype(np.int8)
     order = np.argsort(far[:, 0], kind="stable")
     x, far = x[order], far[order]
@@ -130,44 +121,95 @@ def spanning_links(x: np.ndarray, most: int, free: int = (1 << 64) - 1, depth: i
     return np.array(left, np.uint64), np.array(right, np.uint64)
 
 
+def rekeyed(group: np.ndarray, used: np.ndarray, fp: np.ndarray, most: int, extra: int) -> tuple[np.ndarray, ...]:
+    """(row, group, used): the keys of each fingerprint on `extra` of `most + extra` bands of the bits that are not in use, one key a mask."""
+    rows, groups, marks = [], [], []
+    for mark in np.unique(used):
+        own = np.flatnonzero(used == mark)
+        for combo, mask in enumerate(band_masks(most + extra, extra, ~int(mark) & (1 << 64) - 1)):
+            rows.append(own)
+            groups.append(viewed(viewed(group[own] + np.uint64(combo + 1), 1) ^ (fp[own] & np.uint64(mask)), 2))
+            marks.append(np.full(len(own), mark | np.uint64(mask), np.uint64))
+    return tuple(np.concatenate(c) if c else np.zeros(0, np.uint64) for c in (rows, groups, marks))
+
+
 def links(prints: DataFrame, max_distance: int = 3) -> DataFrame:
-    """prints(view, fp): distinct fingerprints of one view or more. (view, a, b): enough of a view's pairs within max_distance to connect what all of them connect."""
+    """prints(view, fp): distinct fingerprints of one view or more. (view, a, b): enough of a view's pairs within max_distance to connect what all of them connect.
+
+    Fingerprints that agree on a key form a group. A group of over RUN is not solved where it is met: its rows go out again under keys on the
+    bits that are still free, dealt to all tasks anew, up to LEVELS times; nothing but RUN rows of a group is held before that.
+    """
+    spark, names = prints.sparkSession, ["hot", "view", "grp", "used", "a", "b"]
+    schema = "hot boolean, view int, grp long, used long, a long, b long"
     sizes = prints.groupBy("view").count().agg(F.max("count").alias("most"), F.sum("count").alias("all")).first()
-    bands = bands_for(sizes["most"] or 0, max_distance)
-    masks = band_masks(bands, bands - max_distance)
-    signed = [m - (1 << 64) if m >> 63 else m for m in masks]
-    many = len(masks)
-    keys = F.array(*(F.struct((F.col("view") * many + i).cast("int").alias("combo"), F.col("fp").bitwiseAND(F.lit(m)).alias("key")) for i, m in enumerate(signed)))
-    keyed = prints.select("fp", F.explode(keys).alias("k")).select("k.combo", "k.key", "fp")
-    parts = max(slots(prints.sparkSession), (sizes["all"] or 0) * many // 2_000_000 + 1)
-    dealt = keyed.repartition(parts, "combo", "key").sortWithinPartitions("combo", "key")
+    extra = bands_for(sizes["most"] or 0, max_distance) - max_distance
 
-    def run(batches):
-        kept = (np.zeros(0, np.int32), np.zeros(0, np.int64), np.zeros(0, np.int64))
+    def rows(hot, view, grp, used, a, b):
+        kinds = (np.int32, np.int64, np.int64, np.int64, np.int64)
+        cols = [pa.array(np.ascontiguousarray(c).astype(k) if c.dtype.itemsize != np.dtype(k).itemsize else np.ascontiguousarray(c).view(k)) for c, k in zip((view, grp, used, a, b), kinds)]
+        return pa.RecordBatch.from_arrays([pa.array(np.full(len(view), hot)), *cols], names=names)
 
-        def solve(c, k, f):
-            edge = np.flatnonzero((np.diff(c) != 0) | (np.diff(k) != 0)) + 1
-            starts, ends = np.r_[0, edge], np.r_[edge, len(f)]
-            out = [(c[s] // many, *spanning_links(f[s:e].view(np.uint64), max_distance)) for s, e in zip(starts, ends) if e - s > 1]
+    def key(batches, extra: int):
+        for b in batches:
+            view, grp, used, fp = (b.column(n).to_numpy(zero_copy_only=False) for n in ("view", "grp", "used", "a"))
+            for at in range(0, len(fp), 20_000):
+                v, g, u, f = (c[at : at + 20_000] for c in (view, grp.view(np.uint64), used.view(np.uint64), fp.view(np.uint64)))
+                row, group, mark = rekeyed(g, u, f, max_distance, extra)
+                yield rows(True, v[row], group, mark, f[row], f[row])
+
+    def solve(batches, last: bool):
+        held, hot = None, None  # rows of the group at the end of the last batch; the group that is too large
+
+        def done(view, grp, used, fp):
+            edge = np.flatnonzero((np.diff(grp) != 0) | (np.diff(view) != 0)) + 1
+            starts, ends = np.r_[0, edge], np.r_[edge, len(fp)]
+            out = [(view[s], *spanning_links(fp[s:e].view(np.uint64), max_distance)) for s, e in zip(starts, ends) if e - s > 1]
             out = [o for o in out if len(o[1])]
             if out:
-                view = np.repeat([o[0] for o in out], [len(o[1]) for o in out])
-                a, b = (np.concatenate(x).view(np.int64) for x in list(zip(*out))[1:])
-                yield pa.RecordBatch.from_arrays([pa.array(view, pa.int32()), pa.array(a), pa.array(b)], names=["view", "a", "b"])
+                v = np.repeat([o[0] for o in out], [len(o[1]) for o in out])
+                a, b = (np.concatenate(x) for x in list(zip(*out))[1:])
+                yield rows(False, v, np.zeros(len(v), np.int64), np.zeros(len(v), np.int64), a, b)
 
-        for b in batches:
-            if not b.num_rows:
+        for batch in batches:
+            if not batch.num_rows:
                 continue
-            c, k, f = (np.concatenate([old, new.to_numpy(zero_copy_only=False)]) for old, new in zip(kept, b.columns))
-            last = np.flatnonzero((c != c[-1]) | (k != k[-1]))
-            cut = last[-1] + 1 if len(last) else 0  # the last key may go on in the next batch
-            if cut:
-                yield from solve(c[:cut], k[:cut], f[:cut])
-            kept = (c[cut:], k[cut:], f[cut:])
-        if len(kept[0]) > 1:
-            yield from solve(*kept)
-
-    return dealt.mapInArrow(run, "view int, a long, b long").distinct()
+            now = [batch.column(n).to_numpy(zero_copy_only=False) for n in ("view", "grp", "used", "a")]
+            if held:
+                now = [np.concatenate(c) for c in zip(held, now)]
+            view, grp, used, fp = now
+            edge = np.r_[0, np.flatnonzero((np.diff(grp) != 0) | (np.diff(view) != 0)) + 1, len(fp)]
+            size = np.repeat(np.diff(edge), np.diff(edge))
+            out = (size > RUN) & (not last)
+            if hot is not None:
+                out |= (grp == hot[1]) & (view == hot[0])
+            rest = ~out
+            rest[edge[-2] :] = False  # the group at the end may go on
+            if out.any():
+                yield rows(True, view[out], grp[out], used[out], fp[out], fp[out])
+            if rest.any():
+                yield from done(view[rest], grp[rest], used[rest], fp[rest])
+            hot = (view[-1], grp[-1]) if out[-1] else None
+            held = None if out[-1] else [c[edge[-2] :] for c in now]
+        if held:
+            yield from done(*held)
+
+    parts = max(slots(spark), (sizes["all"] or 0) * len(band_masks(max_distance + extra, extra)) // 2_000_000 + 1)
+    zero = F.lit(0).cast("long")
+    todo = prints.select(F.lit(True).alias("hot"), F.col("view").cast("int").alias("view"), zero.alias("grp"), zero.alias("used"), F.col("fp").alias("a"), F.col("fp").alias("b"))
+    found = []
+    for level in range(LEVELS):
+        step, final = (extra if not level else 1), level == LEVELS - 1
+        keyed = todo.mapInArrow(lambda it, e=step: key(it, e), schema).drop("hot", "b")
+        dealt = keyed.repartition(parts, "view", "grp").sortWithinPartitions("view", "grp")
+        out = durable(dealt.mapInArrow(lambda it, f=final: solve(it, f), schema))
+        found.append(out.where("not hot").select("view", "a", "b"))
+        todo = out.where("hot")
+        if final or todo.isEmpty():
+            break
+    every = found[0]
+    for more in found[1:]:
+        every = every.unionByName(more)
+    return every.distinct()
 
 
 def near_duplicates(docs: DataFrame, width: int = 3, max_distance: int = 3) -> DataFrame:
