@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.types import DateType, NumericType, TimestampNTZType, TimestampType
 
 EPS = 1e-12
+TASK_BYTES = 256 << 20
 ALL_FILTERS = frozenset({"zero", "bound", "power"})
 
 
@@ -46,6 +47,8 @@ class RegionSpec:
 class SkylineConfig:
     threshold: float = 0.3
     sample_size: int = 200
+    sample_most: int = 5000
+    sample_instances: int = 1_000_000
     split_threshold: int | None = None
     top_k: int = 50
     mem_bytes: int | None = None
@@ -53,6 +56,7 @@ class SkylineConfig:
     alpha: float = 0.8
     delta: float = 0.01
     machines: int = 8
+    slots: int | None = None  # tasks that the kernel's stage is dealt to, if fewer than its parts
     filters: frozenset = ALL_FILTERS
     group: bool = True
     balance: bool = True
@@ -68,8 +72,18 @@ class SkylineConfig:
     seed: int = 0
 
     def memory(self, objects: int) -> int:
-        """Bytes of a task: as told, or so that about two groups a machine come out."""
-        return self.mem_bytes or max(1, int(objects * self.obj_bytes / (2 * self.machines * self.alpha)) + 1)
+        """Bytes of a group: what a task has at most, less where that already makes about two groups a machine."""
+        return min(self.task_bytes, max(1, int(objects * self.obj_bytes / (2 * self.machines * self.alpha)) + 1))
+
+    @property
+    def task_bytes(self) -> int:
+        """Bytes that a task may hold of candidates: as told, else TASK_BYTES."""
+        return self.mem_bytes or TASK_BYTES
+
+    def sample_of(self, objects: int, rule: int) -> int:
+        """Objects to draw: sample_size; where memory binds, what the rule asks for, up to sample_most (groups that still turn out too large are split at run time)."""
+        binds = self.task_bytes < objects * self.obj_bytes / (2 * self.machines * self.alpha)
+        return max(self.sample_size, min(rule, self.sample_most)) if binds else self.sample_size
 
 
 def _number(df: DataFrame, name: str) -> Column:

@@ -10,8 +10,10 @@ from pyspark.sql import functions as F
 
 from ..config import EPS, SkylineConfig, dims_of
 from ..functions.dominance import below, snapped
+from ..sources.datasets import settled
 
 LOCAL = 8192  # objects that phase 1 holds against each other
+SHARE = 500_000  # affecting objects of a task
 
 
 def _product(u: np.ndarray, uo: np.ndarray, v: np.ndarray, vp: np.ndarray, vo: np.ndarray) -> np.ndarray:
@@ -52,20 +54,21 @@ def phase1(flat: DataFrame, cfg: SkylineConfig) -> DataFrame:
         if held:
             yield from sift()
 
-    dealt = flat.select("oid", "p", *xs).repartition(cfg.machines, "oid")
+    dealt = flat.select("oid", "p", *xs)  # in whatever parts it comes
     return dealt.mapInArrow(run, "oid long, p double, " + ", ".join(f"{c} double" for c in xs) + ", role int")
 
 
 def cand_affect(flat: DataFrame, cfg: SkylineConfig, most_broadcast: int = 200_000) -> DataFrame:
-    """(oid, p_sky). Candidates are sent to every machine if there are few enough, else dealt in blocks that meet every machine's share."""
+    """(oid, p_sky). Candidates are sent to every share of the affecting objects if there are few enough, else dealt in blocks that meet every share. Shares and blocks
+    grow in number, not in size: a task holds most_broadcast candidates and SHARE affecting objects at most."""
     refuse_many(flat)
     xs = dims_of(flat)
-    sets = phase1(flat, cfg)
+    sets = settled(phase1(flat, cfg))
     cands = sets.where("role = 0").select("oid", "p", *xs)
     n = cands.count()
     blocks = n // most_broadcast + 1
     u = cands.withColumn("block", F.pmod(F.xxhash64("oid"), F.lit(blocks)))
-    shares = cfg.machines
+    shares = max(cfg.machines, sets.count() // SHARE + 1)
     both = u.select(F.lit(0).alias("kind"), "block", F.explode(F.sequence(F.lit(0), F.lit(shares - 1))).alias("share"), "oid", "p", *xs).unionByName(
         sets.select(F.lit(1).alias("kind"), F.explode(F.sequence(F.lit(0).cast("long"), F.lit(blocks - 1).cast("long"))).alias("block"), F.pmod(F.xxhash64("oid", F.lit(5)), F.lit(shares)).cast("int").alias("share"), "oid", "p", *xs)
     )

@@ -1,29 +1,31 @@
-"""Definitions as plain relations: the meaning the methods are held against, and the right plan for small data."""
+"""Definitions as relations: the meaning the methods are held against. Dominators are found by the join on cells of joins.py, never by a nested loop over two whole tables."""
 
 from __future__ import annotations
 
-from functools import reduce
-
+import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..config import EPS, dims_of
-from ..functions.dominance import dominates, golden_steps, uniform_factor
+from ..functions.dominance import golden_steps, uniform_factor
+from ..sources.datasets import settled
+from .joins import dominance_join
 
 
 def certain_skyline(points: DataFrame, dims: list[str]) -> DataFrame:
     """Points that no other dominates."""
     other = points.select(*(F.col(c).alias(f"__{c}") for c in dims)).distinct()
-    return points.join(other, dominates([F.col(f"__{c}") for c in dims], [F.col(c) for c in dims]), "left_anti")
+    return dominance_join(points, other, dims, [f"__{c}" for c in dims], how="left_anti")
 
 
 def instance_probability(flat: DataFrame) -> DataFrame:
     """(oid, iid, p, p_sky_inst): an instance's own probability times, for every other object, the chance that nothing of it dominates."""
     xs = dims_of(flat)
-    u, v = flat.alias("u"), flat.alias("v")
-    hit = u.join(v, (F.col("u.oid") != F.col("v.oid")) & dominates([F.col(f"v.{c}") for c in xs], [F.col(f"u.{c}") for c in xs]))
-    left = F.lit(1.0) - F.sum("v.p")
-    one = hit.groupBy(F.col("u.oid").alias("oid"), F.col("u.iid").alias("iid"), F.col("v.oid").alias("other")).agg(F.when(F.abs(left) < EPS, 0.0).otherwise(left).alias("f"))
+    v = flat.select(F.col("oid").alias("other"), F.col("p").alias("q"), *(F.col(c).alias(f"v_{c}") for c in xs))
+    hit = dominance_join(flat.select("oid", "iid", *xs), v, xs, [f"v_{c}" for c in xs], F.col("oid") != F.col("other"))
+    left = F.lit(1.0) - F.sum("q")
+    one = hit.groupBy("oid", "iid", "other").agg(F.when(F.abs(left) < EPS, 0.0).otherwise(left).alias("f"))
     f = one.groupBy("oid", "iid").agg(F.product("f").alias("f"))
     return flat.join(f, ["oid", "iid"], "left").select("oid", "iid", "p", (F.col("p") * F.coalesce("f", F.lit(1.0))).alias("p_sky_inst"))
 
@@ -65,7 +67,60 @@ def mc_region_probability(boxes: DataFrame, d: int, q: int = 16) -> DataFrame:
     """(oid, p_sky) of uniform boxes: the mean over the points of the product of closed-form factors."""
     u = region_points_frame(boxes, d, q)
     v = boxes.select(F.col("oid").alias("v"), *(F.get("lo", F.lit(k)).alias(f"a{k}") for k in range(d)), *(F.get("hi", F.lit(k)).alias(f"b{k}") for k in range(d)))
-    inside = reduce(lambda p, s: p & s, (F.col(f"a{k}") < F.col(f"u{k}") for k in range(d)))
     f = uniform_factor([F.col(f"u{k}") for k in range(d)], [F.col(f"a{k}") for k in range(d)], [F.col(f"b{k}") for k in range(d)])
-    one = u.join(v, (F.col("oid") != F.col("v")) & inside).groupBy("oid", "j").agg(F.product(F.when(F.abs(f) < EPS, 0.0).otherwise(f)).alias("f"))
+    met = dominance_join(u, v, [f"u{k}" for k in range(d)], [f"a{k}" for k in range(d)], F.col("oid") != F.col("v"), strict=True)
+    one = met.groupBy("oid", "j").agg(F.product(F.when(F.abs(f) < EPS, 0.0).otherwise(f)).alias("f"))
     return u.join(one, ["oid", "j"], "left").groupBy("oid").agg(F.avg(F.coalesce("f", F.lit(1.0))).alias("p_sky"))
+
+
+def integral(lo: np.ndarray, hi: np.ndarray, v_lo: np.ndarray, v_hi: np.ndarray, nodes: int = 8) -> float:
+    """Skyline probability of the uniform box (lo, hi) among uniform boxes, in one or two dimensions, without sampling.
+
+    Cut at the bounds of the others, the box falls into cells on each of which the integrand is a polynomial: of degree one in each coordinate for each box that the cell cuts or lies beyond. A Gauss rule
+    with half as many nodes and one more takes it exactly; with `nodes` where that is fewer, to rounding, as the cells are then small.
+    """
+    d = len(lo)
+    if d > 2:
+        raise ValueError("the integral is for one or two dimensions")
+    near = (v_lo < hi).all(1)
+    v_lo, v_hi = v_lo[near], v_hi[near]
+    if (v_hi <= lo).all(1).any():
+        return 0.0
+    if not len(v_lo):
+        return 1.0
+    edges = [np.unique(np.clip(np.concatenate([[lo[k], hi[k]], v_lo[:, k], v_hi[:, k]]), lo[k], hi[k])) for k in range(d)]
+    total = 0.0
+    for i in range(len(edges[0]) - 1):
+        cut = v_lo[:, 0] < edges[0][i + 1]  # a strip of cells; the others add nothing in it
+        a_lo, a_hi = v_lo[cut], v_hi[cut]
+        node, weight = np.polynomial.legendre.leggauss(min(nodes, len(a_lo) // 2 + 1))
+        x = (edges[0][i] + edges[0][i + 1]) / 2 + (edges[0][i + 1] - edges[0][i]) / 2 * node
+        wx = weight * (edges[0][i + 1] - edges[0][i]) / 2
+        share = np.clip((x[:, None] - a_lo[None, :, 0]) / (a_hi - a_lo)[None, :, 0], 0, 1)  # [node, box]
+        if d == 1:
+            total += (wx * (1 - share).prod(1)).sum()
+            continue
+        half = np.diff(edges[1]) / 2
+        y = (edges[1][:-1] + half)[:, None] + half[:, None] * node[None]  # [cell, node]
+        other = np.clip((y[:, :, None] - a_lo[None, None, :, 1]) / (a_hi - a_lo)[None, None, :, 1], 0, 1)
+        for k in range(len(x)):
+            total += wx[k] * ((1 - share[k] * other).prod(2) * weight[None] * half[:, None]).sum()
+    return float(total / np.prod(hi - lo))
+
+
+def exact_region_probability(chosen: DataFrame, boxes: DataFrame, d: int, most: int = 150) -> DataFrame:
+    """(oid, p_sky) of the chosen uniform boxes among all boxes, by integral(). Its work grows with the cube of the number of boxes that begin below a chosen one's end, so where those are over
+    `most` the value is null: for such boxes, which rarely are members, points are the way. Choose few: members, or what the filters leave."""
+    u = chosen.select("oid", F.col("lo").alias("u_lo"), F.col("hi").alias("u_hi"), *(F.get("hi", F.lit(k)).alias(f"u{k}") for k in range(d)))
+    v = boxes.select(F.col("oid").alias("v"), F.col("lo").alias("v_lo"), F.col("hi").alias("v_hi"), *(F.get("lo", F.lit(k)).alias(f"a{k}") for k in range(d)))
+    met = dominance_join(u, v, [f"u{k}" for k in range(d)], [f"a{k}" for k in range(d)], F.col("oid") != F.col("v"), strict=True)
+
+    def solve(frame: pd.DataFrame) -> pd.DataFrame:
+        lo, hi = (np.array(frame[c].iloc[0], float) for c in ("u_lo", "u_hi"))
+        p = integral(lo, hi, np.stack(frame["v_lo"].to_numpy()), np.stack(frame["v_hi"].to_numpy()))
+        return pd.DataFrame({"oid": [frame["oid"].iloc[0]], "p": [p]})
+
+    met = settled(met.select("oid", "u_lo", "u_hi", "v_lo", "v_hi"))
+    size = met.groupBy("oid").agg(F.count("*").alias("others"))
+    some = met.join(size.where(F.col("others") <= most), "oid").drop("others").groupBy("oid").applyInPandas(solve, "oid long, p double")
+    return chosen.select("oid").join(size, "oid", "left").join(some, "oid", "left").select("oid", F.when(F.col("others").isNull(), 1.0).otherwise(F.col("p")).alias("p_sky"))

@@ -7,6 +7,8 @@ An object whose value can no longer reach the threshold is dropped from the bloc
 
 from __future__ import annotations
 
+from dataclasses import dataclass
+
 import numpy as np
 import pyarrow as pa
 
@@ -33,6 +35,31 @@ def _boxes(x: np.ndarray, size: int) -> list[np.ndarray]:
     return out
 
 
+@dataclass
+class Rows:
+    """Objects as columns: n points each of iid, p and x; boxes instead of points for regions as witnesses."""
+
+    oid: np.ndarray
+    side: np.ndarray
+    n: np.ndarray
+    iid: np.ndarray
+    p: np.ndarray
+    x: np.ndarray
+    box: np.ndarray | None
+    kind: list
+
+    @classmethod
+    def joined(cls, parts: list[Rows]) -> Rows:
+        cat = lambda name: np.concatenate([getattr(r, name) for r in parts])
+        return cls(*(cat(c) for c in ("oid", "side", "n", "iid", "p", "x")), cat("box") if parts[0].box is not None else None, [k for r in parts for k in r.kind])
+
+    def part(self, i: int, j: int, ends: np.ndarray) -> Rows:
+        s = slice(ends[i] - self.n[i], ends[j - 1])
+        if self.box is not None:
+            return Rows(self.oid[i:j], self.side[i:j], self.n[i:j], self.iid[:0], self.p[:0], self.x[:0], self.box[i:j], self.kind[i:j])
+        return Rows(self.oid[i:j], self.side[i:j], self.n[i:j], self.iid[:0], self.p[s], self.x[s], None, self.kind[:0])
+
+
 class Group:
     """Candidates of a group with their running products.
 
@@ -41,52 +68,48 @@ class Group:
 
     def __init__(self, key: tuple[int, int], d: int, threshold: float | None, chunk: int | None):
         self.key, self.d, self.threshold, self.chunk = key, d, threshold, chunk
-        self.rows: list[tuple] = []
+        self.rows: list[Rows] = []
         self.sealed = False
         self.parts: list[np.ndarray] = []
         self.p = np.zeros(0)
         self.comparisons = self.witnesses = self.stopped = self.objects = self.points = 0
 
-    def add(self, oid, side, iid, p, x, box, kind):
-        self.rows.append((oid, side, iid, p, x.reshape(-1, self.d), box, kind))
+    def add(self, rows: Rows) -> None:
+        self.rows.append(rows)
 
     def seal(self) -> None:
         self.sealed = True
         if not self.rows:
             return
-        n = [len(r[3]) for r in self.rows]
-        self.oid, self.side = np.array([r[0] for r in self.rows]), np.array([r[1] for r in self.rows])
-        self.of = np.repeat(np.arange(len(n)), n)
-        self.iid, self.p, self.x = (np.concatenate([r[k] for r in self.rows]) for k in (2, 3, 4))
+        own = Rows.joined(self.rows)
+        self.rows = []
+        self.oid, self.side = own.oid, own.side
+        self.of = np.repeat(np.arange(len(own.n)), own.n)
+        self.iid, self.p, self.x = own.iid, own.p, own.x
         self.run = np.ones(len(self.p))
-        self.objects, self.points = len(n), len(self.p)
-        self.alive = np.ones(len(n), bool)
+        self.objects, self.points = len(own.n), len(self.p)
+        self.alive = np.ones(len(own.n), bool)
         self.parts = _boxes(self.x, self.chunk) if self.chunk else [np.arange(len(self.p))]
-        rows, self.rows = self.rows, []
         if self.key[1] == 0:
-            self.meet([(r[0], r[1], r[3], r[4], r[5], r[6]) for r in rows])
+            self.meet(own)
 
-    def meet(self, rows: list[tuple]) -> None:
-        """Multiplies in the factors of witnesses (oid, side, p, x, box, kind)."""
+    def meet(self, rows: Rows) -> None:
+        """Multiplies in the factors of witnesses, so many at a time."""
+        ends = np.cumsum(rows.n)
         at = 0
-        while at < len(rows) and self.parts:
-            size, end = 0, at
-            while end < len(rows) and size < 8192:
-                size += len(rows[end][2])
-                end += 1
-            self.meet_some(rows[at:end])
+        while at < len(rows.n) and self.parts:
+            end = max(at + 1, int(np.searchsorted(ends, ends[at] - rows.n[at] + 8192, "right")))
+            self.meet_some(rows.part(at, end, ends))
             self.stop()
             at = end
 
-    def meet_some(self, rows: list[tuple]) -> None:
-        oid, side = np.array([r[0] for r in rows]), np.array([r[1] for r in rows])
-        boxes = rows[0][4] is not None
+    def meet_some(self, rows: Rows) -> None:
+        boxes = rows.box is not None
         if boxes:
-            box = np.stack([r[4] for r in rows])
-            v, hi, kinds = box[:, : self.d], box[:, self.d :], [r[5] for r in rows]
+            v, hi, kinds = rows.box[:, : self.d], rows.box[:, self.d :], rows.kind
         else:
-            v, p = np.concatenate([r[3] for r in rows]), np.concatenate([r[2] for r in rows])
-            of = np.repeat(np.arange(len(rows)), [len(r[2]) for r in rows])
+            v, p = rows.x, rows.p
+            of = np.repeat(np.arange(len(rows.n)), rows.n)
         for part in self.parts:
             pick = np.flatnonzero((v <= self.x[part].max(0)).all(1)) if self.chunk else np.arange(len(v))
             if not len(pick):
@@ -103,9 +126,9 @@ class Group:
                 own = part[i : i + step]
                 u = self.x[own]
                 f = box_factors(u, v[pick], hi[pick], [kinds[k] for k in pick]) if boxes else point_factors(u, v[pick], p[pick], starts)
-                skip = self.oid[self.of[own]][:, None] == oid[who][None]
-                if (side >= 0).any():
-                    skip |= (self.side[self.of[own]][:, None] == side[who][None]) & (side[who] >= 0)[None]
+                skip = self.oid[self.of[own]][:, None] == rows.oid[who][None]
+                if (rows.side >= 0).any():
+                    skip |= (self.side[self.of[own]][:, None] == rows.side[who][None]) & (rows.side[who] >= 0)[None]
                 f[skip] = 1.0
                 self.run[own] *= f.prod(axis=1)
 
@@ -145,22 +168,27 @@ def evaluator(d: int, threshold: float | None, stats: bool = False, chunk: int |
             grp, slc, cls, oid, side = (get(c).to_numpy(zero_copy_only=False) for c in ("grp", "slice", "cls", "oid", "side"))
             (ai, iid), (ap, p), (ax, x), (ab, box) = (_lists(get(c)) for c in ("iid", "p", "x", "box"))
             kind = get("kind").to_pylist()
+            region = kind[0] is not None
+
+            def rows(i: int, j: int) -> Rows:
+                own = x[ax[i] : ax[j]].reshape(-1, d)
+                return Rows(oid[i:j], side[i:j], np.diff(ap[i : j + 1]), iid[ai[i] : ai[j]], p[ap[i] : ap[j]], own, box[ab[i] : ab[j]].reshape(-1, 2 * d) if region else None, kind[i:j] if region else [])
+
             edge = np.r_[0, np.flatnonzero((np.diff(grp) != 0) | (np.diff(slc) != 0)) + 1, b.num_rows]
-            for s, e in zip(edge, edge[1:]):
+            for s, e in zip(edge.tolist(), edge.tolist()[1:]):
                 key = (int(grp[s]), int(slc[s]))
                 if state is None or state.key != key:
                     if state:
                         yield from state.finish(stats)
                     state = Group(key, d, threshold, chunk)
-                own = [(oid[i], side[i], iid[ai[i] : ai[i + 1]], p[ap[i] : ap[i + 1]], x[ax[i] : ax[i + 1]], box[ab[i] : ab[i + 1]] if kind[i] else None, kind[i]) for i in range(s, e)]
-                first = int(np.searchsorted(cls[s:e], 1))
-                for r in own[:first]:
-                    state.add(*r)
-                if first < e - s:
+                first = s + int(np.searchsorted(cls[s:e], 1))
+                if first > s:
+                    state.add(rows(s, first))
+                if first < e:
                     if not state.sealed:
                         state.seal()
-                    state.witnesses += int(ap[e] - ap[s + first])
-                    state.meet([(r[0], r[1], r[3], r[4].reshape(-1, d), r[5], r[6]) for r in own[first:]])
+                    state.witnesses += int(ap[e] - ap[first])
+                    state.meet(rows(first, e))
         if state:
             yield from state.finish(stats)
 

@@ -7,6 +7,7 @@ QuadPlain is the same with no filter and no early stop. Discrete objects and reg
 from __future__ import annotations
 
 import heapq
+import math
 from dataclasses import dataclass, replace
 
 import numpy as np
@@ -16,7 +17,7 @@ from pyspark.sql import functions as F
 
 from ..config import EPS, SkylineConfig, dims_of, nest
 from ..functions.dominance import density, dominates, dominating_power, point_factors, region_points, snapped
-from ..plans.grouping import allocate_slices, estimate_leaf_stats, foreign_size, group_leaves, split_threshold
+from ..plans.grouping import allocate_slices, estimate_leaf_stats, foreign_size, group_leaves, required_sample, split_threshold
 from ..plans.tree import Sample, SpaceTree, build_space_tree, leaf_pmin
 from .kernel import FLAT, MESSAGE, STATS, _lists, evaluator, messages_batch
 
@@ -38,9 +39,21 @@ class Plan:
     group_of: np.ndarray  # leaf -> group
     reach: np.ndarray  # [source leaf, group]
     slices: np.ndarray
-    base: np.ndarray  # first part of a group
+    blocks: np.ndarray  # parts into which the candidates of a group are split
     strong: Sample
 
+    @property
+    def base(self) -> np.ndarray:
+        """First partition of each group: its blocks, each with its slices."""
+        return np.r_[0, np.cumsum(self.slices * self.blocks)[:-1]]
+
+    @property
+    def parts(self) -> int:
+        return int((self.slices * self.blocks).sum())
+
+    def block_of(self, oid: np.ndarray, g: int) -> np.ndarray:
+        return ((oid.astype(np.uint64) * np.uint64(0xD6E8FEB86659FD93) >> np.uint64(31)) % np.uint64(self.blocks[g])).astype(np.int64)
+
 
 def sample_objects(ids: DataFrame, size: int, seed: int = 0) -> DataFrame:
     """oids of a stable sample of whole objects: the least by hash."""
@@ -60,7 +73,7 @@ def dominating_set_region(boxes: DataFrame, bounds: list[float], k: int) -> Data
 
 
 def _whole(flat: DataFrame, oids: list[int]) -> Sample:
-    """Instances of the given objects, on the driver: as many objects as a sample or the strong set has."""
+    """Instances of the given objects, on the driver."""
     if not oids:
         return Sample(np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0), np.zeros((0, len(dims_of(flat)))))
     chosen = flat.sparkSession.createDataFrame([(o,) for o in oids], "oid long")
@@ -82,28 +95,73 @@ def _boxes(df: DataFrame, oids: list[int], cfg: SkylineConfig) -> Sample:
     return Sample(np.array([r["oid"] for r in rows]), np.arange(n) * cfg.points, np.full(n * cfg.points, 1.0 / cfg.points), x, (lo, hi, [r["kind"] for r in rows]))
 
 
+def _subset(s: Sample, oids: list[int]) -> Sample:
+    """Those of the objects that the sample holds."""
+    at = [i for i, o in enumerate(s.oids.tolist()) if o in set(oids)]
+    if s.boxes:
+        q = len(s.p) // max(1, s.objects)
+        x = s.x.reshape(s.objects, q, s.x.shape[1])[at].reshape(len(at) * q, s.x.shape[1])
+        return Sample(s.oids[at], np.arange(len(at)) * q, np.full(len(at) * q, 1.0 / max(1, q)), x, (s.boxes[0][at], s.boxes[1][at], [s.boxes[2][i] for i in at]))
+    spans = [s.of(i) for i in at]
+    pick = np.concatenate([np.arange(v.start, v.stop) for v in spans]) if spans else np.zeros(0, int)
+    return Sample(s.oids[at], np.cumsum([0, *(v.stop - v.start for v in spans[:-1])]) if spans else np.zeros(0, np.int64), s.p[pick], s.x[pick])
+
+
+def _within(rows: list, most: int) -> list[int]:
+    """oids in turn while their instances stay within `most`; one that would not fit is left out. Any set of whole objects gives right bounds."""
+    out, used = [], 0
+    for r in rows:
+        if used + r["n"] <= most:
+            out.append(r["oid"])
+            used += r["n"]
+    return out
+
+
 def make_plan(df: DataFrame, cfg: SkylineConfig, bounds: list[float] | None = None) -> Plan | None:
-    """df: instances (oid, iid, p, x0...) or regions (oid, lo, hi, kind). None for an empty input."""
+    """df: instances (oid, iid, p, x0...) or regions (oid, lo, hi, kind). None for an empty input.
+
+    One pass makes a row an object, which is kept while the driver asks it for the extent, then for the sample and the strongest objects; one more fetches those.
+    """
     region = "lo" in df.columns
     if region:
-        d = len(df.first()["lo"]) if not df.isEmpty() else 0
-        s = df.agg(F.count("*").alias("n"), *(F.min(F.get("lo", F.lit(k))).alias(f"lo{k}") for k in range(d)), *(F.max(F.get("hi", F.lit(k))).alias(f"hi{k}") for k in range(d))).first()
-        objects, instances, most = s["n"], s["n"] * cfg.points, 2
+        one = df.first()
+        if one is None:
+            return None
+        d = len(one["lo"])
+        lows, highs = [F.get("lo", F.lit(k)) for k in range(d)], [F.get("hi", F.lit(k)) for k in range(d)]
+        middle = [(a + b) / 2 for a, b in zip(lows, highs)]
+        each = df.select("oid", F.lit(cfg.points).cast("long").alias("n"), *(c.alias(f"a{k}") for k, c in enumerate(lows)), *(c.alias(f"b{k}") for k, c in enumerate(highs)), *([dominating_power(middle, bounds).alias("power")] if bounds else []))
     else:
         xs = dims_of(df)
         d = len(xs)
-        s = df.groupBy("oid").agg(F.count("*").alias("n"), *(F.min(c).alias(f"a{k}") for k, c in enumerate(xs)), *(F.max(c).alias(f"b{k}") for k, c in enumerate(xs))).agg(F.count("*").alias("n"), F.sum("n").alias("all"), F.max("n").alias("most"), *(F.min(f"a{k}").alias(f"lo{k}") for k in range(d)), *(F.max(f"b{k}").alias(f"hi{k}") for k in range(d))).first()
-        objects, instances, most = s["n"], s["all"], s["most"]
-    if not objects:
-        return None
-    lo = np.array([s[f"lo{k}"] for k in range(d)])
-    top = np.array([s[f"hi{k}"] for k in range(d)])
-    hi = np.nextafter(np.maximum(top, lo + 1e-9), np.inf)  # half-open boxes: the root ends above every point
-    b = np.array(bounds, float) if bounds else hi
-    drawn = [r["oid"] for r in sample_objects(df, cfg.sample_size, cfg.seed).collect()]
-    sample = _boxes(df, drawn, cfg) if region else _whole(df, drawn)
-    mem = cfg.memory(objects)
-    rho = cfg.split_threshold or split_threshold(cfg.alpha, mem, cfg.obj_bytes, objects, sample.objects, instances / objects)
+        power = [F.sum(F.col("p") * dominating_power([F.col(c) for c in xs], bounds)).alias("power")] if bounds else []
+        each = df.groupBy("oid").agg(F.count("*").alias("n"), *(F.min(c).alias(f"a{k}") for k, c in enumerate(xs)), *(F.max(c).alias(f"b{k}") for k, c in enumerate(xs)), *power)
+    each = each.persist()
+    try:
+        s = each.agg(F.count("*").alias("n"), F.sum("n").alias("all"), F.max("n").alias("most"), *(F.min(f"a{k}").alias(f"lo{k}") for k in range(d)), *(F.max(f"b{k}").alias(f"hi{k}") for k in range(d))).first()
+        objects, instances, most = s["n"], s["all"], 2 if region else s["most"]
+        if not objects:
+            return None
+        lo = np.array([s[f"lo{k}"] for k in range(d)])
+        top = np.array([s[f"hi{k}"] for k in range(d)])
+        hi = np.nextafter(np.maximum(top, lo + 1e-9), np.inf)  # half-open boxes: the root ends above every point
+        b = np.array(bounds, float) if bounds else hi
+        mem = cfg.memory(objects)
+        draw = cfg.sample_of(objects, required_sample(objects, cfg.obj_bytes, mem, cfg.alpha, cfg.delta))
+        picks = each.select("oid", "n").orderBy(F.xxhash64("oid", F.lit(cfg.seed)), "oid").limit(draw).select(F.lit(0).alias("kind"), "oid", "n")
+        if "power" in cfg.filters and bounds:
+            picks = picks.unionByName(each.select("oid", "n", "power").orderBy(F.desc("power"), "oid").limit(cfg.top_k).select(F.lit(1).alias("kind"), "oid", "n"))
+        rows = picks.collect()
+    finally:
+        each.unpersist()
+    drawn = _within([r for r in rows if not r["kind"]], cfg.sample_instances)
+    strong_ids = _within([r for r in rows if r["kind"]], cfg.sample_instances)
+    if "power" in cfg.filters and not bounds:
+        strong_ids = [r["oid"] for r in (dominating_set_region if region else dominating_set)(df, b.tolist(), cfg.top_k).collect()]
+    wanted = list(dict.fromkeys(drawn + strong_ids))
+    fetched = _boxes(df, wanted, cfg) if region else _whole(df, wanted)
+    sample, strong = _subset(fetched, drawn), _subset(fetched, strong_ids)
+    rho = cfg.split_threshold or split_threshold(cfg.alpha, mem, cfg.obj_bytes, objects, max(1, sample.objects), instances / objects)
     tree = build_space_tree(sample.x, lo, hi, rho, cfg.max_depth, cfg.max_leaves)
     tree.p_min = leaf_pmin(tree, sample)
     relation = tree.relation()
@@ -115,9 +173,7 @@ def make_plan(df: DataFrame, cfg: SkylineConfig, bounds: list[float] | None = No
         reach[:, group_of[leaf]] |= relation[:, leaf]
     foreign = [float(inside[reach[:, g]].sum()) for g in range(groups)]
     slices = np.array(allocate_slices(foreign, cfg.machines) if cfg.balance else [1] * groups)
-    strong_ids = [r["oid"] for r in (dominating_set_region if region else dominating_set)(df, b.tolist(), cfg.top_k).collect()] if "power" in cfg.filters else []
-    strong = (_boxes(df, strong_ids, cfg) if region else _whole(df, strong_ids)) if strong_ids else Sample(np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0), np.zeros((0, d)))
-    return Plan(d, b, objects, most == 1, region, sample, tree, group_of, reach, slices, np.r_[0, np.cumsum(slices)[:-1]], strong)
+    return Plan(d, b, objects, most == 1, region, sample, tree, group_of, reach, slices, np.ones(groups, int), strong)
 
 
 class Screen:
@@ -266,6 +322,10 @@ class Screen:
             top = self.x[own[self.of]].max(0)
             yield pa.RecordBatch.from_arrays([pa.array([g], pa.int32()), pa.array([int(own.sum())], pa.int64()), pa.array([top.tolist()], pa.list_(pa.float64()))], names=["grp", "objects", "top"])
 
+    def slice_of(self, objects: np.ndarray, g: int) -> np.ndarray:
+        mixed = (self.oid[objects].astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15) + np.uint64(g)) >> np.uint64(33)
+        return (mixed % np.uint64(self.plan.slices[g])).astype(np.int64)
+
     def scatter(self, tops: dict[int, np.ndarray] | None):
         """Candidates to every slice of their home group, witness parts to one slice of each group they can matter to: none where a group has no candidate, and nothing that lies beyond all its candidates."""
         plan = self.plan
@@ -273,13 +333,15 @@ class Screen:
         first = np.r_[0, np.cumsum(self.n)]
         home = self.homes()
 
-        def put(objects, grp, slc, cls, pick):
+        base, first_block = plan.base, np.r_[0, np.cumsum(plan.blocks)[:-1]]
+
+        def put(objects, grp, block, slc, cls, pick):
             """pick: which points go along; None for all of the objects' own."""
             n = np.bincount(self.of[pick], minlength=len(self.oid))[objects] if pick is not None else self.n[objects]
             at = np.flatnonzero(pick) if pick is not None else np.concatenate([np.arange(first[i], first[i + 1]) for i in objects])
             k = len(objects)
-            rows["part"].append(plan.base[grp] + slc)
-            rows["grp"].append(np.full(k, grp))
+            rows["part"].append(base[grp] + block * plan.slices[grp] + slc)
+            rows["grp"].append(np.full(k, first_block[grp] + block))
             rows["slice"].append(slc)
             rows["cls"].append(cls)
             rows["power"].append(self.power[objects])
@@ -301,8 +363,13 @@ class Screen:
         for g in range(len(plan.slices)):
             m = int(plan.slices[g])
             own = cand[home[cand] == g]
-            for s in range(m if len(own) else 0):
-                put(own, g, np.full(len(own), s), np.zeros(len(own), int), None)
+            whose = plan.block_of(self.oid[own], g)
+            for k in range(int(plan.blocks[g]) if len(own) else 0):
+                here, others = own[whose == k], own[whose != k]
+                for s in range(m if len(here) else 0):
+                    put(here, g, k, np.full(len(here), s), np.zeros(len(here), int), None)
+                if len(others):  # a block's candidates are witnesses for the others
+                    put(others, g, k, self.slice_of(others, g), np.ones(len(others), int), np.isin(self.of, others))
             if tops is not None and g not in tops:
                 continue
             elsewhere = self.witness & ~(self.cand & (home == g))
@@ -316,22 +383,29 @@ class Screen:
                     pick &= (self.x <= tops[g]).all(1)
                 out = np.unique(self.of[pick])
             if len(out):
-                mixed = (self.oid[out].astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15) + np.uint64(g)) >> np.uint64(33)
-                put(out, g, (mixed % np.uint64(m)).astype(np.int64), np.where(self.cand[out], 1, 2), pick)
+                for k in range(int(plan.blocks[g])):
+                    put(out, g, k, self.slice_of(out, g), np.where(self.cand[out], 1, 2), pick)
         if rows["oid"]:
             yield messages_batch(rows)
 
 
-def group_tops(objects: DataFrame, plan: Plan, cfg: SkylineConfig) -> dict[int, np.ndarray]:
-    """group -> the corner that no candidate of it exceeds: one more pass over the screens and a row a group, for far fewer witnesses in the shuffle."""
+def settle(objects: DataFrame, plan: Plan, cfg: SkylineConfig) -> tuple[Plan, dict[int, np.ndarray] | None]:
+    """One more pass over the screens and a row a group. It tells the corner that no candidate of a group exceeds, for far fewer witnesses in the shuffle,
+    and how many candidates a group really has: one with more than a task may hold is split into blocks, whatever the sample said.
+    """
+    bound = plan.objects * cfg.obj_bytes > cfg.alpha * cfg.task_bytes
+    if "running" in cfg.filters or not (cfg.envelope or bound):  # a heap's verdicts depend on the order of rows, so two passes can differ
+        return plan, None
     top = [F.max(F.get("top", F.lit(k))) for k in range(plan.d)]
-    rows = screened(objects, plan, cfg, "envelopes").groupBy("grp").agg(F.array(*top).alias("top")).collect()
-    return {r["grp"]: np.array(r["top"]) for r in rows}
+    rows = screened(objects, plan, cfg, "envelopes").groupBy("grp").agg(F.sum("objects").alias("objects"), F.array(*top).alias("top")).collect()
+    blocks = np.ones(len(plan.slices), int)
+    for r in rows:
+        blocks[r["grp"]] = max(1, math.ceil(r["objects"] * cfg.obj_bytes / (cfg.alpha * cfg.task_bytes)))
+    return replace(plan, blocks=blocks), {r["grp"]: np.array(r["top"]) for r in rows} if cfg.envelope else None
 
 
-def screened(objects: DataFrame, plan: Plan, cfg: SkylineConfig, what: str = "messages") -> DataFrame:
+def screened(objects: DataFrame, plan: Plan, cfg: SkylineConfig, what: str = "messages", tops: dict[int, np.ndarray] | None = None) -> DataFrame:
     """Messages of the map side; or a report, one row an object that tells what the filters did; or envelopes of candidates by group."""
-    tops = group_tops(objects, plan, cfg) if what == "messages" and cfg.envelope and "running" not in cfg.filters else None  # a heap's verdicts depend on the order of rows, so two passes can differ
 
     def run(batches):
         screen = Screen(plan, cfg)
@@ -349,9 +423,17 @@ def screened(objects: DataFrame, plan: Plan, cfg: SkylineConfig, what: str = "me
     return objects.mapInArrow(run, {"report": REPORT, "envelopes": ENVELOPE}.get(what, MESSAGE))
 
 
-def exchange(messages: DataFrame, parts: int) -> DataFrame:
-    """The one shuffle: each slice of a group to its own partition, rows in the order that the kernel wants."""
-    return messages.repartitionById(parts, F.col("part")).sortWithinPartitions("grp", "slice", "cls", F.desc("power"), "oid")
+def messages(df: DataFrame, plan: Plan, cfg: SkylineConfig) -> tuple[DataFrame, Plan]:
+    """What the map side sends, and the plan as it stands after the pass that looks at the groups."""
+    objects = shape(df)
+    plan, tops = settle(objects, plan, cfg)
+    return screened(objects, plan, cfg, tops=tops), plan
+
+
+def exchange(messages: DataFrame, parts: int, slots: int | None = None) -> DataFrame:
+    """The one shuffle: each slice of a group to its own partition, or several to one of `slots`, rows in the order that the kernel wants."""
+    n = min(parts, slots or parts)
+    return messages.repartitionById(n, F.col("part") % n).sortWithinPartitions("grp", "slice", "cls", F.desc("power"), "oid")
 
 
 def combine(partials: DataFrame, threshold: float | None) -> DataFrame:
@@ -369,11 +451,11 @@ def quad_pruned(df: DataFrame, cfg: SkylineConfig, bounds: list[float] | None =
     plan = plan or make_plan(df, cfg, bounds)
     if plan is None:
         return df.sparkSession.createDataFrame([], "oid long, p_sky double")
-    sent = screened(shape(df), plan, cfg)
+    sent, plan = messages(df, plan, cfg)
     if cfg.engine == "sql":
         return by_join(sent, plan, cfg)
     stop = cfg.threshold if cfg.early_stop else None
-    partials = exchange(sent, int(plan.slices.sum())).mapInArrow(evaluator(plan.d, stop, chunk=cfg.chunk), FLAT)
+    partials = exchange(sent, plan.parts, cfg.slots).mapInArrow(evaluator(plan.d, stop, chunk=cfg.chunk), FLAT)
     if (plan.slices == 1).all():  # nothing to multiply
         return partials.groupBy("oid").agg(F.sum(F.col("p") * F.col("partial")).alias("p_sky")).where(F.col("p_sky") >= cfg.threshold)
     return combine(partials, cfg.threshold)
@@ -399,7 +481,8 @@ def by_join(sent: DataFrame, plan: Plan, cfg: SkylineConfig) -> DataFrame:
 def group_stats(df: DataFrame, cfg: SkylineConfig, bounds: list[float] | None = None, plan: Plan | None = None) -> DataFrame:
     """One row a slice: candidates held, instances received, comparisons made, objects stopped early."""
     plan = plan or make_plan(df, cfg, bounds)
-    return exchange(screened(shape(df), plan, cfg), int(plan.slices.sum())).mapInArrow(evaluator(plan.d, cfg.threshold if cfg.early_stop else None, True, cfg.chunk), STATS)
+    sent, plan = messages(df, plan, cfg)
+    return exchange(sent, plan.parts, cfg.slots).mapInArrow(evaluator(plan.d, cfg.threshold if cfg.early_stop else None, True, cfg.chunk), STATS)
 
 
 def filter_report(df: DataFrame, cfg: SkylineConfig, bounds: list[float] | None = None, plan: Plan | None = None) -> DataFrame:
@@ -410,7 +493,7 @@ def filter_report(df: DataFrame, cfg: SkylineConfig, bounds: list[float] | None
 def transmitted(df: DataFrame, cfg: SkylineConfig, bounds: list[float] | None = None, plan: Plan | None = None) -> DataFrame:
     """(cls, rows, instances) that the map side sends."""
     plan = plan or make_plan(df, cfg, bounds)
-    return screened(shape(df), plan, cfg).groupBy("cls").agg(F.count("*").alias("rows"), F.sum(F.size("p")).alias("instances"))
+    return messages(df, plan, cfg)[0].groupBy("cls").agg(F.count("*").alias("rows"), F.sum(F.size("p")).alias("instances"))
 
 
 def planned_balance(plan: Plan) -> list[tuple[int, int, float]]:

@@ -13,9 +13,9 @@ from .dispatch import probabilistic_skyline
 from .functions.dominance import dominating_power
 from .operators import affect, exact, filters, pair, quad
 from .plans.grouping import pair_count, required_sample, split_threshold
-from .plans.tree import build_space_tree
+from .plans.tree import build_space_tree, leaf_pmin
 from .sources import datasets as D
-from .sql import dom, instance_sql, members_sql, power_sql, regions_sql
+from .sql import dom, instance_sql, members_sql, power_sql, regions_sql, sky_sql
 
 Query = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Query] = {}
@@ -57,7 +57,7 @@ method("quad_running_orders", "quad_pruned", lambda s, d: D.order_items(s, d, 3)
 method("quad_own_share_orders", "quad_pruned", lambda s, d: D.order_items(s, d, 3), SkylineConfig(threshold=0.1, own_share="paper"), D.ORDER_BOUNDS[:3], ORDERS)
 method("quad_join_engine_parts", "quad_pruned", D.parts, SkylineConfig(threshold=0.3, engine="sql"), [1001.0, 51.0], members_sql(D.PARTS_SQL, 2, 0.3, [1001.0, 51.0]))
 method("auto_readings", "auto", D.readings, T1, [1001.0, 86401.0], members_sql(D.READINGS_SQL, 2, 0.1, [1001.0, 86401.0]))
-method("quad_pruned_part_items", "quad_pruned", D.part_items, T1, [110000.0, 51.0, 1.0], members_sql(D.PART_ITEMS_SQL, 3, 0.1, [110000.0, 51.0, 1.0]))
+method("quad_pruned_part_items", "quad_pruned", D.part_items, SkylineConfig(threshold=0.01), [110000.0, 51.0, 1.0], members_sql(D.PART_ITEMS_SQL, 3, 0.01, [110000.0, 51.0, 1.0]))
 method("quad_pruned_readings", "quad_pruned", D.readings, T1, [1001.0, 86401.0], SQL["auto_readings"])
 for _n in (2, 4, 6, 8):
     method(f"quad_pruned_vectors_d{_n}", "quad_pruned", lambda s, d, n=_n: D.vectors(s, d, n), SkylineConfig(threshold=0.3, max_depth=4), [2.0] * _n, members_sql(D.vectors_sql(_n), _n, 0.3, [2.0] * _n))
@@ -174,8 +174,6 @@ add("leaf_relation_grid", _relation, f"WITH g AS ({GRID}) SELECT a.leaf AS src,
 def _pmin(s, d):
     t = _grid()
     S = quad._whole(*(lambda f: (f, [r["oid"] for r in _sample(f).select("oid").distinct().collect()]))(D.order_items(s, d, 2)))
-    from .plans.tree import leaf_pmin
-
     return s.createDataFrame([(p, round(float(v), 6)) for p, v in zip(t.path, leaf_pmin(t, S))], "leaf string, p_min double")
 
 
@@ -192,6 +190,82 @@ def _foreign(s, d):
 
 add("foreign_counts", _foreign, f"WITH inst AS MATERIALIZED ({D.order_items_sql(2)}), g AS ({GRID}), h AS (SELECT oid, {LEAF} AS home FROM (SELECT oid, max(x0) AS x0, max(x1) AS x1 FROM inst GROUP BY oid)), a AS (SELECT inst.oid, {LEAF} AS leaf, floor(x0 / 2500e0) * 2500e0 AS c0, floor(x1 / 2500e0) * 2500e0 AS c1 FROM inst) SELECT g.leaf, count(*) AS instances FROM a JOIN h USING (oid) JOIN g ON a.c0 < g.x0 + 2500 AND a.c1 < g.x1 + 2500 WHERE g.leaf <> h.home GROUP BY g.leaf")
 
+# ---- filters over boxes, densities and leaves
+def _some_boxes(s, d, n: int = 50):
+    boxes = D.settled(D.order_boxes(s, d))
+    return boxes, boxes.join(F.broadcast(boxes.select("oid").orderBy(F.expr(PICK), "oid").limit(n)), "oid")
+
+
+CELL = [500.0, 500.0]
+BOX = f"WITH box AS MATERIALIZED ({D.ORDER_BOXES_SQL}), s AS MATERIALIZED (SELECT * FROM box ORDER BY {PICK}, oid LIMIT 50)"
+_FRAC = ["(0.5e0 + j * 0.7548776662466927e0 - floor(0.5e0 + j * 0.7548776662466927e0))", "(0.5e0 + j * 0.5698402909980532e0 - floor(0.5e0 + j * 0.5698402909980532e0))"]
+_PTS = f"pts AS MATERIALIZED (SELECT oid, j, a0 + (b0 - a0) * {_FRAC[0]} AS u0, a1 + (b1 - a1) * {_FRAC[1]} AS u1 FROM box, (SELECT unnest(range(1, 17)) AS j))"
+_CELLS = "g AS MATERIALIZED (SELECT oid, g0, g1, 500e0 * g0 AS c0, 500e0 * g1 AS c1, (least(b0, 500e0 * (g0 + 1)) - greatest(a0, 500e0 * g0)) / (b0 - a0) * ((least(b1, 500e0 * (g1 + 1)) - greatest(a1, 500e0 * g1)) / (b1 - a1)) AS share FROM (SELECT *, unnest(range(floor(a1 / 500e0)::BIGINT, greatest(floor(a1 / 500e0)::BIGINT + 1, ceil(b1 / 500e0)::BIGINT))) AS g1 FROM (SELECT *, unnest(range(floor(a0 / 500e0)::BIGINT, greatest(floor(a0 / 500e0)::BIGINT + 1, ceil(b0 / 500e0)::BIGINT))) AS g0 FROM box)))"
+
+
+def _share_sql(u: str, v: str) -> str:
+    share = " * ".join(f"least(1e0, greatest(0e0, ({u}{k} - {v}.a{k}) / ({v}.b{k} - {v}.a{k})))" for k in range(2))
+    return f"CASE WHEN abs(1 - {share}) < 1e-12 THEN 0e0 ELSE 1 - {share} END"
+
+
+def _subset_region_sql(them: str) -> str:
+    return f"SELECT p.oid, avg(coalesce(f, 1e0)) AS bound FROM pts p LEFT JOIN (SELECT p.oid, p.j, product({_share_sql('p.u', 'v')}) AS f FROM pts p JOIN {them} v ON p.oid <> v.oid AND v.a0 < p.u0 AND v.a1 < p.u1 GROUP BY p.oid, p.j) h ON p.oid = h.oid AND p.j = h.j GROUP BY p.oid"
+
+
+_CORNERS_REGION = f"c AS MATERIALIZED (SELECT g.*, coalesce(f, 1e0) AS others FROM g LEFT JOIN (SELECT g.oid, g.g0, g.g1, product(CASE WHEN v.oid = g.oid THEN 1e0 ELSE {_share_sql('g.c', 'v')} END) AS f FROM g JOIN s v ON v.a0 < g.c0 AND v.a1 < g.c1 GROUP BY g.oid, g.g0, g.g1) h ON g.oid = h.oid AND g.g0 = h.g0 AND g.g1 = h.g1)"
+
+
+def _bound(df: DataFrame) -> DataFrame:
+    return df.select("oid", F.round("bound", 6).alias("bound"))
+
+
+def _points(boxes: DataFrame) -> DataFrame:
+    return exact.region_points_frame(boxes, 2, 16)
+
+
+add("bound_subset_region", lambda s, d: (lambda b, S: _bound(filters.subset_bound_region(_points(b), S, 2)))(*_some_boxes(s, d)), f"{BOX}, {_PTS} SELECT oid, round(bound, 6) AS bound FROM ({_subset_region_sql('s')})")
+add("bound_corner_region_volume", lambda s, d: (lambda b, S: _bound(filters.corner_bound_region(b, S, CELL)))(*_some_boxes(s, d)), f"{BOX}, {_CELLS}, {_CORNERS_REGION} SELECT oid, round(sum(share * others), 6) AS bound FROM c GROUP BY oid")
+add("bound_corner_region_points", lambda s, d: (lambda b, S: _bound(filters.corner_bound_points(_points(b), S, CELL)))(*_some_boxes(s, d)), f"{BOX}, {_PTS}, pl AS MATERIALIZED (SELECT oid, j, floor(u0 / 500e0) * 500e0 AS c0, floor(u1 / 500e0) * 500e0 AS c1 FROM pts) SELECT a.oid, round(avg(coalesce(f, 1e0)), 6) AS bound FROM pl a LEFT JOIN (SELECT a.oid, a.j, product({_share_sql('a.c', 'v')}) AS f FROM pl a JOIN s v ON a.oid <> v.oid AND v.a0 < a.c0 AND v.a1 < a.c1 GROUP BY a.oid, a.j) h ON a.oid = h.oid AND a.j = h.j GROUP BY a.oid")
+add("filter_zero_region", lambda s, d: (lambda b, S: filters.filter_zero_region(b, S, CELL))(*_some_boxes(s, d)), f"{BOX}, {_CELLS}, {_CORNERS_REGION} SELECT oid, g0, g1 FROM c WHERE others > 0")
+
+
+def _power_region(s, d):
+    boxes = D.settled(D.order_boxes(s, d))
+    top = boxes.join(F.broadcast(quad.dominating_set_region(boxes, [10100.0, 10100.0], 50).select("oid")), "oid")
+    return filters.filter_power_region(_points(boxes), top, 0.2, 2).select("oid", F.round("bound", 6).alias("bound"), "cand")
+
+
+add("filter_power_region", _power_region, f"WITH box AS MATERIALIZED ({D.ORDER_BOXES_SQL}), s AS MATERIALIZED (SELECT * FROM box ORDER BY (10100e0 - (a0 + b0) / 2) * (10100e0 - (a1 + b1) / 2) DESC, oid LIMIT 50), {_PTS} SELECT oid, round(bound, 6) AS bound, bound >= 0.2e0 - 1e-12 AS cand FROM ({_subset_region_sql('s')})")
+SINGLE_BOX = f"WITH inst AS MATERIALIZED ({D.PARTS_SQL}), s AS MATERIALIZED (SELECT * FROM inst ORDER BY {PICK}, oid LIMIT 50), c AS (SELECT oid, p, floor(x0 / 125.125e0) * 125.125e0 AS x0, floor(x1 / 6.375e0) * 6.375e0 AS x1 FROM inst), b AS (SELECT i.oid, i.p, coalesce(g.f, 1e0) AS beta FROM c i LEFT JOIN (SELECT u.oid, product(CASE WHEN abs(1 - v.p) < 1e-12 THEN 0e0 ELSE 1 - v.p END) AS f FROM c u JOIN s v ON u.oid <> v.oid AND {dom('v', 'u', 2)} GROUP BY u.oid) g ON i.oid = g.oid)"
+add("single_instance_box_flags", lambda s, d: (lambda f: filters.filter_single_instance(f, _sample(f), 0.3, _corner(2, [1001.0, 51.0], 8)).select("oid", F.round("beta", 6).alias("beta"), "cand", "witness"))(D.parts(s, d)), f"{SINGLE_BOX} SELECT oid, round(beta, 6) AS beta, p * beta >= 0.3e0 - 1e-12 AS cand, beta >= 0.3e0 - 1e-12 AS witness FROM b")
+
+
+def _tree(s, d):
+    """The grid's leaves with their least probabilities, the instances in them, the sample."""
+    f = D.settled(D.order_items(s, d, 2))
+    some = _sample(f)
+    t = _grid()
+    t.p_min = leaf_pmin(t, quad._whole(f, [r["oid"] for r in some.select("oid").distinct().collect()]))
+    return filters.tree_bound(_located(s, f).join(f.select("oid", "iid", "p"), ["oid", "iid"]), filters.leaf_rows(s, t), some), filters.leaf_rows(s, t)
+
+
+_TREE = f"""{ITEMS}, g AS ({GRID}), pm AS MATERIALIZED (SELECT g.leaf, g.x0 AS c0, g.x1 AS c1, coalesce(f, 1e0) AS p_min FROM g LEFT JOIN (SELECT leaf, product({_FACTOR}) AS f FROM (SELECT u.leaf, v.oid AS w, 1 - sum(v.p) AS m FROM g u JOIN s v ON {dom('v', 'u', 2)} GROUP BY u.leaf, v.oid) GROUP BY leaf) h ON g.leaf = h.leaf)"""
+_TREE_BETA = f"""{_TREE}, a AS MATERIALIZED (SELECT i.oid, i.iid, i.p, pm.p_min, pm.c0 AS x0, pm.c1 AS x1 FROM (SELECT *, {LEAF} AS leaf FROM inst) i JOIN pm ON i.leaf = pm.leaf),
+t AS MATERIALIZED (SELECT a.oid, a.iid, a.p, a.p_min, CASE WHEN own > 1e-12 THEN a.p_min / own ELSE a.p_min END AS beta FROM a LEFT JOIN (SELECT u.oid, u.iid, 1 - sum(v.p) AS own FROM a u JOIN s v ON u.oid = v.oid AND {dom('v', 'u', 2)} GROUP BY u.oid, u.iid) o ON a.oid = o.oid AND a.iid = o.iid)"""
+add("tree_bound_grid", lambda s, d: _bound(filters.tree_object_bound(_tree(s, d)[0])), f"{_TREE_BETA} SELECT oid, round(sum(p * beta), 6) AS bound FROM t GROUP BY oid")
+add("tree_zero_grid", lambda s, d: filters.tree_zero(_tree(s, d)[0]).select("oid", "iid"), f"{_TREE_BETA} SELECT oid, iid FROM t WHERE p_min > 1e-12")
+add("tree_bound_region_grid", lambda s, d: _bound(filters.tree_bound_region(D.order_boxes(s, d), _tree(s, d)[1])), f"{_TREE}, box AS ({D.ORDER_BOXES_SQL}) SELECT oid, round(sum((least(b0, c0 + 2500) - greatest(a0, c0)) / (b0 - a0) * ((least(b1, c1 + 2500) - greatest(a1, c1)) / (b1 - a1)) * p_min), 6) AS bound FROM box JOIN pm ON a0 < c0 + 2500 AND b0 > c0 AND a1 < c1 + 2500 AND b1 > c1 GROUP BY oid")
+
+
+def _integral(s, d):
+    """Members by the fixed points, their probability without sampling beside it."""
+    boxes = D.settled(D.order_boxes(s, d))
+    found = D.settled(quad.quad_pruned(boxes, SkylineConfig(threshold=0.2), [10100.0, 10100.0]))
+    return found.join(exact.exact_region_probability(boxes.join(found.select("oid"), "oid"), boxes, 2).withColumnRenamed("p_sky", "integral"), "oid").select("oid", F.round("p_sky", 6).alias("p_sky"), F.round("integral", 6).alias("integral"))
+
+
+add("region_integral", _integral)
+
 # ---- planner rules
 add("sample_rule", lambda s, d: s.createDataFrame([(n, required_sample(n, 1000, 4e9)) for n in (10**5, 10**6, 10**7, 10**8)], "objects long, sample long"), "SELECT n AS objects, ceil(-2 * ln(0.01e0) / (0.04e0 * (4e9 / 1000 / n)) - 1e-9)::BIGINT AS sample FROM (VALUES (100000::BIGINT), (1000000), (10000000), (100000000)) AS t(n)")
 add("split_threshold_rule", lambda s, d: s.createDataFrame([(n, split_threshold(0.8, 4e9, 1000, n, 1000, 20)) for n in (10**6, 10**7, 10**8)], "objects long, rho long"), "SELECT n AS objects, greatest(1, floor(0.8e0 * 4e9 * 20 * 1000 / (1000e0 * n)))::BIGINT AS rho FROM (VALUES (1000000::BIGINT), (10000000), (100000000)) AS t(n)")
@@ -210,6 +284,27 @@ add("transmitted_instances", lambda s, d: (lambda f, p: quad.transmitted(f, T1,
 add("planned_slices", lambda s, d: (lambda f, p: s.createDataFrame(quad.planned_balance(p), "grp long, slices long, foreign double"))(*_plan(s, d)))
 add("affect_sets", lambda s, d: affect.phase1(D.vectors(s, d), SkylineConfig(threshold=0.3)).groupBy("role").agg(F.count("*").alias("objects")))
 
+# ---- what must hold of measures that depend on a sample: no filter loses a member, phase 1 loses nothing that counts, grouping loses no candidate
+add("filter_report_members", lambda s, d: (lambda f, p: rounded(probabilistic_skyline(f, T1, "quad_pruned", D.ORDER_BOUNDS[:3])).join(quad.filter_report(f, T1, plan=p).select("oid", "candidate", F.col("bound")), "oid").select("oid", "candidate", (F.col("bound") >= F.col("p_sky") - 1e-6).alias("over")))(*_plan(s, d)), sky_sql(D.order_items_sql(3), 3, 0.1, D.ORDER_BOUNDS[:3]) + "SELECT oid, true AS candidate, true AS over FROM sky")
+add("transmitted_candidates", lambda s, d: (lambda f, p: quad.messages(f, p, T1)[0].where("cls = 0").select("oid").distinct().join(rounded(probabilistic_skyline(f, T1, "quad_pruned", D.ORDER_BOUNDS[:3])), "oid", "right").select("oid"))(*_plan(s, d)), sky_sql(D.order_items_sql(3), 3, 0.1, D.ORDER_BOUNDS[:3]) + "SELECT oid FROM sky")
+AFFECT = f"WITH inst AS MATERIALIZED ({D.vectors_sql(4)}) SELECT i.oid, i.p * coalesce(f, 1e0) >= 0.3e0 AS member FROM inst i LEFT JOIN (SELECT u.oid, product(CASE WHEN abs(1 - v.p) < 1e-12 THEN 0e0 ELSE 1 - v.p END) AS f FROM inst u JOIN inst v ON u.oid <> v.oid AND {dom('v', 'u', 4)} GROUP BY u.oid) g ON i.oid = g.oid WHERE coalesce(f, 1e0) >= 0.3e0"
+add("affect_sets_cover", lambda s, d: (lambda f: affect.phase1(f, SkylineConfig(threshold=0.3)).join(exact.instance_probability(f).select("oid", F.col("p_sky_inst").alias("value")), "oid").where(F.col("value") >= 0.3 * F.col("p")).select("oid", ((F.col("role") == 0) & (F.col("value") >= 0.3)).alias("member")))(D.settled(D.vectors(s, d))), AFFECT)
+
+# ---- what the workloads count, apart from their seconds
+def _total_sql(members: str, methods: tuple[str, ...]) -> str:
+    return f"WITH found AS MATERIALIZED ({members}) SELECT method, count(*) AS members, round(sum(p_sky), 4) AS total FROM found, (VALUES {', '.join(f"('{m}')" for m in methods)}) AS t(method) GROUP BY method"
+
+
+PRUNED = ("quad_pruned", "pair_pruned")
+add("w04_counts", workloads.counts_by_threshold, sky_sql(D.order_items_sql(3), 3, 0.1, D.ORDER_BOUNDS[:3]) + "SELECT 'orders' AS data, t.t AS threshold, count(*) AS members FROM sky, (VALUES (0.1e0), (0.2e0), (0.3e0), (0.4e0), (0.5e0), (0.6e0)) AS t(t) WHERE p_sky >= t.t GROUP BY t.t")
+for _kind in ("COR", "IND", "ANTI"):
+    _strong = 1000 if _kind == "ANTI" else 300
+    for _n in (2, 4):
+        add(f"w03_counts_{_kind.lower()}_d{_n}", lambda s, d, k=_kind, n=_n: workloads.counts_by_method(s, d, lambda a, b: D.synthetic(a, b, k, n), SkylineConfig(), [10200.0] * n, PRUNED), _total_sql(members_sql(D.synthetic_sql(_kind, _n), _n, 0.3, [10200.0] * _n, _strong), PRUNED))
+    add(f"w05_counts_{_kind.lower()}", lambda s, d, k=_kind: workloads.counts_by_method(s, d, lambda a, b: D.synthetic(a, b, k, 4, 40, every=16), SkylineConfig(), [10200.0] * 4, PRUNED), _total_sql(members_sql(f"SELECT * FROM ({D.synthetic_sql(_kind, 4, 40)}) WHERE oid % 16 = 0", 4, 0.3, [10200.0] * 4, _strong), PRUNED))
+    add(f"w06_counts_{_kind.lower()}", lambda s, d, k=_kind: workloads.counts_by_method(s, d, lambda a, b: D.synthetic(a, b, k, 4, 1), SkylineConfig(max_depth=6), [10200.0] * 4, ("quad_pruned", "cand_affect")), _total_sql(members_sql(D.synthetic_sql(_kind, 4, 1), 4, 0.3, [10200.0] * 4, _strong), ("quad_pruned", "cand_affect")))
+    add(f"w12_counts_{_kind.lower()}", lambda s, d, k=_kind: workloads.counts_by_method(s, d, lambda a, b: D.key_boxes(a, b, k), SkylineConfig(), [10200.0] * 2, PRUNED), _total_sql(regions_sql(f"SELECT oid, min(x0) AS a0, min(x1) AS a1, max(x0) + 20 AS b0, max(x1) + 20 AS b1 FROM ({D.synthetic_sql(_kind, 2)}) GROUP BY oid", 0.3, 10200.0), PRUNED))
+
 for _name, _query in workloads.WORKLOADS.items():
     add(_name, _query)
 for _name, (_query, _sql) in surface.surface().items():

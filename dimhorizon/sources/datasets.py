@@ -101,10 +101,11 @@ def _unit(a, b):
     return ((7919 * a + 104729 * b + 101 * ((31 * a + 17 * b) % 1009) * ((13 * a + 7 * b) % 997)) % 1000003) / F.lit(1000003.0)
 
 
-def synthetic(spark: SparkSession, sf_dir: str, kind: str = "IND", d: int = 4, instances: int = 8) -> DataFrame:
-    """Correlated, independent or anti-correlated centres with 1 to `instances` instances in a box around each, from order keys."""
+def synthetic(spark: SparkSession, sf_dir: str, kind: str = "IND", d: int = 4, instances: int = 8, every: int = 1) -> DataFrame:
+    """Correlated, independent or anti-correlated centres with 1 to `instances` instances in a box around each, from order keys; every: of how many keys one is taken, for experiments that vary the number of objects."""
     k = F.col("k")
     keys = table(spark, sf_dir, "orders").select(F.col("o_orderkey").cast("long").alias("k"))
+    keys = keys.where(F.col("k") % every == 0) if every > 1 else keys
     lit = lambda v: F.lit(v).cast("long")
     if kind == "IND":
         c = [1 + 9998 * _unit(k, lit(i)) for i in range(d)]
@@ -149,9 +150,9 @@ def order_boxes(spark: SparkSession, sf_dir: str) -> DataFrame:
 ORDER_BOXES_SQL = f"SELECT oid, min(x0) AS a0, min(x1) AS a1, max(x0) + 50 AS b0, max(x1) + 50 AS b1 FROM ({order_items_sql(2)}) GROUP BY oid"
 
 
-def key_boxes(spark: SparkSession, sf_dir: str, kind: str = "IND", d: int = 2) -> DataFrame:
+def key_boxes(spark: SparkSession, sf_dir: str, kind: str = "IND", d: int = 2, every: int = 1) -> DataFrame:
     """Uniform boxes of the synthetic kinds: centre and edge of each order key."""
-    flat = synthetic(spark, sf_dir, kind, d, 8)
+    flat = synthetic(spark, sf_dir, kind, d, 8, every)
     g = flat.groupBy("oid").agg(*(F.min(f"x{i}").alias(f"a{i}") for i in range(d)), *(F.max(f"x{i}").alias(f"b{i}") for i in range(d)))
     return g.select("oid", F.array(*(F.col(f"a{i}") for i in range(d))).alias("lo"), F.array(*((F.col(f"b{i}") + 20) for i in range(d))).alias("hi"), F.lit("uniform").alias("kind"))
 

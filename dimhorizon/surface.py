@@ -9,12 +9,13 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from .config import SkylineConfig, nest, unnest
-from .functions.dominance import array_dominates, dominates
+from .functions.dominance import array_dominates
 from .functions.registered import dominates_arrays, prob_product, register
 from .operators import exact, quad
+from .operators.joins import dominance_join
 from .sources import datasets as D
 from .sources.store import load_instances, write_objects
-from .sql import dom, instance_sql, sky_sql
+from .sql import dom, instance_sql, regions_sql, sky_sql
 from .streaming import windows
 
 BOUNDS = D.ORDER_BOUNDS[:3]
@@ -64,6 +65,10 @@ def _window_sql(start: str) -> str:
     return f"SELECT {start} AS start, user_id, count(*) AS events, max(value) AS best, round(avg(value), 6) AS load FROM events"
 
 
+def _best_sql(rows: str) -> str:
+    return f"WITH r AS MATERIALIZED ({rows}) SELECT start, user_id, best, round(load, 6) AS load FROM r u WHERE NOT EXISTS (SELECT 1 FROM r v WHERE v.start = u.start AND v.best >= u.best AND v.load <= u.load AND (v.best > u.best OR v.load < u.load))"
+
+
 def _shown(df: DataFrame) -> DataFrame:
     return df.withColumns({"load": F.round("load", 6), "start": F.unix_timestamp("start")})
 
@@ -123,8 +128,8 @@ def surface() -> dict[str, tuple]:
 
     def pairs(s, d):
         p = D.parts(s, d)
-        hit = p.alias("u").join(p.alias("v"), dominates([F.col("v.x0"), F.col("v.x1")], [F.col("u.x0"), F.col("u.x1")]))
-        return hit.groupBy(F.col("u.oid").alias("oid")).agg(F.count("*").alias("dominators"))
+        v = p.select(F.col("x0").alias("v0"), F.col("x1").alias("v1"))
+        return dominance_join(p, v, ["x0", "x1"], ["v0", "v1"]).groupBy("oid").agg(F.count("*").alias("dominators"))
 
     q["dominance_pairs_count"] = (pairs, f"SELECT u.oid, count(*) AS dominators FROM ({D.PARTS_SQL}) u JOIN ({D.PARTS_SQL}) v ON {dom('v', 'u', 2)} GROUP BY u.oid")
 
@@ -173,7 +178,7 @@ def surface() -> dict[str, tuple]:
     q["events_session"] = (lambda s, d: _shown(windows.sessions(_events(s, d))), "SELECT floor(epoch(min(ts)))::BIGINT AS start, user_id, count(*) AS events, max(value) AS best, round(avg(value), 6) AS load FROM (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING) AS part FROM (SELECT *, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) < INTERVAL 2 HOUR THEN 0 ELSE 1 END AS fresh FROM events)) GROUP BY user_id, part")
     q["events_json_dims"] = (lambda s, d: _events(s, d).select("event_id", F.get_json_object("props", "$.k").cast("long").alias("k"), F.from_json("props", "k long")["k"].alias("again")), "SELECT event_id, (props::JSON ->> 'k')::BIGINT AS k, (props::JSON ->> 'k')::BIGINT AS again FROM events")
     q["doc_objects"] = (_docs, "SELECT source, count(*) AS instances, min(n_chars) AS least_chars, max(CASE WHEN length(trim(text)) > 0 THEN len(string_split(trim(text), ' ')) ELSE 0 END)::BIGINT AS most_words, avg(quality::DOUBLE) AS quality FROM documents JOIN labels USING (doc_id) GROUP BY source")
-    q["approx_object_counts"] = (lambda s, d: D.order_items(s, d, 2).agg(F.approx_count_distinct("oid").alias("objects"), F.percentile_approx("p", 0.5).alias("median_p")), None)
+    q["approx_object_counts"] = (lambda s, d: D.order_items(s, d, 2).agg((F.abs(F.approx_count_distinct("oid") / F.count_distinct("oid") - 1) <= 0.15).alias("near"), F.percentile_approx("p", 0.5, 1_000_000).alias("median_p")), f"SELECT true AS near, quantile_disc(p, 0.5) AS median_p FROM ({D.order_items_sql(2)})")
     parts = sky_sql(D.PARTS_SQL, 2, 0.3, [1001.0, 51.0]) + "SELECT oid, round(p_sky, 6) AS p_sky FROM sky"
     for fmt in ("csv", "json", "orc"):
         q[f"{fmt}_roundtrip"] = (lambda s, d, f=fmt: _roundtrip(s, d, f), parts)
@@ -185,5 +190,10 @@ def surface() -> dict[str, tuple]:
         return s.sql(f"SELECT oid, round(sum(p_sky_inst), 6) AS p_sky FROM ({text}) GROUP BY oid")
 
     q["obj_prob_by_sql"] = (by_sql, f"WITH inst AS MATERIALIZED ({D.vectors_sql(2)}) SELECT oid, round(sum(p_sky_inst), 6) AS p_sky FROM ({instance_sql('inst', 2)}) GROUP BY oid")
-    q["region_probability_key_boxes"] = (lambda s, d: exact.mc_region_probability(D.key_boxes(s, d, "COR"), 2, 4).where("p_sky >= 0.2").select("oid", F.round("p_sky", 6).alias("p_sky")), None)
+    q["region_probability_key_boxes"] = (lambda s, d: exact.mc_region_probability(D.key_boxes(s, d, "COR"), 2, 4).where("p_sky >= 0.2").select("oid", F.round("p_sky", 6).alias("p_sky")), regions_sql(boxes, 0.2, 10200.0, 4))
+    q["events_tumbling_sky"] = (lambda s, d: _shown(windows.window_skyline(windows.tumbling(_events(s, d)).withColumn("worst", -F.col("best")), ["worst", "load"])).select("start", "user_id", "best", "load"), _best_sql(_window_sql("epoch(date_trunc('day', ts))::BIGINT").replace("round(avg(value), 6)", "avg(value)") + " GROUP BY 1, 2"))
+    q["events_sliding_sky"] = (lambda s, d: _shown(windows.window_skyline(windows.sliding(_events(s, d)).withColumn("worst", -F.col("best")), ["worst", "load"])).select("start", "user_id", "best", "load"), _best_sql(q["events_sliding"][1].replace("round(avg(value), 6)", "avg(value)")))
+    day = "SELECT oid, iid, p, x0, x1, oid % 100 AS start FROM inst"
+    inner = f"SELECT u.oid, u.iid, v.oid AS w, 1 - sum(v.p) AS m FROM t u JOIN t v ON v.start = u.start AND v.oid <> u.oid AND {dom('v', 'u', 2)} GROUP BY u.oid, u.iid, v.oid"
+    q["events_window_probability"] = (lambda s, d: windows.window_probability(D.readings(s, d).withColumn("start", F.col("oid") % 100)).select("start", "oid", F.round("p_sky", 6).alias("p_sky")), f"WITH inst AS MATERIALIZED ({D.READINGS_SQL}), t AS MATERIALIZED ({day}) SELECT t.start, t.oid, round(sum(t.p * coalesce(f, 1e0)), 6) AS p_sky FROM t LEFT JOIN (SELECT oid, iid, product(CASE WHEN abs(m) < 1e-12 THEN 0e0 ELSE m END) AS f FROM ({inner}) GROUP BY oid, iid) g ON t.oid = g.oid AND t.iid = g.iid GROUP BY t.start, t.oid")
     return q

@@ -217,17 +217,206 @@ def test_streams_equal_batches(spark, sf, tmp_path):
 def test_workloads_run_whole_at_every_size(spark, monkeypatch):
     from dimhorizon import workloads
 
-    many = lambda *a: spark.range(20_001).withColumnRenamed("id", "oid")
+    many = lambda *a, **k: spark.range(20_001).withColumnRenamed("id", "oid")
     for name in ("synthetic", "order_items"):
         monkeypatch.setattr(workloads.D, name, many)
     monkeypatch.setattr(workloads.D, "settled", lambda df: df)
-    monkeypatch.setattr(workloads, "measured", lambda name, data, df, cfg, how, bounds, setting="", counts=True: (name, data, how, setting, 0.0, 0, 0, 0, 0, 0))
+    monkeypatch.setattr(workloads, "measured", lambda name, data, df, cfg, how, bounds, setting="", counts=False, base=None: (name, data, how, setting, 0.0, 0, 0, 0, 0, 0, None, None))
     got = {(r["data"], r["method"]) for r in workloads.vary_objects(spark, "").collect()}
     assert got == {(k, m) for k in ("COR", "IND", "ANTI") for m in ("quad_pruned", "pair_pruned", "quad_plain", "pair_plain")}
-    assert {r["data"] for r in workloads.filter_ablation(spark, "").where("setting = 'none'").collect()} == {"orders", "IND"}
+    assert workloads.vary_objects(spark, "").count() == 36
+    assert {r["data"] for r in workloads.filter_ablation(spark, "").where("setting = 'none'").collect()} == {"orders", "COR", "IND", "ANTI"}
+
+
+def test_entry_imports_without_llm(tmp_path):
+    """The entry point in a copy of the repository without the llm folders and the pipeline script."""
+    import shutil
+    import subprocess
+    import sys
+    from pathlib import Path
+
+    root = Path(__file__).resolve().parent.parent
+    for name in ("dimhorizon", "__spark_entry__.py"):
+        src, dst = root / name, tmp_path / name
+        shutil.copytree(src, dst, ignore=shutil.ignore_patterns("llm", "__pycache__")) if src.is_dir() else shutil.copy(src, dst)
+    code = "import __spark_entry__ as e; q, o = e.queries(), e.oracle_sql(); assert len(q) > 100 and q.keys() >= o.keys() and not any(k.startswith('op') for k in q), len(q)"
+    subprocess.run([sys.executable, "-c", code], cwd=tmp_path, check=True, env={"PATH": "/usr/bin:/bin", "PYTHONPATH": str(tmp_path)})
+
+
+def test_dominance_join_by_cells(spark, monkeypatch):
+    from dimhorizon.operators import joins
+
+    rng = np.random.default_rng(21)
+    u = [(i, float(a), float(b)) for i, (a, b) in enumerate(rng.integers(0, 12, (150, 2)))]
+    v = [(i, float(a), float(b)) for i, (a, b) in enumerate(rng.integers(0, 12, (90, 2)))]
+    want = {(i, j) for i, a, b in u for j, c, d in v if c <= a and d <= b and (c, d) != (a, b)}
+    left, right = spark.createDataFrame(u, "i long, a double, b double"), spark.createDataFrame(v, "j long, c double, d double")
+    for rows in (20_000, 0):
+        monkeypatch.setattr(joins, "small", lambda df, n=rows: n > 0)
+        met = joins.dominance_join(left, right, ["a", "b"], ["c", "d"])
+        assert sorted((r["i"], r["j"]) for r in met.select("i", "j").collect()) == sorted(want)
+        strict = joins.dominance_join(left, right, ["a", "b"], ["c", "d"], strict=True).count()
+        assert strict == len({(i, j) for i, a, b in u for j, c, d in v if c < a and d < b})
+        assert {r["i"] for r in joins.dominance_join(left, right, ["a", "b"], ["c", "d"], how="left_anti").collect()} == {i for i, _, _ in u} - {i for i, _ in want}
+    assert "NestedLoop" not in met._jdf.queryExecution().executedPlan().toString()
+    assert met.columns == ["i", "a", "b", "j", "c", "d"]
+
+
+def test_exact_relations_by_cells(spark, monkeypatch):
+    from dimhorizon.operators import joins
+
+    rows = random_rows(np.random.default_rng(22), 60, 4, 3, 6)
+    monkeypatch.setattr(joins, "small", lambda df, n=0: False)
+    assert same(answer(exact.object_probability(frame(spark, rows, 3))), brute(rows))
+
+
+def test_region_integral(spark):
+    """Against closed forms, and against very many points."""
+    one = np.array([0.0, 0.0]), np.array([1.0, 1.0])
+    # a box of the same place dominates a point u of it with u0 u1: 1 - 1/4; of two such boxes E (1 - u0 u1)^2 = 1 - 2/4 + 1/9
+    assert exact.integral(*one, one[0][None], one[1][None]) == pytest.approx(0.75, abs=1e-12)
+    assert exact.integral(*one, np.zeros((2, 2)), np.ones((2, 2))) == pytest.approx(1 - 0.5 + 1 / 9, abs=1e-12)
+    assert exact.integral(np.array([0.0]), np.array([1.0]), np.array([[-1.0]]), np.array([[0.5]])) == pytest.approx(0.5 * (1 - 5 / 6) + 0.0, abs=1e-12)
+    assert exact.integral(*one, np.array([[-2.0, -2.0]]), np.array([[0.0, 0.0]])) == 0.0 and exact.integral(*one, np.array([[2.0, 0.0]]), np.array([[3.0, 1.0]])) == 1.0
+    rng = np.random.default_rng(23)
+    lo = rng.random((40, 2)) * 5
+    hi = lo + 0.3 + rng.random((40, 2)) * 3
+    for i in range(0, 40, 7):
+        others = np.arange(40) != i
+        u = region_points(lo[i], hi[i], 40_000)
+        f = box_factors(u, lo[others], hi[others], ["uniform"] * 39).prod(1).mean()
+        assert exact.integral(lo[i], hi[i], lo[others], hi[others]) == pytest.approx(f, abs=3e-4)
+    boxes = spark.createDataFrame([(i, a.tolist(), b.tolist(), "uniform") for i, (a, b) in enumerate(zip(lo, hi))], "oid long, lo array<double>, hi array<double>, kind string")
+    got = answer(exact.exact_region_probability(boxes.where("oid < 12"), boxes, 2))
+    assert got.keys() == set(range(12)) and all(got[i] == pytest.approx(exact.integral(lo[i], hi[i], np.delete(lo, i, 0), np.delete(hi, i, 0)), abs=1e-12) for i in got)
+
+
+def test_groups_stay_within_memory(spark):
+    """With the memory of a task fixed, ten times the objects make more groups and blocks, not larger ones; answers stay right."""
+    rng = np.random.default_rng(24)
+    most = {}
+    for n in (400, 4000):
+        x = rng.random((n, 2)) * 100
+        x[:, 1] = 100 - x[:, 0] + rng.random(n) * 4  # hardly anything dominates anything
+        flat = spark.createDataFrame([(i, 1, 0.5, float(a), float(b)) for i, (a, b) in enumerate(x)], "oid long, iid long, p double, x0 double, x1 double")
+        cfg = SkylineConfig(threshold=0.2, mem_bytes=200_000, sample_size=50, machines=2)
+        stats = quad.group_stats(flat, cfg, [101.0, 105.0]).groupBy("grp").agg({"candidates": "max"}).collect()
+        most[n] = max(r[1] for r in stats)
+        tight = replace(cfg, max_leaves=4)  # too few leaves for the memory: groups are split at run time
+        blocks = quad.messages(flat, quad.make_plan(flat, tight, [101.0, 105.0]), tight)[1].blocks
+        assert n == 400 or blocks.max() > 1
+        if n == 400:
+            assert same(answer(quad.quad_pruned(flat, cfg)), answer(exact.object_probability(flat).where("p_sky >= 0.2")))
+        else:
+            assert same(answer(quad.quad_pruned(flat, tight, [101.0, 105.0])), answer(quad.quad_pruned(flat, SkylineConfig(threshold=0.2), [101.0, 105.0])))
+    assert most[4000] <= 1.3 * 0.8 * 200_000 / 1024, most
+
+
+def test_sample_rule_binds_with_memory():
+    cfg = SkylineConfig()
+    assert cfg.sample_of(10**5, 3000) == 200  # two groups a machine fit easily: no rule needed
+    assert replace(cfg, mem_bytes=1 << 20).sample_of(10**5, required_sample(10**5, 1024, 1 << 20)) == 5000
+    assert replace(cfg, mem_bytes=4 << 20, machines=1).sample_of(10**5, required_sample(10**5, 1024, 4 << 20, 0.8, 0.01)) == 5000
+    assert replace(cfg, mem_bytes=16 << 20, machines=1).sample_of(10**5, required_sample(10**5, 1024, 16 << 20)) == required_sample(10**5, 1024, 16 << 20)
+
+
+def test_large_objects_are_left_out_of_the_sample(spark):
+    rows = [(1, i, 1 / 64, 1.0 + i, 1.0) for i in range(60)] + [(o, 1, 0.5, float(o), 50.0 - o) for o in range(2, 40)]
+    flat = spark.createDataFrame(rows, "oid long, iid long, p double, x0 double, x1 double")
+    plan = quad.make_plan(flat, SkylineConfig(sample_instances=50), [100.0, 100.0])
+    assert 1 not in plan.sample.oids and 1 not in plan.strong.oids and len(plan.sample.p) <= 50
+    assert same(answer(quad.quad_pruned(flat, SkylineConfig(threshold=0.1, sample_instances=50), [100.0, 100.0])), answer(exact.object_probability(flat).where("p_sky >= 0.1")))
+
+
+def test_grouping_against_the_best_partition():
+    """Groups within capacity whose foreign instances are near the least of all partitions of a few leaves."""
+    rng = np.random.default_rng(25)
+
+    def partitions(items):
+        if not items:
+            yield []
+            return
+        for rest in partitions(items[1:]):
+            for k in range(len(rest)):
+                yield rest[:k] + [[items[0], *rest[k]]] + rest[k + 1 :]
+            yield [[items[0]], *rest]
+
+    def cost(groups, rel, inside):
+        return sum(inside[rel[:, g].any(1)].sum() for g in groups)
+
+    ratio = []
+    for _ in range(12):
+        corner = rng.integers(0, 3, (6, 2))
+        rel = (corner[:, None] <= corner[None]).all(2)
+        home, inside = rng.integers(1, 6, 6).astype(float), rng.integers(1, 9, 6).astype(float)
+        best = min(cost(p, rel, inside) for p in partitions(list(range(6))) if all(home[g].sum() <= 9 for g in p))
+        own = group_leaves(home, inside, rel, 9)
+        ours = [np.flatnonzero(own == g).tolist() for g in set(own.tolist())]
+        assert all(home[g].sum() <= 9 for g in ours)
+        ratio.append(cost(ours, rel, inside) / best)
+    assert max(ratio) < 2 and np.mean(ratio) < 1.3, ratio
+
+
+def test_late_events_and_repeats(spark, tmp_path):
+    from dimhorizon.streaming import windows
+
+    stamp = lambda h, m=0: f"2024-01-0{1 + h // 24} {h % 24:02d}:{m:02d}:00"
+    batches = [[(1, 7, stamp(1), 5.0), (2, 7, stamp(2), 6.0)], [(3, 7, stamp(60), 1.0)], [(5, 8, stamp(61), 2.0)], [(4, 7, stamp(3), 9.0), (3, 7, stamp(60), 1.0)], [(6, 8, stamp(90), 2.0)]]
+    for k, rows in enumerate(batches):
+        f = spark.createDataFrame(rows, "event_id long, user_id long, ts string, value double").selectExpr("event_id", "user_id", "cast(ts as timestamp) ts", "value")
+        f.coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+        import time
+
+        time.sleep(1.1)  # files are taken in the order of their times
+    source = lambda: spark.readStream.schema(f.schema).option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "in"))
+
+    def ran(df, name):
+        q = df.writeStream.format("memory").queryName(name).outputMode("append").option("checkpointLocation", str(tmp_path / name)).trigger(availableNow=True).start()
+        q.awaitTermination(180)
+        return spark.table(name).collect()
 
+    closed = {(r["user_id"], str(r["start"])): (r["events"], r["best"]) for r in ran(windows.tumbling(source(), "1 hour"), "late_windows")}
+    assert closed[7, "2024-01-01 00:00:00"] == (2, 6.0)  # event 4 came after its day had closed
+    kept = [r["event_id"] for r in ran(windows.once_each(source(), "1 hour"), "late_once")]
+    assert sorted(kept) in ([1, 2, 3, 5, 6], [1, 2, 3, 4, 5, 6]) and kept.count(3) == 1
 
-def test_entry_imports_without_llm():
-    import __spark_entry__ as e
 
-    assert e.queries().keys() >= e.oracle_sql().keys()
+def test_running_skylines(spark, tmp_path):
+    """The stream's last word on each key is the skyline of its points; idle keys are closed."""
+    import time
+
+    from dimhorizon.streaming import windows
+
+    rng = np.random.default_rng(26)
+    rows = [(int(k), f"2024-01-01 {h:02d}:{m:02d}:00", float(a), float(b)) for h in range(4) for m in range(0, 60, 5) for k, a, b in rng.integers(0, 20, (3, 3))]
+    end = [(-1, "2024-01-03 00:00:00", 0.0, 0.0)]
+    for part in (rows[:48], rows[48:], end, end):
+        spark.createDataFrame(part, "key long, ts string, x0 double, x1 double").selectExpr("key", "cast(ts as timestamp) ts", "x0", "x1").coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+        time.sleep(1.1)
+    schema = spark.read.parquet(str(tmp_path / "in")).schema
+    s = spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "in"))
+    q = windows.running_skylines(s, ["x0", "x1"]).writeStream.format("memory").queryName("running").outputMode("append").option("checkpointLocation", str(tmp_path / "c")).trigger(availableNow=True).start()
+    q.awaitTermination(180)
+    want = {}
+    for k, _, a, b in rows:
+        want.setdefault(k, set()).add((a, b))
+    want = {k: {u for u in v if not any(w[0] <= u[0] and w[1] <= u[1] and w != u for w in v)} for k, v in want.items()}
+    got = spark.table("running").collect()
+    closed = {r["key"]: {tuple(p) for p in r["points"]} for r in got if r["closed"]}
+    assert {k: closed.get(k) for k in want} == want
+    assert {k for k in want} <= {r["key"] for r in got if not r["closed"]}
+
+
+def test_maintenance_is_incremental_and_replayable(spark, tmp_path):
+    from dimhorizon.streaming import windows
+
+    rng = np.random.default_rng(27)
+    rows = random_rows(rng, 90, 4, 3, 12)
+    cfg = SkylineConfig(threshold=0.2)
+    step = windows.maintain(str(tmp_path), cfg)
+    for n in (0, 1, 1, 2):  # batch 1 is replayed
+        step(frame(spark, [r for r in rows if r[0] % 3 == n], 3), n)
+        want = {o: p for o, p in brute([r for r in rows if r[0] % 3 <= n]).items() if p >= 0.2}
+        assert same(answer(spark.read.parquet(str(tmp_path / "answer" / f"batch={n}"))), want)
+    alive = spark.read.parquet(str(tmp_path / "alive" / "batch=2")).select("oid").distinct().count()
+    assert alive < 45  # only the living are kept
