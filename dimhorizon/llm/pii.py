@@ -1,11 +1,11 @@
 """Personal data by bootstrapped contextual extraction, with built-in functions only.
 
-Seeds are what four patterns find: mail addresses, network addresses, card numbers (Luhn) and phone numbers. Tokens that hold a digit
+Seeds are what four patterns find: mail addresses, network addresses, card numbers (Luhn) and phone numbers; and a fifth kind, secrets, whose seeds are tokens of 32 hex digits or more. Tokens that hold a digit
 or an @ are instances, and so are seeds with inner blanks and numbers of 4 to 19 digits with inner blanks (the token at the head of one is no instance of its own);
 the one and the two words before them are lexical patterns. In each round a pattern's confidence for a kind is the
 score of its instances of that kind over its distinct instances, and an instance's score is the best confidence of its patterns. Patterns
 with `support` distinct known instances and confidence of `sure` make their unseen instances known, which count in the next round; rounds end
-when none is new, or after `rounds` where that is given. Known instances are added as spans of their kind wherever they occur outside the seeds.
+when none is new, or after `rounds` where that is given. Known instances, and the seeds of the fifth kind, are added as spans of their kind wherever they occur outside the base patterns' spans.
 
 The patterns are written so that a failed start costs no backtracking (possessive; a run is entered at its head or where the last match ended), with the same matches as their plain forms.
 Nulls: a null text is the empty text, without spans; a null doc_id is carried. Repeated rows are treated alike. Other columns are ignored.
@@ -19,6 +19,7 @@ from pyspark.sql import functions as F
 from .common import durable, table
 
 KINDS = ("email", "ip", "card", "phone")
+SECRET, HEX = "secret", r"^[0-9a-f]{32,}+$"
 PATTERNS = {
     "email": r"(?:\G|(?<![A-Za-z0-9._%+-]))[A-Za-z0-9._%+-]++@[A-Za-z0-9-]++(?:\.[A-Za-z0-9-]++)++",
     "ip": r"(?<![0-9])[0-9]++\.[0-9]++\.[0-9]++\.[0-9]++",
@@ -134,6 +135,7 @@ def _candidates(found: DataFrame) -> DataFrame:
     kind, covered = F.lit(None).cast("string"), F.lit(False)
     for k in reversed(KINDS):
         kind, covered = F.when(begins(k), k).otherwise(kind), covered | touches(k, x)
+    kind = F.when(kind.isNull() & ~covered & x["hit"].rlike(HEX), SECRET).otherwise(kind)
     free = F.filter("runs", lambda r: ~(touches("email", r) | touches("ip", r) | touches("card", r) | touches("phone", r)))
     own = found.where(F.size("tokens") > 0).withColumn("runs", F.when(F.size("runs") > 0, free).otherwise(F.col("runs")))
     head = F.exists("runs", lambda r: r["first"] == x["start"])
@@ -173,8 +175,9 @@ def personal_data(docs: DataFrame, rounds: int | None = None, support: int = 3,
     found = durable(seeds(docs))
     candidates = _candidates(found)
     new = discover(candidates, rounds, support, sure)
-    places = candidates.where("not covered").select("doc_id", "copy", "start", "end", "hit").join(new.withColumnRenamed("kind", "found"), "hit")
-    order = F.element_at(F.create_map(*(x for i, k in enumerate(KINDS) for x in (F.lit(k), F.lit(i)))), F.col("found"))
+    places = candidates.where("not covered").select("doc_id", "copy", "start", "end", "hit").join(new.withColumnRenamed("kind", "found"), "hit").drop("hit")
+    places = places.unionByName(candidates.where(F.col("kind") == SECRET).select("doc_id", "copy", "start", "end", F.col("kind").alias("found")))
+    order = F.element_at(F.create_map(*(x for i, k in enumerate((*KINDS, SECRET)) for x in (F.lit(k), F.lit(i)))), F.col("found"))
     added = places.groupBy(F.col("doc_id").alias("id"), F.col("copy").alias("same")).agg(F.collect_set(F.struct(order.alias("order"), "start", "end")).alias("added"))
     # a part of what was added is no span of its own
     inside = lambda x, y: (y["start"] <= x["start"]) & (y["end"] >= x["end"]) & (y["end"] - y["start"] > x["end"] - x["start"])
@@ -186,9 +189,10 @@ def personal_data(docs: DataFrame, rounds: int | None = None, support: int = 3,
 
     base = F.concat(*(ordered(i, k) for i, k in enumerate(KINDS)))
     every = F.when(F.col("added").isNull(), base).otherwise(F.array_sort(F.concat(base, F.col("added"))))
-    names = F.array(*map(F.lit, KINDS))
+    names = F.array(*map(F.lit, (*KINDS, SECRET)))
+    secrets = F.coalesce(F.size(F.filter("added", lambda s: s["order"] == len(KINDS))), F.lit(0)).cast("long")
     line = lambda a: F.array_join(F.transform(a, lambda s: F.concat_ws(":", F.get(names, s["order"]), s["start"].cast("string"), s["end"].cast("string"))), ",")
-    return rows.select("doc_id", *(F.size(k).cast("long").alias(f"n_{k}") for k in KINDS), F.sha2(line(base), 256).alias("base_sha256"), line(every).alias("spans"))
+    return rows.select("doc_id", *(F.size(k).cast("long").alias(f"n_{k}") for k in KINDS), F.sha2(line(base), 256).alias("base_sha256"), line(every).alias("spans"), secrets.alias("n_secret"), F.coalesce(F.size("added"), F.lit(0)).cast("long").alias("n_added"))
 
 
 def op8_contextual_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
