@@ -3,10 +3,10 @@
 Every line has features of its own and of the lines before and after it; two states, good and bad, are chained by learned transitions. Forward-backward
 gives each line's probability of being good, and their mean, weighted by line length, calibrated on the training rows, is the
 document's score. Training: at most `most_documents` labelled documents (least hash first), none over `most_chars` characters
-- the only bounds here; every document is scored over its whole text.
+- the only bounds here, which also bound what the driver holds; every document is scored over its whole text.
 
 Nulls: a null text is the empty text, which has one empty line and so a score; a null doc_id is not held out and has no label. Labels that are null are left out; of contradicting
-labels all count. With no usable label the score is a constant 1, which keeps every document. Repeated rows are scored each.
+labels all count; of several texts of one labelled doc_id the least one counts. With no usable label the score is a constant 1, which keeps every document. Repeated rows are scored each.
 """
 
 from __future__ import annotations
@@ -37,8 +37,17 @@ def _classes() -> np.ndarray:
 _KIND = _classes()
 
 
-def line_features(docs: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(features, weights) of all lines, and the number of lines of each document."""
+def line_features(docs: list[str], block: int = 1 << 18) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(features, weights) of all lines, and the number of lines of each document; documents are worked on in blocks of about so many characters."""
+    if len(docs) > 1 and sum(map(len, docs)) > block:
+        cut, size = [0], 0
+        for i, text in enumerate(docs):
+            if size > block:
+                cut.append(i)
+                size = 0
+            size += len(text)
+        parts = [line_features(docs[i:j], 1 << 62) for i, j in zip(cut, [*cut[1:], len(docs)])]
+        return tuple(np.concatenate(c) for c in zip(*parts))
     lines, counts = [], np.empty(len(docs), np.int64)
     for i, text in enumerate(docs):
         own = text.split("\n")
@@ -165,10 +174,11 @@ def fold(doc_id):
     return F.crc32(doc_id.cast("string").cast("binary")) % 5
 
 
-def fit_quality(docs: DataFrame, labels: DataFrame, most_documents: int = 6000, most_chars: int = 200_000) -> LineField | None:
+def fit_quality(docs: DataFrame, labels: DataFrame, most_documents: int = 6000, most_chars: int = 20_000) -> LineField | None:
     chosen = labels.where("quality is not null and doc_id is not null").where(fold(F.col("doc_id")) != 0).select(F.col("doc_id").alias("labelled"), F.col("quality").cast("int").alias("quality"))
     chosen = chosen.orderBy(F.xxhash64("labelled"), "labelled", "quality").limit(most_documents)
-    rows = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text")).where(F.length("text") <= most_chars).join(F.broadcast(chosen), F.col("doc_id") == F.col("labelled")).select("text", "quality").limit(2 * most_documents).toArrow()
+    joined = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text")).where(F.length("text") <= most_chars).join(F.broadcast(chosen), F.col("doc_id") == F.col("labelled"))
+    rows = joined.groupBy("labelled", "quality").agg(F.min("text").alias("text")).toArrow()
     got, y = texts(rows.column("text")), rows.column("quality").to_numpy()
     order = np.argsort(np.array([xxhash.xxh64_intdigest(t.encode()) for t in got], np.uint64), kind="stable")  # the same order however the rows came
     return train([got[i] for i in order], y[order]) if got else None
