@@ -6,7 +6,8 @@ largest possible). The budget is in tokens; "cover" takes the least budget that
 A source's documents lie in hash blocks. Each epoch is a new permutation of its blocks: whole epochs
 are copies of everything, the last one takes whole blocks in its order and part of one more, up to the source's budget.
 
-The driver sees one row a source and, for the cut, one row a block (`blocks` a source at most). Tokens are words between white space.
+The driver sees one row a source and, for the cut, one row a block (`blocks` a source at most). The block that is cut is itself taken in SUB parts by hash, so that only
+one part of one block of a source is ever put in order. Tokens are words between white space.
 Nulls: a null text has no token and comes with every epoch; a null source is a source of its own; a null doc_id is hashed as 'null'. Repeated rows share a block and are separate documents; equal rows are interchangeable. Empty tables give empty results.
 """
 
@@ -22,6 +23,9 @@ from pyspark.sql.window import Window
 from .common import durable, table
 
 
+SUB = 10  # bits: parts of a cut block
+
+
 @dataclass(frozen=True)
 class Mixture:
     exponent: float
@@ -98,8 +102,15 @@ def mix(docs: DataFrame, most_repeats: float | None = 2.0, entropy: float | None
     rows = rows.withColumn("__n", F.col("__whole") + F.when(inside, 1).otherwise(0))
     even = rows.where("__n > 0").withColumn("__epoch", F.explode(F.sequence(F.lit(0), F.col("__n") - 1)))
     # part of the cut block of each source: one of `blocks`, in hash order up to the room that is left
-    in_order = Window.partitionBy("source", "__block").orderBy(F.xxhash64("doc_id", "__whole"), "doc_id", F.xxhash64("text")).rowsBetween(Window.unboundedPreceding, 0)
-    some = rows.where("__block = __cut").withColumn("__upto_here", F.sum("__tokens").over(in_order)).where("__upto_here <= __room").withColumn("__epoch", F.col("__whole")).drop("__upto_here")
+    place = F.xxhash64("doc_id", "__whole")
+    at_cut = rows.where("__block = __cut").withColumn("__sub", F.shiftright(place, 64 - SUB))
+    subs = at_cut.groupBy("source", "__sub", "__room").agg(F.sum("__tokens").alias("n"))  # at most 1 << SUB rows a source
+    before = subs.withColumn("__before", F.sum("n").over(Window.partitionBy("source").orderBy("__sub").rowsBetween(Window.unboundedPreceding, 0)) - F.col("n")).where("__before <= __room")
+    before = before.select(F.col("source").alias("__s"), F.col("__sub").alias("__p"), "__before", (F.col("__before") + F.col("n") <= F.col("__room")).alias("__all"))
+    near = at_cut.join(F.broadcast(before), F.col("source").eqNullSafe(F.col("__s")) & (F.col("__sub") == F.col("__p")))
+    in_order = Window.partitionBy("source", "__sub").orderBy(place, "doc_id", F.xxhash64("text")).rowsBetween(Window.unboundedPreceding, 0)
+    part = near.where("not __all").withColumn("__upto_here", F.sum("__tokens").over(in_order) + F.col("__before")).where("__upto_here <= __room").drop("__upto_here")
+    some = near.where("__all").unionByName(part).withColumn("__epoch", F.col("__whole")).drop("__sub", "__s", "__p", "__before", "__all")
     out = even.unionByName(some)
     more = [F.col("__epoch").alias("epoch"), _key(F.col("__epoch"), F.col("__block")).alias("position"), F.col("__tokens").alias("n_tokens"), F.round("__weight", 9).alias("weight"), F.round("__repeats", 9).alias("repeats")] if detail else []
     return out.select(*(F.col(f"`{c}`") for c in docs.columns), *more)
