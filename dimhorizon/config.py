@@ -56,7 +56,7 @@ class SkylineConfig:
     alpha: float = 0.8
     delta: float = 0.01
     machines: int = 8
-    slots: int | None = None  # tasks that the kernel's stage is dealt to, if fewer than its parts
+    slots: int | None = None  # tasks that run at once in the map side and the kernel, if there are to be fewer
     filters: frozenset = ALL_FILTERS
     group: bool = True
     balance: bool = True
@@ -143,11 +143,12 @@ def dims_of(flat: DataFrame) -> list[str]:
     return sorted((c for c in flat.columns if c[0] == "x" and c[1:].isdigit()), key=lambda c: int(c[1:]))
 
 
-def nest(flat: DataFrame) -> DataFrame:
-    """(oid, iid array, p array, x array): one row an object, instances in order, coordinates one after the other."""
+def nest(flat: DataFrame, *more: Column) -> DataFrame:
+    """(oid, iid array, p array, x array): one row an object, instances in order, coordinates one after the other; more: aggregates of the object beside them."""
     x = F.array(*dims_of(flat))
     inst = F.array_sort(F.collect_list(F.struct("iid", "p", x.alias("x"))))
-    return flat.groupBy("oid").agg(inst.alias("i")).select("oid", F.col("i.iid").alias("iid"), F.col("i.p").alias("p"), F.flatten("i.x").alias("x"))
+    rows = flat.groupBy("oid").agg(inst.alias("i"), *more)
+    return rows.select("oid", F.col("i.iid").alias("iid"), F.col("i.p").alias("p"), F.flatten("i.x").alias("x"), *rows.columns[2:])
 
 
 def unnest(nested: DataFrame, d: int) -> DataFrame:

@@ -15,7 +15,7 @@ from pyspark.sql import functions as F
 from ..config import SkylineConfig
 from ..plans.grouping import pair_count
 from .kernel import FLAT, MESSAGE, STATS, evaluator, messages_batch
-from .quad import Plan, Screen, combine, exchange, make_plan, shape
+from .quad import Plan, Screen, combine, exchange, make_plan
 
 
 def paired(objects: DataFrame, plan: Plan, cfg: SkylineConfig, parts: int) -> DataFrame:
@@ -57,7 +57,7 @@ def _dealt(df: DataFrame, cfg: SkylineConfig, bounds, most_objects: int) -> tupl
     if plan.objects > most_objects:
         raise ValueError(f"{plan.objects} objects: the pair method is quadratic; use quad_pruned")
     m = pair_count(cfg.machines)
-    return exchange(paired(shape(df), plan, cfg, m), m * (m + 1) // 2, cfg.slots), plan
+    return exchange(paired(plan.frame.coalesce(cfg.slots) if cfg.slots else plan.frame, plan, cfg, m), m * (m + 1) // 2, cfg.slots), plan
 
 
 def pair_pruned(df: DataFrame, cfg: SkylineConfig, bounds: list[float] | None = None, most_objects: int = 5_000_000) -> DataFrame:

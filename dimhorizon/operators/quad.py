@@ -19,6 +19,7 @@ from ..config import EPS, SkylineConfig, dims_of, nest
 from ..functions.dominance import density, dominates, dominating_power, point_factors, region_points, snapped
 from ..plans.grouping import allocate_slices, estimate_leaf_stats, foreign_size, group_leaves, required_sample, split_threshold
 from ..plans.tree import Sample, SpaceTree, build_space_tree, leaf_pmin
+from ..sources.datasets import stored
 from .kernel import FLAT, MESSAGE, STATS, _lists, evaluator, messages_batch
 
 ENVELOPE = "grp int, objects long, top array<double>"
@@ -41,6 +42,10 @@ class Plan:
     slices: np.ndarray
     blocks: np.ndarray  # parts into which the candidates of a group are split
     strong: Sample
+    frame: DataFrame | None = None  # the objects, a row each; stays on the driver
+
+    def __getstate__(self) -> dict:
+        return {**self.__dict__, "frame": None}
 
     @property
     def base(self) -> np.ndarray:
@@ -84,6 +89,14 @@ def _whole(flat: DataFrame, oids: list[int]) -> Sample:
     return Sample(oid[starts], starts, t.column("p").to_numpy(), x)
 
 
+def _nested(frame: DataFrame, oids: list[int], d: int) -> Sample:
+    """The same from a row an object."""
+    chosen = frame.sparkSession.createDataFrame([(o,) for o in oids], "oid long")
+    rows = frame.select("oid", "p", "x").join(F.broadcast(chosen), "oid").orderBy("oid").collect()
+    n = [len(r["p"]) for r in rows]
+    return Sample(np.array([r["oid"] for r in rows], np.int64), np.cumsum([0, *n[:-1]]), np.array([v for r in rows for v in r["p"]]), np.array([v for r in rows for v in r["x"]]).reshape(-1, d))
+
+
 def _boxes(df: DataFrame, oids: list[int], cfg: SkylineConfig) -> Sample:
     if not oids:
         raise ValueError("no regions")
@@ -120,7 +133,8 @@ def _within(rows: list, most: int) -> list[int]:
 def make_plan(df: DataFrame, cfg: SkylineConfig, bounds: list[float] | None = None) -> Plan | None:
     """df: instances (oid, iid, p, x0...) or regions (oid, lo, hi, kind). None for an empty input.
 
-    One pass makes a row an object, which is kept while the driver asks it for the extent, then for the sample and the strongest objects; one more fetches those.
+    One shuffle makes a row an object, instances nested, with what the driver asks for beside them; it is written once, and everything after reads that table, only the columns it needs: the extent,
+    the sample and the strongest objects, and the screens.
     """
     region = "lo" in df.columns
     if region:
@@ -130,36 +144,34 @@ def make_plan(df: DataFrame, cfg: SkylineConfig, bounds: list[float] | None = No
         d = len(one["lo"])
         lows, highs = [F.get("lo", F.lit(k)) for k in range(d)], [F.get("hi", F.lit(k)) for k in range(d)]
         middle = [(a + b) / 2 for a, b in zip(lows, highs)]
+        frame = df
         each = df.select("oid", F.lit(cfg.points).cast("long").alias("n"), *(c.alias(f"a{k}") for k, c in enumerate(lows)), *(c.alias(f"b{k}") for k, c in enumerate(highs)), *([dominating_power(middle, bounds).alias("power")] if bounds else []))
     else:
         xs = dims_of(df)
         d = len(xs)
         power = [F.sum(F.col("p") * dominating_power([F.col(c) for c in xs], bounds)).alias("power")] if bounds else []
-        each = df.groupBy("oid").agg(F.count("*").alias("n"), *(F.min(c).alias(f"a{k}") for k, c in enumerate(xs)), *(F.max(c).alias(f"b{k}") for k, c in enumerate(xs)), *power)
-    each = each.persist()
-    try:
-        s = each.agg(F.count("*").alias("n"), F.sum("n").alias("all"), F.max("n").alias("most"), *(F.min(f"a{k}").alias(f"lo{k}") for k in range(d)), *(F.max(f"b{k}").alias(f"hi{k}") for k in range(d))).first()
-        objects, instances, most = s["n"], s["all"], 2 if region else s["most"]
-        if not objects:
-            return None
-        lo = np.array([s[f"lo{k}"] for k in range(d)])
-        top = np.array([s[f"hi{k}"] for k in range(d)])
-        hi = np.nextafter(np.maximum(top, lo + 1e-9), np.inf)  # half-open boxes: the root ends above every point
-        b = np.array(bounds, float) if bounds else hi
-        mem = cfg.memory(objects)
-        draw = cfg.sample_of(objects, required_sample(objects, cfg.obj_bytes, mem, cfg.alpha, cfg.delta))
-        picks = each.select("oid", "n").orderBy(F.xxhash64("oid", F.lit(cfg.seed)), "oid").limit(draw).select(F.lit(0).alias("kind"), "oid", "n")
-        if "power" in cfg.filters and bounds:
-            picks = picks.unionByName(each.select("oid", "n", "power").orderBy(F.desc("power"), "oid").limit(cfg.top_k).select(F.lit(1).alias("kind"), "oid", "n"))
-        rows = picks.collect()
-    finally:
-        each.unpersist()
+        frame = stored(nest(df, F.count("*").alias("n"), *(F.min(c).alias(f"a{k}") for k, c in enumerate(xs)), *(F.max(c).alias(f"b{k}") for k, c in enumerate(xs)), *power))
+        each = frame.drop("iid", "p", "x")
+    s = each.agg(F.count("*").alias("n"), F.sum("n").alias("all"), F.max("n").alias("most"), *(F.min(f"a{k}").alias(f"lo{k}") for k in range(d)), *(F.max(f"b{k}").alias(f"hi{k}") for k in range(d))).first()
+    objects, instances, most = s["n"], s["all"], 2 if region else s["most"]
+    if not objects:
+        return None
+    lo = np.array([s[f"lo{k}"] for k in range(d)])
+    top = np.array([s[f"hi{k}"] for k in range(d)])
+    hi = np.nextafter(np.maximum(top, lo + 1e-9), np.inf)  # half-open boxes: the root ends above every point
+    b = np.array(bounds, float) if bounds else hi
+    mem = cfg.memory(objects)
+    draw = cfg.sample_of(objects, required_sample(objects, cfg.obj_bytes, mem, cfg.alpha, cfg.delta))
+    picks = each.select("oid", "n").orderBy(F.xxhash64("oid", F.lit(cfg.seed)), "oid").limit(draw).select(F.lit(0).alias("kind"), "oid", "n")
+    if "power" in cfg.filters and bounds:
+        picks = picks.unionByName(each.select("oid", "n", "power").orderBy(F.desc("power"), "oid").limit(cfg.top_k).select(F.lit(1).alias("kind"), "oid", "n"))
+    rows = picks.collect()
     drawn = _within([r for r in rows if not r["kind"]], cfg.sample_instances)
     strong_ids = _within([r for r in rows if r["kind"]], cfg.sample_instances)
     if "power" in cfg.filters and not bounds:
         strong_ids = [r["oid"] for r in (dominating_set_region if region else dominating_set)(df, b.tolist(), cfg.top_k).collect()]
     wanted = list(dict.fromkeys(drawn + strong_ids))
-    fetched = _boxes(df, wanted, cfg) if region else _whole(df, wanted)
+    fetched = _boxes(df, wanted, cfg) if region else _nested(frame, wanted, d)
     sample, strong = _subset(fetched, drawn), _subset(fetched, strong_ids)
     rho = cfg.split_threshold or split_threshold(cfg.alpha, mem, cfg.obj_bytes, objects, max(1, sample.objects), instances / objects)
     tree = build_space_tree(sample.x, lo, hi, rho, cfg.max_depth, cfg.max_leaves)
@@ -173,7 +185,7 @@ def make_plan(df: DataFrame, cfg: SkylineConfig, bounds: list[float] | None = No
         reach[:, group_of[leaf]] |= relation[:, leaf]
     foreign = [float(inside[reach[:, g]].sum()) for g in range(groups)]
     slices = np.array(allocate_slices(foreign, cfg.machines) if cfg.balance else [1] * groups)
-    return Plan(d, b, objects, most == 1, region, sample, tree, group_of, reach, slices, np.ones(groups, int), strong)
+    return Plan(d, b, objects, most == 1, region, sample, tree, group_of, reach, slices, np.ones(groups, int), strong, frame.select("oid", "lo", "hi", "kind") if region else frame.select("oid", "iid", "p", "x"))
 
 
 class Screen:
@@ -423,9 +435,9 @@ def screened(objects: DataFrame, plan: Plan, cfg: SkylineConfig, what: str = "me
     return objects.mapInArrow(run, {"report": REPORT, "envelopes": ENVELOPE}.get(what, MESSAGE))
 
 
-def messages(df: DataFrame, plan: Plan, cfg: SkylineConfig) -> tuple[DataFrame, Plan]:
+def messages(plan: Plan, cfg: SkylineConfig) -> tuple[DataFrame, Plan]:
     """What the map side sends, and the plan as it stands after the pass that looks at the groups."""
-    objects = shape(df)
+    objects = plan.frame.coalesce(cfg.slots) if cfg.slots else plan.frame
     plan, tops = settle(objects, plan, cfg)
     return screened(objects, plan, cfg, tops=tops), plan
 
@@ -442,16 +454,12 @@ def combine(partials: DataFrame, threshold: float | None) -> DataFrame:
     return value if threshold is None else value.where(F.col("p_sky") >= threshold)
 
 
-def shape(df: DataFrame) -> DataFrame:
-    return df if "lo" in df.columns else nest(df)
-
-
 def quad_pruned(df: DataFrame, cfg: SkylineConfig, bounds: list[float] | None = None, plan: Plan | None = None) -> DataFrame:
     """(oid, p_sky) of the objects whose skyline probability reaches the threshold."""
     plan = plan or make_plan(df, cfg, bounds)
     if plan is None:
         return df.sparkSession.createDataFrame([], "oid long, p_sky double")
-    sent, plan = messages(df, plan, cfg)
+    sent, plan = messages(plan, cfg)
     if cfg.engine == "sql":
         return by_join(sent, plan, cfg)
     stop = cfg.threshold if cfg.early_stop else None
@@ -481,19 +489,19 @@ def by_join(sent: DataFrame, plan: Plan, cfg: SkylineConfig) -> DataFrame:
 def group_stats(df: DataFrame, cfg: SkylineConfig, bounds: list[float] | None = None, plan: Plan | None = None) -> DataFrame:
     """One row a slice: candidates held, instances received, comparisons made, objects stopped early."""
     plan = plan or make_plan(df, cfg, bounds)
-    sent, plan = messages(df, plan, cfg)
+    sent, plan = messages(plan, cfg)
     return exchange(sent, plan.parts, cfg.slots).mapInArrow(evaluator(plan.d, cfg.threshold if cfg.early_stop else None, True, cfg.chunk), STATS)
 
 
 def filter_report(df: DataFrame, cfg: SkylineConfig, bounds: list[float] | None = None, plan: Plan | None = None) -> DataFrame:
     plan = plan or make_plan(df, cfg, bounds)
-    return screened(shape(df), plan, cfg, "report")
+    return screened(plan.frame, plan, cfg, "report")
 
 
 def transmitted(df: DataFrame, cfg: SkylineConfig, bounds: list[float] | None = None, plan: Plan | None = None) -> DataFrame:
     """(cls, rows, instances) that the map side sends."""
     plan = plan or make_plan(df, cfg, bounds)
-    return messages(df, plan, cfg)[0].groupBy("cls").agg(F.count("*").alias("rows"), F.sum(F.size("p")).alias("instances"))
+    return messages(plan, cfg)[0].groupBy("cls").agg(F.count("*").alias("rows"), F.sum(F.size("p")).alias("instances"))
 
 
 def planned_balance(plan: Plan) -> list[tuple[int, int, float]]:

@@ -33,7 +33,8 @@ def rounded(df: DataFrame) -> DataFrame:
 
 
 def method(name: str, how: str, make: Query, cfg: SkylineConfig, bounds: list[float] | None, sql: str | None) -> None:
-    add(name, lambda s, d: rounded(probabilistic_skyline(D.settled(make(s, d)), cfg, how, bounds)), sql)
+    once = how.startswith(("quad", "pair")) and "region" not in name  # these write the objects once themselves
+    add(name, lambda s, d: rounded(probabilistic_skyline(make(s, d) if once else D.settled(make(s, d)), cfg, how, bounds)), sql)
 
 
 # ---- definitions
@@ -73,7 +74,7 @@ for _how in ("quad_pruned", "quad_plain", "pair_pruned", "pair_plain"):
     method(f"{_how}_region", _how, D.order_boxes, SkylineConfig(threshold=0.2), [10100.0] * 2, BOXES)
 for _kind in ("COR", "ANTI"):
     method(f"quad_pruned_region_{_kind.lower()}", "quad_pruned", lambda s, d, k=_kind: D.key_boxes(s, d, k), SkylineConfig(threshold=0.3), [10200.0] * 2, regions_sql(f"SELECT oid, min(x0) AS a0, min(x1) AS a1, max(x0) + 20 AS b0, max(x1) + 20 AS b1 FROM ({D.synthetic_sql(_kind, 2)}) GROUP BY oid", 0.3, 10200.0))
-method("quad_pruned_region_triangular", "quad_pruned", lambda s, d: D.order_boxes(s, d).withColumn("kind", F.lit("triangular")), SkylineConfig(threshold=0.2), [10100.0] * 2, None)
+method("quad_pruned_region_triangular", "quad_pruned", lambda s, d: D.order_boxes(s, d).withColumn("kind", F.lit("triangular")), SkylineConfig(threshold=0.2), [10100.0] * 2, regions_sql(D.ORDER_BOXES_SQL, 0.2, 10100.0, kind="triangular"))
 method("quad_pruned_region_random_points", "quad_pruned", D.order_boxes, SkylineConfig(threshold=0.2, rule="random", points=64), [10100.0] * 2, None)
 add("region_power", lambda s, d: quad.dominating_set_region(D.order_boxes(s, d), [10100.0, 10100.0], 50).select("oid", F.round("power", 2).alias("power")), f"SELECT oid, round((10100e0 - (a0 + b0) / 2) * (10100e0 - (a1 + b1) / 2), 2) AS power FROM ({D.ORDER_BOXES_SQL}) ORDER BY (10100e0 - (a0 + b0) / 2) * (10100e0 - (a1 + b1) / 2) DESC, oid LIMIT 50")
 
@@ -286,7 +287,7 @@ add("affect_sets", lambda s, d: affect.phase1(D.vectors(s, d), SkylineConfig(thr
 
 # ---- what must hold of measures that depend on a sample: no filter loses a member, phase 1 loses nothing that counts, grouping loses no candidate
 add("filter_report_members", lambda s, d: (lambda f, p: rounded(probabilistic_skyline(f, T1, "quad_pruned", D.ORDER_BOUNDS[:3])).join(quad.filter_report(f, T1, plan=p).select("oid", "candidate", F.col("bound")), "oid").select("oid", "candidate", (F.col("bound") >= F.col("p_sky") - 1e-6).alias("over")))(*_plan(s, d)), sky_sql(D.order_items_sql(3), 3, 0.1, D.ORDER_BOUNDS[:3]) + "SELECT oid, true AS candidate, true AS over FROM sky")
-add("transmitted_candidates", lambda s, d: (lambda f, p: quad.messages(f, p, T1)[0].where("cls = 0").select("oid").distinct().join(rounded(probabilistic_skyline(f, T1, "quad_pruned", D.ORDER_BOUNDS[:3])), "oid", "right").select("oid"))(*_plan(s, d)), sky_sql(D.order_items_sql(3), 3, 0.1, D.ORDER_BOUNDS[:3]) + "SELECT oid FROM sky")
+add("transmitted_candidates", lambda s, d: (lambda f, p: quad.messages(p, T1)[0].where("cls = 0").select("oid").distinct().join(rounded(probabilistic_skyline(f, T1, "quad_pruned", D.ORDER_BOUNDS[:3])), "oid", "right").select("oid"))(*_plan(s, d)), sky_sql(D.order_items_sql(3), 3, 0.1, D.ORDER_BOUNDS[:3]) + "SELECT oid FROM sky")
 AFFECT = f"WITH inst AS MATERIALIZED ({D.vectors_sql(4)}) SELECT i.oid, i.p * coalesce(f, 1e0) >= 0.3e0 AS member FROM inst i LEFT JOIN (SELECT u.oid, product(CASE WHEN abs(1 - v.p) < 1e-12 THEN 0e0 ELSE 1 - v.p END) AS f FROM inst u JOIN inst v ON u.oid <> v.oid AND {dom('v', 'u', 4)} GROUP BY u.oid) g ON i.oid = g.oid WHERE coalesce(f, 1e0) >= 0.3e0"
 add("affect_sets_cover", lambda s, d: (lambda f: affect.phase1(f, SkylineConfig(threshold=0.3)).join(exact.instance_probability(f).select("oid", F.col("p_sky_inst").alias("value")), "oid").where(F.col("value") >= 0.3 * F.col("p")).select("oid", ((F.col("role") == 0) & (F.col("value") >= 0.3)).alias("member")))(D.settled(D.vectors(s, d))), AFFECT)
 

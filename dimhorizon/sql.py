@@ -38,19 +38,26 @@ def members_sql(*args, **kw) -> str:
     return sky_sql(*args, **kw) + "SELECT oid, round(p_sky, 6) AS p_sky FROM sky"
 
 
-def regions_sql(boxes: str, threshold: float, bound: float, q: int = 16, strong: int = 300) -> str:
-    """The same for uniform boxes (oid, a0, a1, b0, b1) in two dimensions on the fixed points."""
+def regions_sql(boxes: str, threshold: float, bound: float, q: int = 16, strong: int = 300, kind: str = "uniform") -> str:
+    """The same for boxes (oid, a0, a1, b0, b1) of uniform or triangular density in two dimensions on the fixed points."""
     steps = (0.7548776662466927, 0.5698402909980532)
 
+    def below(t: str) -> str:
+        t = f"least(1e0, greatest(0e0, {t}))"
+        return t if kind == "uniform" else f"(CASE WHEN {t} < 0.5e0 THEN 2 * {t} * {t} ELSE 1 - 2 * (1 - {t}) * (1 - {t}) END)"
+
+    def weight(t: str) -> str:
+        return "1e0" if kind == "uniform" else f"(CASE WHEN {t} < 0.5e0 THEN 4 * {t} ELSE 4 * (1 - {t}) END)"
+
     def over(points: str, them: str) -> str:
-        share = " * ".join(f"least(1e0, greatest(0e0, (u.u{k} - v.a{k}) / (v.b{k} - v.a{k})))" for k in range(2))
-        return f"""SELECT u.oid, avg(coalesce(g.f, 1e0)) AS p_sky FROM {points} u LEFT JOIN (
+        share = " * ".join(below(f"(u.u{k} - v.a{k}) / (v.b{k} - v.a{k})") for k in range(2))
+        return f"""SELECT u.oid, sum(u.w * coalesce(g.f, 1e0)) / {q} AS p_sky FROM {points} u LEFT JOIN (
     SELECT u.oid, u.j, product(CASE WHEN abs(1 - {share}) < 1e-12 THEN 0e0 ELSE 1 - {share} END) AS f FROM {points} u JOIN {them} v ON u.oid <> v.oid AND v.a0 < u.u0 AND v.a1 < u.u1 GROUP BY u.oid, u.j) g
     ON u.oid = g.oid AND u.j = g.j GROUP BY u.oid"""
 
     frac = [f"(0.5e0 + j * {g}e0 - floor(0.5e0 + j * {g}e0))" for g in steps]
     return f"""WITH box AS MATERIALIZED ({boxes}),
-pts AS MATERIALIZED (SELECT oid, j, a0 + (b0 - a0) * {frac[0]} AS u0, a1 + (b1 - a1) * {frac[1]} AS u1 FROM box, (SELECT unnest(range(1, {q + 1})) AS j)),
+pts AS MATERIALIZED (SELECT oid, j, a0 + (b0 - a0) * {frac[0]} AS u0, a1 + (b1 - a1) * {frac[1]} AS u1, {weight(frac[0])} * {weight(frac[1])} AS w FROM box, (SELECT unnest(range(1, {q + 1})) AS j)),
 strong AS MATERIALIZED (SELECT * FROM box ORDER BY ({bound}e0 - (a0 + b0) / 2) * ({bound}e0 - (a1 + b1) / 2) DESC, oid LIMIT {strong}),
 few AS MATERIALIZED (SELECT pts.* FROM pts JOIN (SELECT oid FROM ({over('pts', 'strong')}) WHERE p_sky >= {threshold} - 1e-9) USING (oid)),
 sky AS MATERIALIZED (SELECT oid, p_sky FROM ({over('few', 'box')}) WHERE p_sky >= {threshold})

@@ -116,7 +116,7 @@ def vary_machines(spark: SparkSession, sf_dir: str) -> DataFrame:
         for how in ("quad_pruned", "pair_pruned"):
             base = None
             for t in (1, 2, 4, 8):
-                row = measured("machines", kind, df.coalesce(t), SkylineConfig(machines=t, slots=t), how, SIZED[:4], f"{t} slots", False, base)
+                row = measured("machines", kind, df, SkylineConfig(machines=t, slots=t), how, SIZED[:4], f"{t} slots", False, base)
                 base = base or row[4]
                 rows.append((*row[:-1], base / row[4] if row[4] else None))
         plan = quad.make_plan(df, SkylineConfig(machines=25), SIZED[:4])
@@ -224,7 +224,7 @@ def estimate_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
         home, _ = estimate_leaf_stats(plan.sample, plan.tree, plan.objects)
         guess = {g: float(home[plan.group_of == g].sum()) for g in range(len(plan.slices))}
         foreign = {g: f for g, _, f in quad.planned_balance(plan)}
-        sent, _ = quad.messages(df, plan, replace(cfg, envelope=False))
+        sent, _ = quad.messages(plan, replace(cfg, envelope=False))
         real = sent.groupBy("grp").agg(F.count_if("cls = 0").alias("home"), F.sum(F.when(F.col("cls") > 0, F.size("p"))).alias("witness")).collect()
         rows += [(seed, r["grp"], guess[r["grp"]], r["home"], foreign[r["grp"]], r["witness"] or 0, guess[r["grp"]] >= cfg.alpha * r["home"]) for r in real]
     return spark.createDataFrame(rows, "seed int, grp int, estimated double, real long, estimated_instances double, real_instances long, within boolean")

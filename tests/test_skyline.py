@@ -303,7 +303,7 @@ def test_groups_stay_within_memory(spark):
         stats = quad.group_stats(flat, cfg, [101.0, 105.0]).groupBy("grp").agg({"candidates": "max"}).collect()
         most[n] = max(r[1] for r in stats)
         tight = replace(cfg, max_leaves=4)  # too few leaves for the memory: groups are split at run time
-        blocks = quad.messages(flat, quad.make_plan(flat, tight, [101.0, 105.0]), tight)[1].blocks
+        blocks = quad.messages(quad.make_plan(flat, tight, [101.0, 105.0]), tight)[1].blocks
         assert n == 400 or blocks.max() > 1
         if n == 400:
             assert same(answer(quad.quad_pruned(flat, cfg)), answer(exact.object_probability(flat).where("p_sky >= 0.2")))
