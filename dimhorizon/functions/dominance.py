@@ -101,10 +101,13 @@ def golden_steps(d: int) -> np.ndarray:
     return y ** -np.arange(1.0, d + 1)
 
 
+def unit_points(d: int, q: int, rule: str = "lowdisc", oid: int = 0, seed: int = 0) -> np.ndarray:
+    """The evaluation points of the unit box: fixed ones, or random ones of the object's own."""
+    if rule == "lowdisc":
+        return (0.5 + np.arange(1, q + 1)[:, None] * golden_steps(d)[None]) % 1.0
+    return np.random.default_rng([seed, oid & 0xFFFFFFFF, oid >> 32 & 0xFFFFFFFF]).random((q, d))
+
+
 def region_points(lo: np.ndarray, hi: np.ndarray, q: int, rule: str = "lowdisc", oid: int = 0, seed: int = 0) -> np.ndarray:
     """q evaluation points of a box: the same ones whoever computes them."""
-    if rule == "lowdisc":
-        t = (0.5 + np.arange(1, q + 1)[:, None] * golden_steps(len(lo))[None]) % 1.0
-    else:
-        t = np.random.default_rng([seed, oid & 0xFFFFFFFF, oid >> 32 & 0xFFFFFFFF]).random((q, len(lo)))
-    return lo + (hi - lo) * t
+    return lo + (hi - lo) * unit_points(len(lo), q, rule, oid, seed)

@@ -16,7 +16,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..config import EPS, SkylineConfig, dims_of, nest
-from ..functions.dominance import density, dominates, dominating_power, point_factors, region_points, snapped
+from ..functions.dominance import density, dominates, dominating_power, point_factors, region_points, snapped, unit_points
 from ..plans.grouping import allocate_slices, estimate_leaf_stats, foreign_size, group_leaves, required_sample, split_threshold
 from ..plans.tree import Sample, SpaceTree, build_space_tree, leaf_pmin
 from ..sources.datasets import stored
@@ -203,9 +203,14 @@ class Screen:
             lo, hi = (b.column(c).flatten().to_numpy().reshape(-1, plan.d) for c in ("lo", "hi"))
             kinds = b.column("kind").to_pylist()
             q = cfg.points
-            self.x = np.concatenate([region_points(a, c, q, cfg.rule, int(o), cfg.seed) for a, c, o in zip(lo, hi, self.oid)])
-            t = (self.x.reshape(-1, q, plan.d) - lo[:, None]) / (hi - lo)[:, None]
-            self.p = np.concatenate([density(t[i], k).prod(-1) for i, k in enumerate(kinds)]) / q
+            t = unit_points(plan.d, q)[None] if cfg.rule == "lowdisc" else np.stack([unit_points(plan.d, q, cfg.rule, int(o), cfg.seed) for o in self.oid])
+            self.x = (lo[:, None] + (hi - lo)[:, None] * t).reshape(-1, plan.d)
+            self.p = np.empty((len(lo), q))
+            which = np.array(kinds, dtype=object)
+            for k in set(kinds):
+                at = which == k
+                self.p[at] = density(t if len(t) == 1 else t[at], k).prod(-1) / q
+            self.p = self.p.ravel()
             self.iid = np.tile(np.arange(1, q + 1), len(self.oid))
             self.n = np.full(len(self.oid), q)
             self.box, self.kinds, self.corner = np.hstack([lo, hi]), kinds, hi
