@@ -11,12 +11,13 @@ treated alike. Other columns pass through; n_chars, where there is one, is made
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import durable, table
 
 REGISTERS = 10  # log2; relative error 1.04 / sqrt(1024)
+SALTS = 16
 ERROR = 3 * 1.04 / 2 ** (REGISTERS / 2)
 
 
@@ -39,14 +40,24 @@ def boilerplate(docs: DataFrame, site: str = "source", least_sites: int = 10, le
     return found.where(clear).unionByName(near).select("hash", "size", "keeper")
 
 
+def _without(lines: Column, gone: Column) -> Column:
+    """lines but those at the places gone, joined again: the runs between the places are sliced out, in time linear in lines and places."""
+    cuts = F.concat(F.array(F.lit(-1)), F.array_sort(gone), F.array(F.size(lines)))
+    runs = F.transform(F.sequence(F.lit(1), F.size(cuts) - 1), lambda i: F.slice(lines, F.get(cuts, i - 1) + 2, F.get(cuts, i) - F.get(cuts, i - 1) - 1))
+    return F.array_join(F.flatten(runs), "\n")
+
+
 def dedup_lines(docs: DataFrame, site: str = "source", least_sites: int = 10, least_chars: int = 20, counts: bool = False) -> DataFrame:
     """docs with boilerplate lines taken out of their texts; counts adds n_lines and n_removed."""
     bad = boilerplate(docs, site, least_sites, least_chars)
-    hit = _lines(docs, site, least_chars).join(bad, ["hash", "size"]).where(~F.col("doc").eqNullSafe(F.col("keeper")))
+    # a line may make up much of all rows, so its rows go to SALTS tasks, with a copy of the line's own row in each
+    salted = bad.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+    lines = _lines(docs, site, least_chars).withColumn("salt", F.pmod(F.hash("doc", "pos"), F.lit(SALTS)))
+    hit = lines.join(salted, ["hash", "size", "salt"]).where(~F.col("doc").eqNullSafe(F.col("keeper")))
     hit = hit.groupBy("doc", "copy").agg(F.collect_set("pos").alias("gone"))
     d = docs.alias("d").join(hit.alias("h"), F.col("d.doc_id").eqNullSafe(F.col("h.doc")) & (F.xxhash64("d.text") == F.col("h.copy")), "left")
     whole = F.split("d.text", "\n", -1)
-    text = F.when(F.col("h.gone").isNull(), F.col("d.text")).otherwise(F.array_join(F.filter(whole, lambda x, i: ~F.array_contains(F.col("h.gone"), i)), "\n"))
+    text = F.when(F.col("h.gone").isNull(), F.col("d.text")).otherwise(_without(whole, F.col("h.gone")))
     kept = [text.alias("text") if c == "text" else F.when(F.col("h.gone").isNull(), F.col("d.n_chars")).otherwise(F.length(text)).cast(docs.schema[c].dataType).alias(c) if c == "n_chars" else F.col(f"d.`{c}`") for c in docs.columns]
     more = [F.coalesce(F.size(whole), F.lit(0)).cast("long").alias("n_lines"), F.coalesce(F.size("h.gone"), F.lit(0)).cast("long").alias("n_removed")] if counts else []
     return d.select(*kept, *more)
