@@ -21,7 +21,7 @@ from pyspark.sql.window import Window
 
 from .common import durable, slots, table
 
-BLOCK, BLOCKS, QUERIES = 8192, 1 << 16, 2048  # rows of a block, blocks, queries in a task
+BLOCK, BLOCKS, QUERIES = 2048, 1 << 16, 512  # rows of a block, blocks, queries in a task
 CELL = 6  # levels of a tree that tell its cells apart: one word a tree
 TRIED = 128
 

@@ -31,7 +31,7 @@ VIEWS = 2
 WIDTH, PART = 1 << 18, 1 << 12  # counters of the sketch, and of a row of it
 SMALL = 16  # all pairs of a group of so many are tried at once
 HOT = 512  # a shingle the sketch puts in more texts than this is dealt to several tasks
-BLOCK = 1024  # members of a larger group in a block
+BLOCK = 512  # members of a larger group in a block
 SHARE = 256  # partners of a text that are tested in one task
 BITS = 26  # of a number of shingles where a row's numbers share a word, as they do in the largest shuffle
 

@@ -6,8 +6,6 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-import corpus_pipeline
-
 from .chat import OP4_SQL, op4_perspective_rotation
 from .chunking import op2_gear_chunks
 from .forest import op7_projection_forest
@@ -30,7 +28,6 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op8_contextual_pii": op8_contextual_pii,
     "op9_line_field_quality": op9_line_field_quality,
     "op10_line_spread": op10_line_spread,
-    "pipeline": corpus_pipeline.run,
 }
 
 SQL = {"op4_perspective_rotation": OP4_SQL, "op10_line_spread": OP10_SQL}
