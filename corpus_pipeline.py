@@ -1,7 +1,7 @@
 """A training corpus from raw documents in five stages, each one of the operators of dimhorizon.llm.
 
 run(spark, sf_dir) applies the stages in turn; each result is written as Parquet in the shared folder and reread by the next. SQL cannot
-express the classifier, so ORACLE_SQL is None and the tests hold the stages against brute force.
+express the classifier, so ORACLE_SQL is None; test_pipeline_against_brute_force holds what each stage makes of its input against a plain version.
 """
 
 from __future__ import annotations
