@@ -28,8 +28,9 @@ def _counted(df: DataFrame, cfg: SkylineConfig, how: str, bounds: list[float] |
         r = pair.pair_stats(df, c, bounds).agg(*total).first()
         return None, None, None, r["sum"], r["balance"]
     plan = quad.make_plan(df, c, bounds)
-    r = quad.group_stats(df, c, plan=plan).agg(*total).first()
-    return plan.objects, quad.filter_report(df, c, plan=plan).where("candidate").count(), quad.transmitted(df, c, plan=plan).agg(F.sum("instances")).first()[0], r["sum"], r["balance"]
+    sent, candidates = F.sum(F.col("candidate_instances") + F.col("witness_instances")).alias("sent"), F.sum(F.when(F.col("slice") == 0, F.col("candidates"))).alias("candidates")
+    r = quad.group_stats(df, c, plan=plan).agg(*total, sent, candidates).first()
+    return plan.objects, r["candidates"], r["sent"], r["sum"], r["balance"]
 
 
 def measured(name: str, data: str, df: DataFrame, cfg: SkylineConfig, how: str, bounds: list[float] | None, setting: str = "", counts: bool = False, base: float | None = None) -> tuple:
@@ -77,12 +78,12 @@ def vary_dimensions(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def vary_threshold(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Six thresholds on orders and the three kinds."""
+    """Six thresholds on orders and the three kinds, and their mean over the data."""
     rows = []
     for data, df, b in (("orders", D.order_items(spark, sf_dir, 3), D.ORDER_BOUNDS[:3]), *((k, D.synthetic(spark, sf_dir, k, 4), SIZED[:4]) for k in KINDS)):
         df = D.settled(df)
-        rows += [measured("threshold", data, df, SkylineConfig(threshold=t), how, b, f"threshold {t}", data == "orders") for t in (0.1, 0.2, 0.3, 0.4, 0.5, 0.6) for how in ("quad_pruned", "pair_pruned")]
-    return frame(spark, rows)
+        rows += [measured("threshold", data, df, SkylineConfig(threshold=t), how, b, f"threshold {t}", how == "quad_pruned" and data == "orders") for t in (0.1, 0.2, 0.3, 0.4, 0.5, 0.6) for how in ("quad_pruned", "pair_pruned")]
+    return frame(spark, rows + means(rows))
 
 
 def vary_instances(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -225,7 +226,7 @@ def estimate_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
         guess = {g: float(home[plan.group_of == g].sum()) for g in range(len(plan.slices))}
         foreign = {g: f for g, _, f in quad.planned_balance(plan)}
         sent, _ = quad.messages(plan, replace(cfg, envelope=False))
-        real = sent.groupBy("grp").agg(F.count_if("cls = 0").alias("home"), F.sum(F.when(F.col("cls") > 0, F.size("p"))).alias("witness")).collect()
+        real = sent.groupBy("grp").agg(F.count_if(F.col("cls") == 0).alias("home"), F.sum(F.when(F.col("cls") > 0, F.size("p"))).alias("witness")).collect()
         rows += [(seed, r["grp"], guess[r["grp"]], r["home"], foreign[r["grp"]], r["witness"] or 0, guess[r["grp"]] >= cfg.alpha * r["home"]) for r in real]
     return spark.createDataFrame(rows, "seed int, grp int, estimated double, real long, estimated_instances double, real_instances long, within boolean")
 
