@@ -420,3 +420,42 @@ def test_maintenance_is_incremental_and_replayable(spark, tmp_path):
         assert same(answer(spark.read.parquet(str(tmp_path / "answer" / f"batch={n}"))), want)
     alive = spark.read.parquet(str(tmp_path / "alive" / "batch=2")).select("oid").distinct().count()
     assert alive < 45  # only the living are kept
+
+
+def test_exact_relations_join_only_what_no_whole_object_dominates(spark, monkeypatch):
+    """Values as by brute force, while the join meets a small part of the instances."""
+    rng = np.random.default_rng(5)
+    rows = random_rows(rng, 300, 3, 2, 60)
+    met = []
+    join = exact.dominance_join
+
+    def noted(u, v, *args, **kw):
+        if kw.get("how", "inner") == "inner":
+            met.append(u.count())
+        return join(u, v, *args, **kw)
+
+    monkeypatch.setattr(exact, "dominance_join", noted)
+    assert same(answer(exact.object_probability(frame(spark, rows, 2))), brute(rows))
+    assert met[0] < len(rows) / 4
+    x = rng.random((400, 2)) * 100
+    boxes = spark.createDataFrame([(i, a.tolist(), (a + 3).tolist()) for i, a in enumerate(x)], "oid long, lo array<double>, hi array<double>")
+    points = x[:, None] + 3 * ((0.5 + np.arange(1, 5)[:, None] * golden_steps(2)[None]) % 1.0)[None]
+    f = 1 - np.clip((points[:, :, None] - x[None, None]) / 3, 0, 1).prod(-1)
+    f[np.arange(400), :, np.arange(400)] = 1
+    f[np.abs(f) < 1e-12] = 0
+    assert same(answer(exact.mc_region_probability(boxes, 2, 4)), dict(enumerate(f.prod(2).mean(1).tolist())))
+    assert met[1] < 400
+
+
+def test_window_probability_joins_only_what_no_whole_object_dominates(spark, monkeypatch):
+    from pyspark.sql import functions as F
+
+    from dimhorizon.streaming import windows
+
+    rows = random_rows(np.random.default_rng(6), 400, 3, 2, 60)
+    kept = []
+    settled = windows.settled
+    monkeypatch.setattr(windows, "settled", lambda df: (kept.append(df.count()), settled(df))[1])
+    got = answer(windows.window_probability(frame(spark, rows, 2).withColumn("start", F.col("oid") % 2)))
+    assert same(got, brute([r for r in rows if r[0] % 2]) | brute([r for r in rows if not r[0] % 2]))
+    assert kept[1] < kept[0]
