@@ -459,3 +459,42 @@ def test_window_probability_joins_only_what_no_whole_object_dominates(spark, mon
     got = answer(windows.window_probability(frame(spark, rows, 2).withColumn("start", F.col("oid") % 2)))
     assert same(got, brute([r for r in rows if r[0] % 2]) | brute([r for r in rows if not r[0] % 2]))
     assert kept[1] < kept[0]
+
+
+def test_points_of_value_zero_leave_the_kernel(spark):
+    """Without filters and threshold, too: the answer is the same, and most points meet few witnesses."""
+    rows = random_rows(np.random.default_rng(7), 1500, 3, 2, 2000)
+    df = frame(spark, rows, 2)
+    plain = SkylineConfig(threshold=0.2, filters=frozenset(), early_stop=False, envelope=False, machines=1)
+    want = {o: p for o, p in brute(rows).items() if p >= 0.2}
+    assert same(answer(quad.quad_plain(df, plain)), want) and same(answer(pair.pair_plain(df, plain)), want)
+    met = quad.group_stats(df, plain).agg({"comparisons": "sum"}).first()[0] + pair.pair_stats(df, plain).agg({"comparisons": "sum"}).first()[0]
+    assert met < len(rows) ** 2 / 4
+
+
+def test_rules_and_examples_come_from_the_tables(spark, sf):
+    from dimhorizon import registry
+
+    rows = {n: registry.QUERIES[n](spark, sf).collect() for n in ("leaf_relation_grid", "pair_count_rule", "sample_rule", "split_threshold_rule", "worked_example", "worked_example_worlds")}
+    orders, items = D.table(spark, sf, "orders"), D.table(spark, sf, "lineitem")
+    assert len(rows["leaf_relation_grid"]) > 16
+    assert {r["customer"]: (r["machines"], r["parts"]) for r in rows["pair_count_rule"]} == {r[0]: (r[1], pair_count(r[1])) for r in orders.groupBy("o_custkey").count().collect()}
+    sizes = {r[0]: (r[1], r[2]) for r in items.selectExpr("l_suppkey k", "l_orderkey o").groupBy("k").agg({"o": "count"}).join(items.selectExpr("l_suppkey k", "l_orderkey o").distinct().groupBy("k").count(), "k").selectExpr("k", "count", "`count(o)`").collect()}
+    assert {r["supplier"]: r["sample"] for r in rows["sample_rule"]} == {k: required_sample(n, 1000, 1e6) for k, (n, _) in sizes.items()}
+    assert {r["supplier"]: r["rho"] for r in rows["split_threshold_rule"]} == {k: split_threshold(0.5, 65536.0, 1024, n, 128, m / n) for k, (n, m) in sizes.items()}
+    flat = [(r["oid"], r["iid"], r["p"], (r["x0"], r["x1"])) for r in D.order_kinds(spark, sf).collect()]
+    want = brute(flat)
+    for name in ("worked_example", "worked_example_worlds"):
+        assert {r["oid"]: r["p_sky"] for r in rows[name]} == pytest.approx(want, abs=1e-6)
+
+
+def test_sql_definition_and_median(spark, sf):
+    from dimhorizon import registry
+
+    got = answer(registry.QUERIES["obj_prob_by_sql"](spark, sf))
+    assert got == pytest.approx(answer(exact.object_probability(D.vectors(spark, sf, 2))), abs=1e-6)
+    assert spark.table("open_vectors").count() < len(got)
+    p = sorted(r["p"] for r in D.order_items(spark, sf, 2).collect())
+    median = registry.QUERIES["approx_object_counts"](spark, sf)
+    assert "percentile" not in median._jdf.queryExecution().toString().lower()
+    assert median.first()["median_p"] == p[(len(p) + 1) // 2 - 1] and median.first()["near"]
