@@ -498,3 +498,15 @@ def test_sql_definition_and_median(spark, sf):
     median = registry.QUERIES["approx_object_counts"](spark, sf)
     assert "percentile" not in median._jdf.queryExecution().toString().lower()
     assert median.first()["median_p"] == p[(len(p) + 1) // 2 - 1] and median.first()["near"]
+
+
+def test_equal_windows_stay_together(spark):
+    """Users with the same values in other orders: none dominates another by the rounding of its mean."""
+    from dimhorizon.streaming import windows
+
+    values = [0.1, 0.2, 0.3, 77.7, 1e-3, 12.34, 5.55]
+    rng = np.random.default_rng(8)
+    rows = [(u, float(v)) for u in range(40) for v in rng.permutation(values)]
+    events = spark.createDataFrame(rows, "user_id long, value double").selectExpr("user_id", "value", "timestamp'2024-01-01 05:00:00' AS ts")
+    got = windows.tumbling(events).selectExpr("*", "-best AS worst")
+    assert windows.window_skyline(got, ["worst", "load"]).count() == 40
