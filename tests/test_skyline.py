@@ -510,3 +510,18 @@ def test_equal_windows_stay_together(spark):
     events = spark.createDataFrame(rows, "user_id long, value double").selectExpr("user_id", "value", "timestamp'2024-01-01 05:00:00' AS ts")
     got = windows.tumbling(events).selectExpr("*", "-best AS worst")
     assert windows.window_skyline(got, ["worst", "load"]).count() == 40
+
+
+def test_equal_points_are_joined_once(spark, sf, monkeypatch):
+    from dimhorizon import surface
+
+    p = D.parts(spark, sf)
+    twice = p.unionByName(p.withColumn("oid", p.oid + 1_000_000))
+    monkeypatch.setattr(D, "parts", lambda s, d: twice)
+    join, met = surface.dominance_join, []
+    monkeypatch.setattr(surface, "dominance_join", lambda u, v, *a, **k: (met.append(u.count()), join(u, v, *a, **k))[1])
+    got = {r["oid"]: r["dominators"] for r in surface.surface()["dominance_pairs_count"][0](spark, sf).collect()}
+    x = np.array([(r["x0"], r["x1"]) for r in twice.collect()])
+    n = ((x[None] <= x[:, None]).all(2) & (x[None] < x[:, None]).any(2)).sum(1)
+    assert got == {r["oid"]: k for r, k in zip(twice.collect(), n.tolist()) if k}
+    assert met[0] <= len(x) / 2
