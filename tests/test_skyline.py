@@ -615,3 +615,30 @@ def test_function_sees_equal_points_once(spark, monkeypatch):
     got = {r["oid"]: r["dominators"] for r in surface.surface()["udf_dominance"][0](spark, "").collect()}
     n = ((x[None] <= x[:, None]).all(-1) & (x[None] < x[:, None]).any(-1)).sum(1)
     assert got == {i: int(k) for i, k in enumerate(n) if k} and met == [30]
+
+
+def test_boxes_beyond_a_corner_stay_out_of_python(spark):
+    rows = [(i, [10.0 * i, 10.0 * i], [10.0 * i + 15, 10.0 * i + 15], "uniform") for i in range(60)]
+    boxes = spark.createDataFrame(rows, "oid long, lo array<double>, hi array<double>, kind string")
+    cfg = SkylineConfig(threshold=0.2)
+    for how in ("quad_plain", "pair_plain"):
+        assert same(answer(probabilistic_skyline(boxes, cfg, how, [700.0] * 2)), answer(probabilistic_skyline(boxes, replace(cfg, corners=0), how, [700.0] * 2)))
+    plan = quad.make_plan(boxes, cfg, [700.0] * 2)
+    assert plan.frame.count() == 60 and plan.near.count() == 2  # the others begin beyond the end of the first
+    batch = boxes.orderBy("oid").toArrow().to_batches()[0]
+    assert quad.Screen(plan, cfg).within(batch).column("oid").to_pylist() == [0, 1]
+
+
+def test_objects_beyond_a_corner_send_nothing(spark):
+    rows = random_rows(np.random.default_rng(31), 300, 3, 3, 40)
+    df, cfg = frame(spark, rows, 3), SkylineConfig(threshold=0.05)
+    plan, all_ = (quad.make_plan(df, replace(cfg, corners=k), [41.0] * 3) for k in (4096, 0))
+    assert plan.near.count() < plan.frame.count() == all_.near.count()
+    sent = lambda p: sorted(map(str, quad.messages(p, cfg)[0].collect()))
+    whole = quad.make_plan(df, cfg, [41.0] * 3)
+    whole.near = whole.frame
+    assert sent(plan) == sent(whole)
+    expected = {o: v for o, v in brute(rows).items() if v >= 0.05}
+    nested = quad.gathered(df, [41.0] * 3)  # stored once for several runs
+    for how in ("quad_pruned", "pair_plain"):
+        assert same(answer(probabilistic_skyline(nested, cfg, how, [41.0] * 3)), expected)
