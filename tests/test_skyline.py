@@ -642,3 +642,12 @@ def test_objects_beyond_a_corner_send_nothing(spark):
     nested = quad.gathered(df, [41.0] * 3)  # stored once for several runs
     for how in ("quad_pruned", "pair_plain"):
         assert same(answer(probabilistic_skyline(nested, cfg, how, [41.0] * 3)), expected)
+
+
+def test_sizes_nest_each_dataset_once(spark, sf, monkeypatch):
+    from dimhorizon import workloads
+
+    given = []
+    monkeypatch.setattr(workloads, "measured", lambda name, data, df, *rest: (given.append(df), (name, data, *[None] * 10))[1])
+    workloads.choose_sizes(spark, sf)
+    assert len(given) == 50 and len({id(df) for df in given}) == 2 and all("x" in df.columns for df in given)
