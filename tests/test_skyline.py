@@ -651,3 +651,23 @@ def test_sizes_nest_each_dataset_once(spark, sf, monkeypatch):
     monkeypatch.setattr(workloads, "measured", lambda name, data, df, *rest: (given.append(df), (name, data, *[None] * 10))[1])
     workloads.choose_sizes(spark, sf)
     assert len(given) == 50 and len({id(df) for df in given}) == 2 and all("x" in df.columns for df in given)
+
+
+def test_two_phase_products_meet_few_and_keep_what_counts(monkeypatch):
+    rng, met = np.random.default_rng(32), []
+
+    class Counted(affect.Group):
+        def meet(self, rows):
+            super().meet(rows)
+            met.append(self.comparisons)
+
+    monkeypatch.setattr(affect, "Group", Counted)
+    x = np.round(rng.random((4000, 3)), 2)
+    x[0, 1] = np.nan  # dominates nothing and is dominated by nothing
+    p, oid = rng.integers(1, 65, 4000) / 64, np.arange(4000)
+    f = affect._product(x, oid, p, x, p, oid, 0.3)
+    dominated = (x[None] <= x[:, None]).all(-1) & (x[None] < x[:, None]).any(-1)
+    real = np.where(dominated, 1 - p[None], 1.0).prod(1)
+    keep = p * real >= 0.3
+    assert keep.any() and np.allclose(f[keep], real[keep]) and (p * f < 0.3)[~keep].all()
+    assert met[0] < 4000 * 4000 / 8
