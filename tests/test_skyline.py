@@ -671,3 +671,20 @@ def test_two_phase_products_meet_few_and_keep_what_counts(monkeypatch):
     keep = p * real >= 0.3
     assert keep.any() and np.allclose(f[keep], real[keep]) and (p * f < 0.3)[~keep].all()
     assert met[0] < 4000 * 4000 / 8
+
+
+def test_plain_kernel_drops_points_too_small_for_the_answer():
+    from dimhorizon.operators import kernel
+
+    def ran(least):
+        g = kernel.Group((0, 1), 2, None, 128, least)
+        rows = lambda oid, p, x: kernel.Rows(oid, np.full(len(oid), -1), np.ones(len(oid), int), oid, p, x, None, [])
+        g.add(rows(np.arange(2), np.ones(2), np.array([[9.0, 9.0], [0.0, 5.0]])))
+        g.seal()
+        n = 5000
+        g.meet(rows(np.arange(2, n + 2), np.full(n, 0.5), np.c_[np.linspace(0.1, 1, n), np.linspace(0.1, 1, n)]))
+        return g
+
+    some, all_ = ran(0.3), ran(None)
+    assert some.run[1] == all_.run[1] == 1.0 and max(some.run[0], all_.run[0]) < 0.3 * 2.0**-60
+    assert some.comparisons < all_.comparisons
