@@ -688,3 +688,34 @@ def test_plain_kernel_drops_points_too_small_for_the_answer():
     some, all_ = ran(0.3), ran(None)
     assert some.run[1] == all_.run[1] == 1.0 and max(some.run[0], all_.run[0]) < 0.3 * 2.0**-60
     assert some.comparisons < all_.comparisons
+
+
+def test_region_probability_makes_its_boxes_once(spark, monkeypatch):
+    rng = np.random.default_rng(7)
+    lo = 1 + 99 * rng.random((400, 2))
+    hi = lo + 1 + 9 * rng.random((400, 2))
+    read = spark.sparkContext.accumulator(0)
+
+    def counted(batches):
+        for b in batches:
+            read.add(b.num_rows)
+            yield b
+
+    rows = [(i, a.tolist(), b.tolist(), "uniform") for i, (a, b) in enumerate(zip(lo, hi))]
+    kind = "oid long, lo array<double>, hi array<double>, kind string"
+    boxes = spark.createDataFrame(rows, kind).mapInArrow(counted, kind)
+    pointed = []
+    real = exact.region_points_frame
+    monkeypatch.setattr(exact, "region_points_frame", lambda b, *a: pointed.append({r["oid"] for r in b.select("oid").collect()}) or real(b, *a))
+    got = answer(exact.mc_region_probability(boxes, 2, 4))
+    u = np.stack([region_points(a, b, 4) for a, b in zip(lo, hi)])
+    f = box_factors(u.reshape(-1, 2), lo, hi, ["uniform"] * 400).reshape(400, 4, 400)
+    f[np.arange(400), :, np.arange(400)] = 1.0
+    assert same(got, dict(enumerate(f.prod(2).mean(1).tolist()))) and any(got.values())
+    beyond = (hi[None] < lo[:, None]).all(-1).any(1)
+    assert pointed == [set(np.flatnonzero(~beyond).tolist())] and beyond.mean() > 0.5
+    assert read.value == 400
+    assert exact.mc_region_probability(boxes.where("oid < 0"), 2, 4).isEmpty()
+    monkeypatch.undo()
+    blank = spark.createDataFrame([(1, [1.0, None], [2.0, 3.0]), (2, [5.0, 5.0], [6.0, 6.0]), (3, [1.0, 1.0], [2.0, 2.0])], "oid long, lo array<double>, hi array<double>")
+    assert answer(exact.mc_region_probability(blank, 2, 4)) == {1: 1.0, 2: 0.0, 3: 1.0}
