@@ -719,3 +719,27 @@ def test_region_probability_makes_its_boxes_once(spark, monkeypatch):
     monkeypatch.undo()
     blank = spark.createDataFrame([(1, [1.0, None], [2.0, 3.0]), (2, [5.0, 5.0], [6.0, 6.0]), (3, [1.0, 1.0], [2.0, 2.0])], "oid long, lo array<double>, hi array<double>")
     assert answer(exact.mc_region_probability(blank, 2, 4)) == {1: 1.0, 2: 0.0, 3: 1.0}
+
+
+def test_point_errors_are_told_by_what_can_matter(spark, sf, monkeypatch):
+    from dimhorizon import workloads
+
+    cfg = SkylineConfig(threshold=0.05, points=4)
+    every = D.settled(D.order_boxes(spark, sf))
+    before, seen = answer(probabilistic_skyline(every, cfg, "quad_pruned")), []
+
+    def noted(boxes, cfg, how):
+        got = probabilistic_skyline(boxes, cfg, how)
+        seen.append((boxes.count(), answer(got) if (cfg.points, cfg.rule) == (4, "lowdisc") else None))
+        return got
+
+    monkeypatch.setattr(workloads, "probabilistic_skyline", noted)
+    rows = {(r["rule"], r["points"]): r for r in workloads.point_count_error(spark, sf).collect()}
+    few = answer(probabilistic_skyline(every, SkylineConfig(threshold=0.2, points=64), "quad_pruned"))
+    best = {o: v for o, v in answer(exact.exact_region_probability(every.where(every.oid.isin(list(few))), every, 2)).items() if v is not None}
+    gaps = [before[o] - v for o, v in best.items() if o in before]
+    assert len(rows) == 8 and rows["lowdisc", 4]["objects"] == len(gaps) > 0
+    assert abs(rows["lowdisc", 4]["bias"] - np.mean(gaps)) < 1e-9
+    assert all(abs(seen[1][1][o] - before[o]) < 1e-9 for o in best if o in before)
+    assert len(seen) == 9 and all(n < every.count() / 2 for n, _ in seen)
+    assert all(n <= 150 * len(best) + len(best) for n, _ in seen[1:])
