@@ -717,6 +717,11 @@ def test_region_probability_makes_its_boxes_once(spark, monkeypatch):
     assert read.value == 400
     assert exact.mc_region_probability(boxes.where("oid < 0"), 2, 4).isEmpty()
     monkeypatch.undo()
+    monkeypatch.setattr(exact, "SMALL", 0)  # the way of many corners
+    assert same(answer(exact.mc_region_probability(boxes, 2, 4)), got)
+    monkeypatch.undo()
+    monkeypatch.setattr(exact, "undominated", None)  # not needed for a few
+    assert same(answer(exact.mc_region_probability(boxes, 2, 4)), got)
     blank = spark.createDataFrame([(1, [1.0, None], [2.0, 3.0]), (2, [5.0, 5.0], [6.0, 6.0]), (3, [1.0, 1.0], [2.0, 2.0])], "oid long, lo array<double>, hi array<double>")
     assert answer(exact.mc_region_probability(blank, 2, 4)) == {1: 1.0, 2: 0.0, 3: 1.0}
 
