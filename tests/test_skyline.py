@@ -748,3 +748,16 @@ def test_point_errors_are_told_by_what_can_matter(spark, sf, monkeypatch):
     assert all(abs(seen[1][1][o] - before[o]) < 1e-9 for o in best if o in before)
     assert len(seen) == 9 and all(n < every.count() / 2 for n, _ in seen)
     assert all(n <= 150 * len(best) + len(best) for n, _ in seen[1:])
+
+
+def test_region_integral_with_many_others(spark):
+    """Over 150 boxes before one: equal ones, whose integral is a harmonic number, and many that hardly reach in."""
+    for n in (59, 160):
+        boxes = spark.createDataFrame([(i, [0.0, 0.0], [1.0, 1.0]) for i in range(n + 1)], "oid long, lo array<double>, hi array<double>")
+        got = answer(exact.exact_region_probability(boxes.where("oid = 7"), boxes, 2))
+        assert got == {7: pytest.approx(sum(1 / k for k in range(1, n + 2)) / (n + 1), abs=1e-12)}
+    assert exact.integral(np.zeros(1), np.ones(1), np.zeros((400, 1)), np.ones((400, 1))) == pytest.approx(1 / 401, abs=1e-12)
+    lo = np.random.default_rng(31).random((170, 2)) * 0.3 + 0.7
+    u = region_points(np.zeros(2), np.ones(2), 40_000)
+    f = box_factors(u, lo, lo + 0.5, ["uniform"] * 170).prod(1).mean()
+    assert exact.integral(np.zeros(2), np.ones(2), lo, lo + 0.5) == pytest.approx(f, abs=3e-4)
