@@ -761,3 +761,22 @@ def test_region_integral_with_many_others(spark):
     u = region_points(np.zeros(2), np.ones(2), 40_000)
     f = box_factors(u, lo, lo + 0.5, ["uniform"] * 170).prod(1).mean()
     assert exact.integral(np.zeros(2), np.ones(2), lo, lo + 0.5) == pytest.approx(f, abs=3e-4)
+
+
+def test_points_behind_much_mass_stay_away(spark, monkeypatch):
+    """The grid of masses: no answer changes, and what much lies before is not sent, though no object is whole and the sample knows none of it; ties and places on the grid's lines are among the points."""
+    monkeypatch.setattr(quad, "GRID_OBJECTS", 0)
+    rng = np.random.default_rng(33)
+    rows = [(o, i, 0.375, tuple(float(x) for x in rng.integers(0, 40, 2))) for o in range(300) for i in range(2)]
+    df, want = quad.gathered(frame(spark, rows, 2), [41.0, 41.0]), brute(rows)
+    cfg = SkylineConfig(threshold=0.01, sample_size=20, top_k=2, machines=2)
+    for how in ("quad_pruned", "quad_plain", "pair_pruned", "pair_plain"):
+        assert same(answer(probabilistic_skyline(df, cfg, how, [41.0, 41.0])), {o: v for o, v in want.items() if v >= 0.01}), how
+    plan = quad.make_plan(df, cfg, [41.0, 41.0])
+    x, p = np.array([r[3] for r in rows]), np.array([r[2] for r in rows])
+    real = [p[(x <= u).all(1) & (x != u).any(1)].sum() for u in x]
+    assert (plan.grid.before(x) <= np.array(real)).all() and plan.grid.before(x).max() > 100
+    plain = replace(cfg, filters=frozenset(), envelope=False)
+    sent = quad.messages(quad.make_plan(df, plain, [41.0, 41.0]), plain)[0].where("slice = 0 and cls = 0").selectExpr("sum(size(p)) as n").first()["n"]
+    assert 0 < sent < 0.7 * len(rows)
+    assert {o for o, v in want.items() if v >= 0.01} <= {r["oid"] for r in quad.messages(plan, cfg)[0].where("cls = 0").select("oid").collect()}
