@@ -780,3 +780,14 @@ def test_points_behind_much_mass_stay_away(spark, monkeypatch):
     sent = quad.messages(quad.make_plan(df, plain, [41.0, 41.0]), plain)[0].where("slice = 0 and cls = 0").selectExpr("sum(size(p)) as n").first()["n"]
     assert 0 < sent < 0.7 * len(rows)
     assert {o for o, v in want.items() if v >= 0.01} <= {r["oid"] for r in quad.messages(plan, cfg)[0].where("cls = 0").select("oid").collect()}
+
+
+def test_pair_method_sends_only_what_may_matter(spark, monkeypatch):
+    """Points behind much mass, and those that lie before no candidate, are not sent to the pairs."""
+    monkeypatch.setattr(quad, "GRID_OBJECTS", 0)
+    monkeypatch.setattr(pair, "exchange", lambda messages, parts, slots=None: messages)
+    rng = np.random.default_rng(34)
+    rows = [(o, 0, 0.75, (float(a), float(b))) for o, (a, b) in enumerate(rng.integers(0, 40, (400, 2)))]
+    df, cfg = quad.gathered(frame(spark, rows, 2), [41.0, 41.0]), SkylineConfig(threshold=0.3, sample_size=20, top_k=2, machines=1)
+    sent = {r["oid"] for r in pair._dealt(df, cfg, [41.0, 41.0])[0].select("oid").collect()}
+    assert {o for o, v in brute(rows).items() if v >= 0.3} <= sent and len(sent) < 100
